@@ -23,7 +23,6 @@ from .common import table
 BROADCAST_WINDOWS = 2_000_000
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 _BREAK = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
 
@@ -44,7 +43,8 @@ def benchmark_windows(items: DataFrame, n: int = 10, item_id: str = "item_id", t
 
 def _window_keys(m: int) -> Column:
     """Hash of the ``m`` words from each position of column ``ws`` on."""
-    return F.transform(F.sequence(F.lit(1), F.size("ws") - (m - 1)), lambda i: F.xxhash64(F.slice(F.col("ws"), i, m)))
+    keys = F.transform(F.sequence(F.lit(1), F.size("ws") - (m - 1)), lambda i: F.xxhash64(F.slice(F.col("ws"), i, m)))
+    return F.when(F.size("ws") >= m, keys)
 
 
 def hits(docs: DataFrame, items: DataFrame, n: int = 10, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id") -> DataFrame:
@@ -57,7 +57,7 @@ def hits(docs: DataFrame, items: DataFrame, n: int = 10, doc_id: str = "doc_id",
     for m in lengths:
         mine = windows.where(F.col("len") == m).select("w1", "w2", "window", "item_id")
         keys = _window_keys(m)
-        at = base.where(F.size("ws") >= m).select("doc_id", "text_key", "ws", F.posexplode(keys).alias("i", "w1"))
+        at = base.select("doc_id", "text_key", "ws", F.posexplode(keys).alias("i", "w1"))
         side = mine.groupBy("w1").agg(F.collect_list(F.struct("w2", "window", "item_id")).alias("items"))
         hit = at.join(F.broadcast(side) if count <= BROADCAST_WINDOWS else side, "w1")
         here = F.slice("ws", F.col("i") + 1, m)
@@ -76,7 +76,7 @@ def report(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
     per = hits(docs, items, n).groupBy("doc_id", "text_key").agg(F.collect_set(F.struct("at", "len")).alias("spans"), F.collect_set(F.col("item_id").cast("string")).alias("ids"))
     covered = F.array_distinct(F.flatten(F.transform("spans", lambda s: F.sequence(s["at"], s["at"] + s["len"] - 1))))
     per = per.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), F.size(covered).alias("n_hit"), "ids")
-    base = docs.select("doc_id", F.xxhash64("text").alias("text_key"), F.coalesce(F.regexp_count("text", F.lit(_WORD)), F.lit(0)).cast("long").alias("n_words"))
+    base = docs.select("doc_id", F.xxhash64("text").alias("text_key"), F.size(words(F.col("text"))).cast("long").alias("n_words"))
     ids = F.coalesce("ids", F.array().cast("array<string>"))
     return base.join(per, base.doc_id.eqNullSafe(per.d) & (base.text_key == per.k), "left").select(
         "doc_id",
