@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontaminate
+from . import decontaminate, extract, language, tokens
 
 QUERIES = {
+    "op1_html_extract": extract.op1_html_extract,
+    "op6_token_counts": tokens.op6_token_counts,
     "op8_decontaminate": decontaminate.op8_decontaminate,
+    "op9_language": language.op9_language,
 }
 
 ORACLE_SQL = {
