@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import decontaminate, extract, language, tokens
+from . import decontaminate, extract, jaccard, language, tokens
 
 QUERIES = {
     "op1_html_extract": extract.op1_html_extract,
+    "op2_jaccard_join": jaccard.op2_jaccard_join,
     "op6_token_counts": tokens.op6_token_counts,
     "op8_decontaminate": decontaminate.op8_decontaminate,
     "op9_language": language.op9_language,
 }
 
 ORACLE_SQL = {
+    "op2_jaccard_join": jaccard.ORACLE_SQL,
     "op8_decontaminate": decontaminate.ORACLE_SQL,
 }
