@@ -96,22 +96,6 @@ def map_texts(df: DataFrame, fn: Callable, schema: str, limit: int = 4_000_000)
     return df.mapInArrow(run, schema)
 
 
-class HashCache(dict):
-    """Word to 64-bit hash, remembered for at most ``limit`` words."""
-
-    def __init__(self, limit: int = 400_000):
-        super().__init__()
-        self.limit = limit
-
-    def __missing__(self, word: bytes) -> int:
-        import xxhash
-
-        if len(self) >= self.limit:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
-
-
 def mix64(x: np.ndarray) -> np.ndarray:
     """Bijective scramble of uint64 values (multiply and xor-shift)."""
     x = x ^ (x >> np.uint64(32))
@@ -121,6 +105,35 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
+class Rolling:
+    """Polynomial hashes of byte ranges, modulo 2^64 over scrambled bytes.
+
+    ``sums(data)`` gives running sums of which any range's hash is a difference,
+    moved to power 0 by the inverse of the base.
+    """
+
+    def __init__(self, table: np.ndarray | None = None):
+        self.table = mix64(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) if table is None else table
+        self.base, self.inverse = 0x5851F42D4C957F2D, pow(0x5851F42D4C957F2D, -1, 1 << 64)
+        self.up = self.down = np.ones(1, np.uint64)
+
+    def _grow(self, n: int) -> None:
+        if len(self.up) < n:
+            size = 1 << int(n - 1).bit_length()
+            with np.errstate(over="ignore"):
+                self.up = np.multiply.accumulate(np.r_[np.uint64(1), np.full(size, self.base, np.uint64)])
+                self.down = np.multiply.accumulate(np.r_[np.uint64(1), np.full(size, self.inverse, np.uint64)])
+
+    def sums(self, data: np.ndarray) -> np.ndarray:
+        self._grow(len(data) + 1)
+        out = np.zeros(len(data) + 1, np.uint64)
+        np.cumsum(self.table[data] * self.up[: len(data)], out=out[1:])
+        return out
+
+    def ranges(self, sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return mix64((sums[end] - sums[start]) * self.down[start] + (end - start).astype(np.uint64))
+
+
 def components(edges: DataFrame, a: str, b: str, name: str = "components") -> DataFrame:
     """Connected components of an undirected edge table.
 

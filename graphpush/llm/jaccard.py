@@ -30,12 +30,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_IDS, HashCache, components, map_texts, mix64, stored, table
+from .common import BROADCAST_IDS, Rolling, chunks, components, mix64, stored, table
 
 #: Most frequent tokens that the orders put last (a fixed-size broadcast).
 HOT_TOKENS = 1 << 17
 #: Postings that one reduce group should hold, and partners of one document that one task compares.
 BUCKET_ROWS, FAN = 600_000, 256
+#: Classes under one token from which on they are compared in blocks, and classes a block.
+CROWD, BLOCK = 32, 400
+#: Times that crowds are formed at most.
+TURNS = 3
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93)]
 
 
@@ -44,19 +48,48 @@ class Shingler:
 
     def __init__(self, n: int = 5):
         self.n = n
-        self.cache = HashCache()
-
-    def tokens(self, text: str | None) -> np.ndarray:
-        """Sorted distinct uint64 hashes."""
-        words = text.encode().lower().split() if text else []
-        if not words:
-            return np.zeros(0, np.uint64)
-        w = np.fromiter(map(self.cache.__getitem__, words), np.uint64, len(words))
-        n = min(self.n, len(w))
-        h = np.zeros(len(w) - n + 1, np.uint64)
+        lower = np.arange(256)
+        lower[65:91] += 32
+        self.rolling = Rolling()
+        self.rolling.table = self.rolling.table[lower]
+        self.space = np.zeros(256, bool)
+        self.space[[32, 9, 10, 11, 12, 13]] = True
+
+    def sets(self, texts: list) -> list[np.ndarray]:
+        """Sorted distinct uint64 hashes of each text."""
+        out: list[np.ndarray] = []
+        for a, b in chunks(texts, 1_000_000):
+            out += self._sets([(t or "").encode() for t in texts[a:b]])
+        return out
+
+    def _sets(self, data: list[bytes]) -> list[np.ndarray]:
+        n, ends = self.n, np.cumsum([len(d) + 1 for d in data])
+        raw = np.frombuffer(b" ".join(data) + b" ", np.uint8)
+        blank = self.space[raw]
+        edge = np.flatnonzero(blank[1:] != blank[:-1]) + 1
+        if not blank[0]:
+            edge = np.r_[0, edge]
+        start, end = edge[0::2], edge[1::2]
+        w = self.rolling.ranges(self.rolling.sums(raw), start, end)
+        upto = np.searchsorted(start, ends)  # words of documents so far
+        h = np.zeros(max(0, len(w) - n + 1), np.uint64)
         for j in range(n):
-            h += mix64(w[j : j + len(h)] + np.uint64(j)) * _ODD[j % 5]
-        return np.unique(mix64(h + np.uint64(n)))
+            h += w[j : j + len(h)] * _ODD[j % 5] * np.uint64(2 * (j // 5) + 1)
+        h = mix64(h + np.uint64(n))
+        out, first = [], 0
+        for last in upto.tolist():
+            k = last - first
+            if k >= n:
+                out.append(np.unique(h[first : last - n + 1]))
+            elif k:
+                v = np.uint64(k)
+                for j in range(k):
+                    v = v + w[first + j] * _ODD[j % 5] * np.uint64(2 * (j // 5) + 1)
+                out.append(mix64(np.array([v], np.uint64)))
+            else:
+                out.append(np.zeros(0, np.uint64))
+            first = last
+        return out
 
 
 def need(a: int, b: int, percent: int) -> int:
@@ -68,18 +101,20 @@ def prefix_size(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1 if n else 0
 
 
-def ordered(tokens: np.ndarray, hot: np.ndarray, seed: int) -> np.ndarray:
-    """The tokens under the global order of ``seed``: frequent ones last, by rank; others by hash."""
-    rank = mix64(tokens ^ np.uint64(seed)) >> np.uint64(1)
+def rank(tokens: np.ndarray, hot: np.ndarray, seed: int) -> np.ndarray:
+    """Places under the global order of ``seed``: tokens of the sketch last, all by a seeded hash."""
+    r = mix64(tokens ^ np.uint64(seed)) >> np.uint64(1)
     if len(hot):
         at = np.searchsorted(hot, tokens)
         at[at == len(hot)] = 0
-        rank |= (hot[at] == tokens).astype(np.uint64) << np.uint64(63)
-    return tokens[np.argsort(rank, kind="stable")]
+        r |= (hot[at] == tokens).astype(np.uint64) << np.uint64(63)
+    return r
 
 
 def prefix(tokens: np.ndarray, hot: np.ndarray, seed: int, percent: int) -> np.ndarray:
-    return ordered(tokens, hot, seed)[: prefix_size(len(tokens), percent)]
+    """The first tokens of a set under an order, as many as linked sets must share one of."""
+    k = prefix_size(len(tokens), percent)
+    return tokens[np.argpartition(rank(tokens, hot, seed), k - 1)[:k]] if 0 < k < len(tokens) else tokens[:k]
 
 
 def links(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
@@ -91,6 +126,13 @@ def links(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * same >= percent * (len(a) + len(b) - same)
 
 
+def _meet(ordered: np.ndarray, tokens: np.ndarray) -> bool:
+    """Whether a sorted array has any of the tokens."""
+    at = np.searchsorted(ordered, tokens)
+    at[at == len(ordered)] = 0
+    return bool((ordered[at] == tokens).any())
+
+
 def _profile(docs: DataFrame, n: int) -> DataFrame:
     """kind 0: (doc_id, size, set hashes) of each document; kind 1: (token, count) of tokens frequent in a part."""
 
@@ -110,8 +152,7 @@ def _profile(docs: DataFrame, n: int) -> DataFrame:
 
         for batch in batches:
             ids, rows = batch.column(0), []
-            for t in batch.column(1).to_pylist():
-                s = shingler.tokens(t)
+            for s in shingler.sets(batch.column(1).to_pylist()):
                 rows.append((len(s), int(np.bitwise_xor.reduce(mix64(s))) if len(s) else 0, int(s.sum(dtype=np.uint64)) if len(s) else 0))
                 pool.append(s)
                 pooled += len(s)
@@ -149,8 +190,7 @@ def _postings(docs: DataFrame, n: int, percent: int, hot: np.ndarray, buckets: i
 
         cls, sizes, toks, owner, count, seen = [], [], [], [], 0, set()
         for batch in batches:
-            for t in batch.column(0).to_pylist():
-                s = shingler.tokens(t)
+            for s in shingler.sets(batch.column(0).to_pylist()):
                 if not len(s):
                     continue
                 key = int(np.bitwise_xor.reduce(mix64(s)))
@@ -192,17 +232,74 @@ def _postings(docs: DataFrame, n: int, percent: int, hot: np.ndarray, buckets: i
     return docs.select("text").mapInArrow(emit, "bucket long, blob binary").groupBy("bucket").applyInArrow(group, "token long, cls long, n long")
 
 
+def _texts(ids: DataFrame, docs: DataFrame) -> DataFrame:
+    """(id, text) of the documents with these ids; the ids are broadcast only where they are few."""
+    ids = stored(ids.distinct(), "jaccard-ids")
+    small = ids.count() <= BROADCAST_IDS
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(ids) if small else ids, "id", "left_semi")
+    return stored(texts.dropDuplicates(["id"]), "jaccard-texts")
+
+
+def overlaps(sets: list[np.ndarray]) -> np.ndarray:
+    """Matrix of intersection sizes."""
+    m = len(sets)
+    out = np.zeros((m, m), np.float32)
+    owner = np.repeat(np.arange(m), [len(s) for s in sets])
+    _, idx, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    keep = count[idx] > 1
+    column = np.cumsum(count > 1) - 1
+    owner, idx = owner[keep], column[idx[keep]]
+    order = np.argsort(idx, kind="stable")
+    owner, idx = owner[order], idx[order]
+    width = 4096
+    for lo in range(0, int((count > 1).sum()), width):
+        i, j = np.searchsorted(idx, [lo, lo + width])
+        x = np.zeros((m, width), np.float32)
+        x[owner[i:j], idx[i:j] - lo] = 1
+        out += x @ x.T
+    np.fill_diagonal(out, [len(s) for s in sets])
+    return out
+
+
+def forest(linked: np.ndarray) -> np.ndarray:
+    """Index of the first node of each node's component, from a symmetric boolean matrix."""
+    lab = np.arange(len(linked))
+    while True:
+        new = np.where(linked, lab[None, :], len(lab)).min(axis=1)
+        new = np.minimum(new, lab)
+        new = new[new]
+        if (new == lab).all():
+            return lab
+        lab = new
+
+
+def _crowds(label: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """Links that span the components within each crowd (rep, label); every pair is compared, none is sent out."""
+    texts = _texts(label.select(F.col("rep").alias("id")), docs)
+    parts = label.groupBy("label").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("nb")).alias("p")
+    rows = label.join(parts, "label").join(texts, label.rep == texts.id).select("label", "nb", "rep", "text", F.pmod(F.xxhash64("rep"), "nb").cast("int").alias("own"))
+    other = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
+    rows = rows.select("label", "rep", "text", "own", other.alias("o")).select("label", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "rep", "text")
+
+    def compare(group: pa.Table) -> pa.Table:
+        sets = Shingler(n).sets(group.column("text").to_pylist())
+        rep, size = group.column("rep").to_numpy(), np.array([len(s) for s in sets], np.float32)
+        same = overlaps(sets)
+        linked = 100 * same >= percent * (size[:, None] + size[None, :] - same)
+        lab = forest(linked)
+        moved = lab != np.arange(len(lab))
+        return pa.table({"a": rep[lab[moved]], "b": rep[moved]})
+
+    return rows.groupBy("label", "i", "j").applyInArrow(compare, "a long, b long")
+
+
 def _verified(pairs: DataFrame, docs: DataFrame, n: int, percent: int, hot: np.ndarray, orders: int) -> DataFrame:
     """Those of ``pairs`` (a, b: doc_id of class representatives) that link."""
     spark = pairs.sparkSession
     shared_hot = spark.sparkContext.broadcast(hot)
     pairs = pairs.withColumn("part", F.pmod(F.xxhash64("b"), F.lit(1 << 20)))
     fans = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / FAN).alias("parts"))
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    ids = stored(ids, "jaccard-ids")
-    small = ids.count() <= BROADCAST_IDS
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(ids) if small else ids, "id", "left_semi").dropDuplicates(["id"])
-    texts = stored(texts, "jaccard-texts")
+    texts = _texts(pairs.select(F.col("a").alias("id")).union(pairs.select("b")), docs)
     pairs = pairs.join(fans, "a").select("a", "b", F.pmod("part", "parts").alias("part"))
     left = fans.select("a", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"))
     left = left.join(texts, left.a == texts.id).select("a", "part", F.lit(None).cast("long").alias("b"), "text")
@@ -212,19 +309,18 @@ def _verified(pairs: DataFrame, docs: DataFrame, n: int, percent: int, hot: np.n
         shingler, at, mine, heads = Shingler(n), None, None, []
         for batch in batches:
             out_a, out_b = [], []
-            for a, part, b, t in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-                if b is None:
-                    at, mine = (a, part), shingler.tokens(t)
-                    heads = [np.sort(prefix(mine, shared_hot.value, k, percent)) for k in range(2, orders + 1)]
-                    continue
-                if at != (a, part):
-                    continue  # its left text is gone from the input
-                other = shingler.tokens(t)
-                if min(len(mine), len(other)) < need(len(mine), len(other), percent):
-                    continue
-                if all(len(np.intersect1d(h, prefix(other, shared_hot.value, k, percent), True)) for k, h in enumerate(heads, 2)) and links(mine, other, percent):
-                    out_a.append(a)
-                    out_b.append(b)
+            a_, part_, b_, texts = (batch.column(i).to_pylist() for i in range(4))
+            for i, j in chunks(texts, 1_000_000):
+                for a, part, b, own in zip(a_[i:j], part_[i:j], b_[i:j], shingler.sets(texts[i:j]), strict=True):
+                    if b is None:
+                        at, mine = (a, part), own
+                        heads = [np.sort(prefix(mine, shared_hot.value, k, percent)) for k in range(2, orders + 1)]
+                        continue
+                    if at != (a, part) or min(len(mine), len(own)) < need(len(mine), len(own), percent):
+                        continue
+                    if all(_meet(h, prefix(own, shared_hot.value, k, percent)) for k, h in enumerate(heads, 2)) and links(mine, own, percent):
+                        out_a.append(a)
+                        out_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
 
     rows = left.union(right).repartition(F.col("a"), F.col("part")).sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
@@ -245,23 +341,46 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     reps = classes.select(F.col("h1").alias("cls"), "rep").groupBy("cls").agg(F.min("rep").alias("rep"))
     posted = stored(posted.join(reps, "cls").select("token", "n", "rep"), "jaccard-postings")
 
+    near = lambda x, y: (F.col(f"{x}.n") * percent <= F.col(f"{y}.n") * 100) & (F.col(f"{y}.n") * percent <= F.col(f"{x}.n") * 100)
+    pair = (F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b"))
+
     # A token's smallest class against the others.
-    star = posted.groupBy("token").agg(F.min(F.struct("n", "rep")).alias("c"))
-    fit = (F.col("n") * percent <= F.col("c.n") * 100) & (F.col("rep") != F.col("c.rep"))
-    first = posted.join(star, "token").where(fit).select(F.col("c.rep").alias("a"), F.col("rep").alias("b")).distinct()
-    linked = stored(_verified(stored(first, "jaccard-stars"), docs, n, percent, hot, orders), "jaccard-links")
+    star = posted.groupBy("token").agg(F.min(F.struct("n", "rep")).alias("m")).select("token", "m.n", "m.rep")
+    x, y = posted.alias("x"), star.alias("y")
+    tested = stored(x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.rep") != F.col("y.rep")) & near("x", "y")).select(*pair).distinct(), "jaccard-stars")
+    linked = stored(_verified(tested, docs, n, percent, hot, orders), "jaccard-links")
     comps = components(linked, "a", "b")
 
-    # What tokens join that is not yet in one component.
-    named = posted.join(comps, posted.rep == comps.node, "left").select("token", "n", "rep", F.coalesce("component", "rep").alias("comp"))
-    split = named.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("token")
-    open_ = stored(named.join(split, "token", "left_semi"), "jaccard-open")
-    x, y = open_.alias("x"), open_.alias("y")
-    near = (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp"))
-    near &= (F.col("x.n") * percent <= F.col("y.n") * 100) & (F.col("y.n") * percent <= F.col("x.n") * 100)
-    second = x.join(y, near).select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).distinct()
-    second = stored(second.join(first, ["a", "b"], "left_anti").join(first.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti"), "jaccard-rest")
-    linked = linked.union(stored(_verified(second, docs, n, percent, hot, orders), "jaccard-links"))
+    # Classes of different components under one token. While that leaves many pairs, those that have the same most
+    # frequent token (a crowd) are compared in blocks, which settles all pairs within a crowd.
+    named, crowds = posted, []
+    for turn in range(TURNS + 1):
+        marks = ["comp", *crowds]
+        named = named.drop("comp", "k").join(comps, named.rep == comps.node, "left").drop("node").withColumn("comp", F.coalesce("component", "rep")).drop("component")
+        sizes = named.groupBy("token").agg(F.count(F.lit(1)).alias("k"), *[f(c).alias(f"{g}_{c}") for c in marks for g, f in (("lo", F.min), ("hi", F.max))])
+        sizes = sizes.where(" AND ".join(f"lo_{c} <> hi_{c}" for c in marks)).select("token", "k")
+        named = stored(named.join(sizes, "token"), "jaccard-open")
+        rows, most = named.count(), None
+        for c in marks:
+            per = named.groupBy("token", c).agg(F.count(F.lit(1)).cast("double").alias("k")).groupBy("token")
+            cross = per.agg((F.sum("k") * F.sum("k") - F.sum(F.col("k") * F.col("k"))).alias("c")).agg(F.sum("c")).first()[0] or 0
+            most = cross if most is None else min(most, cross)
+        if turn == TURNS or most / 2 <= 2 * rows:
+            break
+        label = named.where(F.col("k") >= CROWD).groupBy("rep").agg(F.max(F.struct("k", "token")).alias("g")).select("rep", F.col("g.token").alias("label"))
+        label = stored(label, "jaccard-crowds")
+        linked = linked.union(stored(_crowds(label, docs, n, percent), "jaccard-links"))
+        comps = components(linked, "a", "b")
+        crowds.append(f"crowd{turn}")
+        named = named.join(label, "rep", "left").withColumn(crowds[-1], F.coalesce("label", "rep")).drop("label")
+
+    # What is left: pairs under one token that are neither in one component, nor in one crowd, nor tested.
+    x, y = named.alias("x"), named.alias("y")
+    apart = (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp"))
+    for c in crowds:
+        apart &= F.col(f"x.{c}") != F.col(f"y.{c}")
+    rest = stored(x.join(y, apart & near("x", "y")).select(*pair).distinct().join(tested, ["a", "b"], "left_anti"), "jaccard-rest")
+    linked = linked.union(stored(_verified(rest, docs, n, percent, hot, orders), "jaccard-links"))
     comps = components(linked, "a", "b")
 
     out = meta.join(classes, ["h1", "h2", "n_shingles"], "left")
