@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, extract, jaccard, language, tokens
+from . import decontaminate, extract, jaccard, language, repeats, tokens
 
 QUERIES = {
     "op1_html_extract": extract.op1_html_extract,
     "op2_jaccard_join": jaccard.op2_jaccard_join,
+    "op3_suffix_dedup": repeats.op3_suffix_dedup,
     "op6_token_counts": tokens.op6_token_counts,
     "op8_decontaminate": decontaminate.op8_decontaminate,
     "op9_language": language.op9_language,
@@ -14,5 +15,6 @@ QUERIES = {
 
 ORACLE_SQL = {
     "op2_jaccard_join": jaccard.ORACLE_SQL,
+    "op3_suffix_dedup": repeats.ORACLE_SQL,
     "op8_decontaminate": decontaminate.ORACLE_SQL,
 }
