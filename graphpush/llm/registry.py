@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import decontaminate, extract, jaccard, language, repeats, tokens
+from . import decontaminate, embeddings, extract, jaccard, language, mixing, repeats, tokens
 
 QUERIES = {
     "op1_html_extract": extract.op1_html_extract,
     "op2_jaccard_join": jaccard.op2_jaccard_join,
     "op3_suffix_dedup": repeats.op3_suffix_dedup,
+    "op5_poisson_mix": mixing.op5_poisson_mix,
     "op6_token_counts": tokens.op6_token_counts,
+    "op7_embedding_dedup": embeddings.op7_embedding_dedup,
     "op8_decontaminate": decontaminate.op8_decontaminate,
     "op9_language": language.op9_language,
 }
@@ -16,5 +18,7 @@ QUERIES = {
 ORACLE_SQL = {
     "op2_jaccard_join": jaccard.ORACLE_SQL,
     "op3_suffix_dedup": repeats.ORACLE_SQL,
+    "op5_poisson_mix": mixing.ORACLE_SQL,
+    "op7_embedding_dedup": embeddings.ORACLE_SQL,
     "op8_decontaminate": decontaminate.ORACLE_SQL,
 }
