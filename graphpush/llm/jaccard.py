@@ -82,10 +82,10 @@ class Shingler:
             if k >= n:
                 out.append(np.unique(h[first : last - n + 1]))
             elif k:
-                v = np.uint64(k)
+                v = np.full(1, k, np.uint64)
                 for j in range(k):
-                    v = v + w[first + j] * _ODD[j % 5] * np.uint64(2 * (j // 5) + 1)
-                out.append(mix64(np.array([v], np.uint64)))
+                    v = v + w[first + j : first + j + 1] * _ODD[j % 5] * np.uint64(2 * (j // 5) + 1)
+                out.append(mix64(v))
             else:
                 out.append(np.zeros(0, np.uint64))
             first = last
