@@ -33,7 +33,7 @@ from .common import Rolling, mix64, stored, table
 from .suffixes import suffix_order
 
 #: Bytes handled at once in a worker, anchors and context bytes of one reduce group, most bits of the table.
-PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 20, 1_000_000, 24_000_000, 1 << 30
+PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 20, 1_000_000, 6_000_000, 1 << 30
 
 
 class Anchors:
@@ -135,13 +135,23 @@ def _shared(docs: DataFrame, length: int, gram: int, buckets: int, bits: int) ->
     return out
 
 
+def _context_hashes(buf: np.ndarray, at: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Hash of each context; runs of about PIECE bytes at a time, since the running sums take eight times the bytes."""
+    rolling, out, i = Rolling(), np.empty(len(at), np.uint64), 0
+    while i < len(at):
+        j = max(i + 1, int(np.searchsorted(at, at[i] + PIECE)))
+        lo, hi = int(at[i]), int(at[j - 1] + size[j - 1])
+        out[i:j] = rolling.ranges(rolling.sums(buf[lo:hi]), at[i:j] - lo, at[i:j] - lo + size[i:j])
+        i = j
+    return out
+
+
 def removed_by_group(h, doc, start, n, ctx_at, buf, length: int):
     """Spans (occurrence index, first byte, last byte + 1) that one group of contexts removes.
 
     ``ctx_at`` is where an occurrence's context starts in ``buf``; it has n + length - 1 bytes.
     """
-    rolling = Rolling()
-    ch = rolling.ranges(rolling.sums(buf), ctx_at, ctx_at + n + length - 1)
+    ch = _context_hashes(buf, ctx_at, n + length - 1)
     order = np.lexsort((doc, ch, h))
     h, doc, start, n, ctx_at, ch = h[order], doc[order], start[order], n[order], ctx_at[order], ch[order]
     new = np.r_[True, (h[1:] != h[:-1]) | (ch[1:] != ch[:-1])]
