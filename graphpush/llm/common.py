@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 
 #: Largest id set (rows) that may be broadcast; beyond it joins shuffle.
 BROADCAST_IDS = 2_000_000
+#: Most edges (16 bytes each) whose components one task finds.
+FEW_EDGES = 1_000_000
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -72,6 +74,13 @@ def chunks(texts: list, limit: int) -> Iterator[tuple[int, int]]:
         yield start, len(texts)
 
 
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """The same rows in small batches, so that Python objects of few texts live at once."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def map_texts(df: DataFrame, fn: Callable, schema: str, limit: int = 4_000_000) -> DataFrame:
     """``mapInArrow`` over (id columns..., text): ``fn(batch_of_ids, texts)`` gives a dict of columns.
 
@@ -85,7 +94,7 @@ def map_texts(df: DataFrame, fn: Callable, schema: str, limit: int = 4_000_000)
     arrow = to_arrow_schema(spark_schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts = batch.column(batch.num_columns - 1).to_pylist()
             for a, b in chunks(texts, limit):
                 ids = [batch.column(i).slice(a, b - a) for i in range(batch.num_columns - 1)]
@@ -134,13 +143,41 @@ class Rolling:
         return mix64((sums[end] - sums[start]) * self.down[start] + (end - start).astype(np.uint64))
 
 
-def components(edges: DataFrame, a: str, b: str, name: str = "components") -> DataFrame:
+def union(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """First node of each node's component, from edges between nodes 0..n-1."""
+    lab = np.arange(n)
+    while len(a):
+        new = lab.copy()
+        low = np.minimum(lab[a], lab[b])
+        np.minimum.at(new, a, low)
+        np.minimum.at(new, b, low)
+        np.minimum.at(new, lab[a], low)
+        np.minimum.at(new, lab[b], low)
+        new = new[new]
+        if (new == lab).all():
+            break
+        lab = new
+    return lab
+
+
+def _few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Components of the edges of one task."""
+    got = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+    if got:
+        u, v = (np.concatenate(x) for x in zip(*got, strict=True))
+        names, at = np.unique(np.concatenate((u, v)), return_inverse=True)
+        low = names[union(len(names), at[: len(u)], at[len(u) :])]
+        keep = low != names
+        yield pa.RecordBatch.from_arrays([pa.array(names[keep]), pa.array(low[keep])], names=["node", "component"])
+
+
+def components(edges: DataFrame, a: str, b: str, name: str = "components", few: int = FEW_EDGES) -> DataFrame:
     """Connected components of an undirected edge table.
 
     Returns (node, component) for every node of an edge whose component's
     smallest node is another one; nodes left out are their own component.
-    Alternates large-star and small-star contraction, each round one written
-    table, so the rounds grow with the logarithm of the longest path and no
+    Up to ``few`` edges, counted first, are settled by one task; beyond that
+    large-star and small-star contraction alternate, each round one written table, so the rounds grow with the logarithm of the longest path and no
     neighbourhood is ever gathered in one row.
     """
     spark = edges.sparkSession
@@ -152,7 +189,10 @@ def components(edges: DataFrame, a: str, b: str, name: str = "components") -> Da
         r = df.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         return r[0], r[1]
 
-    cur = stored(tidy(edges.select(F.col(a).alias("u"), F.col(b).alias("v"))), name)
+    raw = stored(edges.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")), name)
+    if raw.count() <= few:
+        return stored(raw.coalesce(1).mapInArrow(_few, "node long, component long"), name)
+    cur = stored(tidy(raw), name)
     seen = mark(cur)
     while seen[0]:
         both = cur.unionByName(cur.select(F.col("v").alias("u"), F.col("u").alias("v")))

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, stored, table
+from .common import components, stored, table, union
 from .jaccard import forest
 
 #: Vectors of a block, and vectors for each pivot (at most MOST_PIVOTS pivots).
@@ -115,7 +115,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.93) -> DataFrame:
             full[np.ix_(at[a], at[b])] = near
             lab = forest(full | full.T)
         else:
-            lab = _union(len(names), at[a][rows], at[b][cols])
+            lab = union(len(names), at[a][rows], at[b][cols])
         low = names[lab]
         asked = np.zeros(len(names), np.int64)
         asked[at[a]] = links
@@ -134,20 +134,6 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.93) -> DataFrame:
     return named.select("vec_id", links.cast("long").alias("n_links"), comp.alias("component_id"), F.coalesce(F.col("vec_id") == comp, F.lit(True)).alias("kept"))
 
 
-def _union(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """First node of each node's component, from few edges."""
-    lab = np.arange(n)
-    while len(a):
-        new = lab.copy()
-        np.minimum.at(new, a, lab[b])
-        np.minimum.at(new, b, lab[a])
-        new = new[new]
-        if (new == lab).all():
-            break
-        lab = new
-    return lab
-
-
 def op7_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings", "vec_id", "embedding", "label"))
 

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_IDS, Rolling, chunks, components, mix64, stored, table
+from .common import BROADCAST_IDS, Rolling, chunks, components, mix64, sliced, stored, table
 
 #: Most frequent tokens that the orders put last (a fixed-size broadcast).
 HOT_TOKENS = 1 << 17
@@ -150,7 +150,7 @@ def _profile(docs: DataFrame, n: int) -> DataFrame:
             z = np.zeros(len(t), np.int64)
             return pa.RecordBatch.from_arrays([pa.array(z + 1), pa.array(t.view(np.int64)), pa.array(c), pa.array(z), pa.array(z)], names=names)
 
-        for batch in batches:
+        for batch in sliced(batches):
             ids, rows = batch.column(0), []
             for s in shingler.sets(batch.column(1).to_pylist()):
                 rows.append((len(s), int(np.bitwise_xor.reduce(mix64(s))) if len(s) else 0, int(s.sum(dtype=np.uint64)) if len(s) else 0))
@@ -189,7 +189,7 @@ def _postings(docs: DataFrame, n: int, percent: int, hot: np.ndarray, buckets: i
             return pa.RecordBatch.from_arrays([pa.array(ks), pa.array(blobs, pa.binary())], names=["bucket", "blob"])
 
         cls, sizes, toks, owner, count, seen = [], [], [], [], 0, set()
-        for batch in batches:
+        for batch in sliced(batches):
             for s in shingler.sets(batch.column(0).to_pylist()):
                 if not len(s):
                     continue
@@ -307,7 +307,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, n: int, percent: int, hot: np.n
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, at, mine, heads = Shingler(n), None, None, []
-        for batch in batches:
+        for batch in sliced(batches):
             out_a, out_b = [], []
             a_, part_, b_, texts = (batch.column(i).to_pylist() for i in range(4))
             for i, j in chunks(texts, 1_000_000):

@@ -18,7 +18,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, fold, map_texts, table
+from .common import bounded_sample, fold, map_texts, sliced, table
 
 _LETTER = regex.compile(r"\p{L}")
 _BLANK = np.full(256, 0, np.uint8)
@@ -59,7 +59,7 @@ class LanguageModel:
 
             sums: dict[str, list[np.ndarray]] = {}
             docs: dict[str, int] = {}
-            for batch in batches:
+            for batch in sliced(batches):
                 for name, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                     if not t or not _LETTER.search(t):
                         continue

@@ -29,11 +29,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Rolling, mix64, stored, table
+from .common import Rolling, mix64, sliced, stored, table
 from .suffixes import suffix_order
 
 #: Bytes handled at once in a worker, anchors and context bytes of one reduce group, most bits of the table.
-PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 20, 1_000_000, 6_000_000, 1 << 30
+PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 19, 1_000_000, 3_000_000, 1 << 30
 
 
 class Anchors:
@@ -75,7 +75,7 @@ class Anchors:
 def _pieces(batches: Iterator[pa.RecordBatch], length: int):
     """Runs of (doc_id, text key, offset, bytes) of about PIECE bytes; long texts overlap by ``length - 1``."""
     run, size = [], 0
-    for batch in batches:
+    for batch in sliced(batches):
         for doc, key, text in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
             data = (text or "").encode()
             for at in range(0, max(1, len(data) - length + 1), PIECE):
@@ -194,7 +194,7 @@ def _within(sizes: np.ndarray) -> np.ndarray:
 
 
 def spans(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
-    """(doc_id, key, starts, ends) packed spans of bytes to remove; a document may have several rows."""
+    """(doc_id, key, start, end): spans of bytes to remove; spans of a document may overlap."""
     base = _docs(docs)
     volume = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     expect = volume * 2 // (length - gram + 2) + 1
@@ -244,32 +244,25 @@ def spans(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
         h, doc, key, start, n, buf = col("h", np.uint64), col("doc", np.int64), col("key", np.int64), col("start", np.int64), col("n", np.int32).astype(np.int64), col("ctx", np.uint8)
         at = np.r_[0, np.cumsum(n + length - 1)[:-1]]
         i, s, e = removed_by_group(h, doc, start, n, at, buf, length)
-        if not len(i):
-            return pa.table({"doc_id": pa.array([], pa.int64()), "key": pa.array([], pa.int64()), "starts": pa.array([], pa.binary()), "ends": pa.array([], pa.binary())})
         order = np.lexsort((s, key[i], doc[i]))
         i, s, e = i[order], s[order], e[order]
         d, k = doc[i], key[i]
-        other = np.r_[True, (d[1:] != d[:-1]) | (k[1:] != k[:-1])]
+        other = np.r_[True, (d[1:] != d[:-1]) | (k[1:] != k[:-1])][: len(i)]
         # Join what overlaps in one document: a new span begins past the furthest end so far.
-        far = np.maximum.accumulate(e + np.cumsum(other) * (1 << 40))
-        apart = other | np.r_[True, s[1:] + np.cumsum(other)[1:] * (1 << 40) > far[:-1]]
-        top = np.flatnonzero(apart)
-        e = np.maximum.reduceat(e, top)
-        s, d, k = s[top], d[top], k[top]
-        cut = np.flatnonzero((d[1:] != d[:-1]) | (k[1:] != k[:-1])) + 1
-        head = np.r_[0, cut]
-        return pa.table({"doc_id": d[head], "key": k[head], "starts": pa.array([x.tobytes() for x in np.split(s, cut)], pa.binary()), "ends": pa.array([x.tobytes() for x in np.split(e, cut)], pa.binary())})
+        shift = np.cumsum(other) * (1 << 40)
+        far = np.maximum.accumulate(e + shift)
+        top = np.flatnonzero(other | np.r_[True, s[1:] + shift[1:] > far[:-1]][: len(i)])
+        return pa.table({"doc_id": d[top], "key": k[top], "start": s[top], "end": np.maximum.reduceat(e, top) if len(i) else e})
 
     rows = base.mapInArrow(emit, "part long, h binary, doc binary, key binary, start binary, n binary, ctx binary")
-    return rows.groupBy("part").applyInArrow(settle, "doc_id long, key long, starts binary, ends binary")
+    return rows.groupBy("part").applyInArrow(settle, "doc_id long, key long, start long, end long")
 
 
-def merged(starts: list[bytes] | None, ends: list[bytes] | None) -> list[tuple[int, int]]:
+def merged(starts, ends) -> list[tuple[int, int]]:
     """Disjoint maximal spans of a document, in order."""
-    if not starts:
+    if starts is None or not len(starts):
         return []
-    s = np.concatenate([np.frombuffer(x, np.int64) for x in starts])
-    e = np.concatenate([np.frombuffer(x, np.int64) for x in ends])
+    s, e = np.asarray(starts, np.int64), np.asarray(ends, np.int64)
     order = np.argsort(s, kind="stable")
     s, e = s[order], np.maximum.accumulate(e[order])
     top = np.flatnonzero(np.r_[True, s[1:] > e[:-1]])
@@ -279,7 +272,8 @@ def merged(starts: list[bytes] | None, ends: list[bytes] | None) -> list[tuple[i
 def _with_spans(docs: DataFrame, length: int, gram: int, *columns: str) -> DataFrame:
     """``columns``, starts, ends and text of every document."""
     per = stored(spans(docs, length, gram), "repeat-spans")
-    per = per.groupBy(F.col("doc_id").alias("__d"), F.col("key").alias("__k")).agg(F.collect_list("starts").alias("__s"), F.collect_list("ends").alias("__e"))
+    per = per.groupBy(F.col("doc_id").alias("__d"), F.col("key").alias("__k")).agg(F.collect_list(F.struct("start", "end")).alias("__x"))
+    per = per.select("__d", "__k", F.col("__x.start").alias("__s"), F.col("__x.end").alias("__e"))
     return docs.withColumn("__key", F.xxhash64("text")).join(per, (F.col("doc_id").cast("long") == F.col("__d")) & (F.col("__key") == F.col("__k")), "left").select(*columns, "__s", "__e", "text")
 
 
@@ -287,7 +281,7 @@ def report(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of every document."""
 
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             out = []
             for s, e, t in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3)), strict=True):
                 data, cut = (t or "").encode(), merged(s, e)
