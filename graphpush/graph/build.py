@@ -120,7 +120,7 @@ def page_link(spark: SparkSession, sf_dir: str) -> DataFrame:
     links = pages.select("page_id", F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1)))).alias("path"))
     paths = links.select("path").distinct()
     # A dense rank over all names would sort them in one task; a hash of the name is an id as well.
-    key = F.conv(F.substring(F.md5(F.col("path").cast("binary")), 1, 12), 16, 10).cast("long")
+    key = F.conv(F.substring(F.md5(F.col("path").cast("binary")), 1, 10), 16, 10).cast("long")
     paths = paths.select("path", key.alias("key"))
     e = links.join(paths, "path").select((F.col("page_id") * 4).alias("src"), (F.col("key") * 4 + 1).alias("dst"), F.lit(1.0).alias("w"))
     return arcs(e)

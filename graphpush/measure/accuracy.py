@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -89,12 +90,16 @@ def load_imbalance(homes: DataFrame) -> DataFrame:
     return homes.groupBy("home_shard").count().agg((F.max("count") / F.avg("count")).alias("imbalance"))
 
 
-@F.pandas_udf("double")
-def gini(v: pd.Series) -> float:
-    """Gini coefficient of one group's values; the group is held in memory."""
-    x = v.sort_values().to_numpy(float)
-    n = len(x)
-    return float((2 * ((1 + pd.RangeIndex(n).to_numpy()) * x).sum() / (n * x.sum())) - (n + 1) / n) if n and x.sum() else 0.0
+def gini_udaf():
+    """Grouped aggregate: Gini coefficient of one group's values, which are held in memory."""
+
+    @F.pandas_udf("double")
+    def gini(v: pd.Series) -> float:
+        x = v.sort_values().to_numpy(float)
+        n = len(x)
+        return float(2 * (np.arange(1, n + 1) * x).sum() / (n * x.sum()) - (n + 1) / n) if n and x.sum() else 0.0
+
+    return gini
 
 
 def traffic(result: PushResult) -> DataFrame:

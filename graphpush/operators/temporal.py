@@ -6,6 +6,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+def micros(ts: str):
+    """Microseconds since 1970 of a zoneless time, whatever the session's zone."""
+    return F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', CAST({ts} AS TIMESTAMP_NTZ))")
+
+
 def asof(left: DataFrame, right: DataFrame, key: str, ts: str, value: str) -> DataFrame:
     """``left`` with the latest ``value`` of ``right`` at or before ``ts``, by union and one window per key."""
     both = left.withColumn("__v", F.lit(None).cast(right.schema[value].dataType)).withColumn("__side", F.lit(1))
@@ -23,7 +28,7 @@ def asof_purchase(events: DataFrame) -> DataFrame:
 
 def co_occurrence(events: DataFrame, seconds: int = 60) -> DataFrame:
     """(a, b, n): users with events within ``seconds`` of each other, by time buckets instead of a cartesian product."""
-    e = events.select("user_id", F.unix_micros("ts").alias("t"))
+    e = events.select("user_id", micros("ts").alias("t"))
     width = seconds * 1_000_000
     x = e.select(F.col("user_id").alias("ua"), F.col("t").alias("ta"), F.floor(F.col("t") / width).alias("k"))
     y = e.select(F.col("user_id").alias("ub"), F.col("t").alias("tb"), F.explode(F.array(F.floor(F.col("t") / width), F.floor(F.col("t") / width) + 1)).alias("k"))
