@@ -8,7 +8,9 @@ the whole sequence as one; none: empty). Two documents link when
 A global order of tokens puts those that a sketch of the whole corpus found
 frequent last, and orders the rest by a seeded hash; each seed is another order.
 Two linked sets share a token among their first n - ceil(0.8 n) + 1 under every
-such order. Postings of the first order are grouped by token; candidates then
+such order; the prefixes of two sets that need an overlap of o even share
+o + 1 - ceil(0.8 n) tokens, n the larger size, because a set can miss only what
+the overlap leaves, and the shorter reach of the two prefixes is whole in both. Postings of the first order are grouped by token; candidates then
 have to share a prefix token under the further orders before the sets are
 compared in full. Equal sets are one class from the start. A token's classes are
 first compared with the smallest only; after components of those links are
@@ -342,12 +344,19 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     posted = stored(posted.join(reps, "cls").select("token", "n", "rep"), "jaccard-postings")
 
     near = lambda x, y: (F.col(f"{x}.n") * percent <= F.col(f"{y}.n") * 100) & (F.col(f"{y}.n") * percent <= F.col(f"{x}.n") * 100)
-    pair = (F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b"))
+
+    def candidates(joined: DataFrame, share: int) -> DataFrame:
+        """(a, b) with enough common prefix tokens; ``share`` 1 is exact where all of a pair's tokens were joined."""
+        small, big = F.least("x.n", "y.n"), F.greatest("x.n", "y.n")
+        least_ = F.ceil(percent * (small + big) / (100 + percent)) + 1 - F.ceil(percent * big / 100)
+        per = joined.groupBy(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).agg(F.count(F.lit(1)).alias("m"), F.first(least_).alias("least"))
+        return per.where(F.col("m") * share >= F.col("least")).select("a", "b")
 
     # A token's smallest class against the others.
     star = posted.groupBy("token").agg(F.min(F.struct("n", "rep")).alias("m")).select("token", "m.n", "m.rep")
     x, y = posted.alias("x"), star.alias("y")
-    tested = stored(x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.rep") != F.col("y.rep")) & near("x", "y")).select(*pair).distinct(), "jaccard-stars")
+    stars = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.rep") != F.col("y.rep")) & near("x", "y"))
+    tested = stored(candidates(stars, 3), "jaccard-stars")
     linked = stored(_verified(tested, docs, n, percent, hot, orders), "jaccard-links")
     comps = components(linked, "a", "b")
 
@@ -379,7 +388,7 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     apart = (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp"))
     for c in crowds:
         apart &= F.col(f"x.{c}") != F.col(f"y.{c}")
-    rest = stored(x.join(y, apart & near("x", "y")).select(*pair).distinct().join(tested, ["a", "b"], "left_anti"), "jaccard-rest")
+    rest = stored(candidates(x.join(y, apart & near("x", "y")), 1).join(tested, ["a", "b"], "left_anti"), "jaccard-rest")
     linked = linked.union(stored(_verified(rest, docs, n, percent, hot, orders), "jaccard-links"))
     comps = components(linked, "a", "b")
 
