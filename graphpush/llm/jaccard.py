@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from .common import BROADCAST_IDS, Rolling, chunks, components, mix64, sliced, stored, table
 
 #: Most frequent tokens that the orders put last (a fixed-size broadcast).
-HOT_TOKENS = 1 << 17
+HOT_TOKENS = 1 << 21
 #: Postings that one reduce group should hold, and partners of one document that one task compares.
 BUCKET_ROWS, FAN = 600_000, 256
 #: Classes under one token from which on they are compared in blocks, and classes a block.
@@ -169,6 +169,19 @@ def _profile(docs: DataFrame, n: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "kind long, id long, n long, h1 long, h2 long")
 
 
+def _hot(counts: DataFrame) -> np.ndarray:
+    """Sorted tokens that the orders put last: as many powers of two of the count as stay within HOT_TOKENS."""
+    total = counts.groupBy("id").agg(F.sum("n").alias("c")).where("c >= 16").withColumn("level", F.floor(F.log2("c")))
+    level, room = 64, HOT_TOKENS
+    for r in sorted(total.groupBy("level").count().collect(), reverse=True):
+        room -= r["count"]
+        if room < 0:
+            break
+        level = r["level"]
+    got = total.where(F.col("level") >= level).select("id").toArrow().column("id").to_numpy()
+    return np.sort(got.view(np.uint64))
+
+
 def _postings(docs: DataFrame, n: int, percent: int, hot: np.ndarray, buckets: int) -> DataFrame:
     """(token, cls, n): for tokens of the first order's prefixes that two classes at least share."""
     shared_hot = docs.sparkSession.sparkContext.broadcast(hot)
@@ -333,8 +346,7 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     """(doc_id, n_shingles, component_id) of every document."""
     profile = stored(_profile(docs, n), "jaccard-profile")
     meta = profile.where("kind = 0").select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), "h1", "h2")
-    top = profile.where("kind = 1").groupBy("id").agg(F.sum("n").alias("c")).where("c >= 16").orderBy(F.desc("c"), "id").limit(HOT_TOKENS)
-    hot = np.sort(np.array([r[0] for r in top.select("id").collect()], np.int64).view(np.uint64))
+    hot = _hot(profile.where("kind = 1"))
     classes = meta.where("n_shingles > 0").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("rep"))
     classes = stored(classes, "jaccard-classes")
     total = meta.agg(F.sum("n_shingles")).first()[0] or 0
@@ -362,7 +374,7 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
 
     # Classes of different components under one token. While that leaves many pairs, those that have the same most
     # frequent token (a crowd) are compared in blocks, which settles all pairs within a crowd.
-    named, crowds = posted, []
+    named, crowds, before = posted, [], None
     for turn in range(TURNS + 1):
         marks = ["comp", *crowds]
         named = named.drop("comp", "k").join(comps, named.rep == comps.node, "left").drop("node").withColumn("comp", F.coalesce("component", "rep")).drop("component")
@@ -374,8 +386,9 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
             per = named.groupBy("token", c).agg(F.count(F.lit(1)).cast("double").alias("k")).groupBy("token")
             cross = per.agg((F.sum("k") * F.sum("k") - F.sum(F.col("k") * F.col("k"))).alias("c")).agg(F.sum("c")).first()[0] or 0
             most = cross if most is None else min(most, cross)
-        if turn == TURNS or most / 2 <= 2 * rows:
-            break
+        if turn == TURNS or most / 2 <= 4 * rows or before is not None and most > 0.7 * before:
+            break  # few pairs, or crowds no longer help
+        before = most
         label = named.where(F.col("k") >= CROWD).groupBy("rep").agg(F.max(F.struct("k", "token")).alias("g")).select("rep", F.col("g.token").alias("label"))
         label = stored(label, "jaccard-crowds")
         linked = linked.union(stored(_crowds(label, docs, n, percent), "jaccard-links"))

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Rolling, mix64, sliced, stored, table
+from .common import Rolling, mix64, release, sliced, stored, table
 from .suffixes import suffix_order
 
 #: Bytes handled at once in a worker, anchors and context bytes of one reduce group, most bits of the table.
@@ -94,7 +94,7 @@ def _docs(docs: DataFrame) -> DataFrame:
 
 
 def _shared(docs: DataFrame, length: int, gram: int, buckets: int, bits: int) -> list[bytes]:
-    """Bit tables, by bucket, of the anchors that occur in two documents."""
+    """Bit tables, by bucket, of the anchors that occur in two documents; an anchor travels as its place in the table."""
 
     def emit(batches):
         anchors = Anchors(length, gram)
@@ -109,7 +109,7 @@ def _shared(docs: DataFrame, length: int, gram: int, buckets: int, bits: int) ->
             h, c = np.unique(h[once], return_counts=True)
             part = (h % np.uint64(buckets)).astype(np.int64)
             order = np.argsort(part, kind="stable")
-            h, c, part = h[order], c[order] > 1, part[order]
+            h, c, part = (h[order] // np.uint64(buckets) % np.uint64(bits)).astype(np.uint32), c[order] > 1, part[order]
             cut = np.flatnonzero(np.diff(part)) + 1
             yield pa.RecordBatch.from_arrays(
                 [pa.array(part[np.r_[0, cut]]), pa.array([x.tobytes() for x in np.split(h, cut)], pa.binary()), pa.array([np.packbits(x).tobytes() for x in np.split(c, cut)], pa.binary())], names=["bucket", "anchors", "many"]
@@ -117,7 +117,7 @@ def _shared(docs: DataFrame, length: int, gram: int, buckets: int, bits: int) ->
 
     def meet(group: pa.Table) -> pa.Table:
         b = group.column("bucket")[0].as_py()
-        hs = [np.frombuffer(x, np.uint64) for x in group.column("anchors").to_pylist()]
+        hs = [np.frombuffer(x, np.uint32) for x in group.column("anchors").to_pylist()]
         many = [np.unpackbits(np.frombuffer(x, np.uint8), count=len(h)).astype(np.int64) for x, h in zip(group.column("many").to_pylist(), hs, strict=True)]
         h, m = np.concatenate(hs), np.concatenate(many)
         order = np.argsort(h, kind="stable")
@@ -125,7 +125,7 @@ def _shared(docs: DataFrame, length: int, gram: int, buckets: int, bits: int) ->
         head = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
         count = np.add.reduceat(m + 1, head)
         flags = np.zeros(bits, bool)
-        flags[(h[head][count > 1] // np.uint64(buckets) % np.uint64(bits)).astype(np.int64)] = True
+        flags[h[head][count > 1]] = True
         return pa.table({"bucket": [b], "bits": [np.packbits(flags).tobytes()]})
 
     rows = docs.mapInArrow(emit, "bucket long, anchors binary, many binary").groupBy("bucket").applyInArrow(meet, "bucket long, bits binary").collect()
@@ -202,6 +202,7 @@ def spans(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
     bits = min(MOST_BITS, 1 << int(2 * expect).bit_length()) // buckets // 64 * 64 + 64
     shared = docs.sparkSession.sparkContext.broadcast(_shared(base, length, gram, buckets, bits))
     groups = int(volume // GROUP_BYTES) + 1
+    release(docs.sparkSession)
 
     def emit(batches):
         anchors = Anchors(length, gram)
@@ -272,6 +273,7 @@ def merged(starts, ends) -> list[tuple[int, int]]:
 def _with_spans(docs: DataFrame, length: int, gram: int, *columns: str) -> DataFrame:
     """``columns``, starts, ends and text of every document."""
     per = stored(spans(docs, length, gram), "repeat-spans")
+    release(docs.sparkSession)
     per = per.groupBy(F.col("doc_id").alias("__d"), F.col("key").alias("__k")).agg(F.collect_list(F.struct("start", "end")).alias("__x"))
     per = per.select("__d", "__k", F.col("__x.start").alias("__s"), F.col("__x.end").alias("__e"))
     return docs.withColumn("__key", F.xxhash64("text")).join(per, (F.col("doc_id").cast("long") == F.col("__d")) & (F.col("__key") == F.col("__k")), "left").select(*columns, "__s", "__e", "text")
