@@ -5,6 +5,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -46,6 +47,7 @@ def stored(df: DataFrame, name: str) -> DataFrame:
 def release(spark: SparkSession) -> None:
     """Let Spark drop the shuffle files of plans that are no longer referenced."""
     gc.collect()
+    time.sleep(1)  # dropped Python handles reach the JVM by a background thread
     spark.sparkContext._jvm.System.gc()
 
 
@@ -150,6 +152,18 @@ class Rolling:
         return mix64((sums[end] - sums[start]) * self.down[start] + (end - start).astype(np.uint64))
 
 
+def forest(linked: np.ndarray) -> np.ndarray:
+    """Index of the first node of each node's component, from a symmetric boolean matrix."""
+    lab = np.arange(len(linked))
+    while True:
+        new = np.where(linked, lab[None, :], len(lab)).min(axis=1)
+        new = np.minimum(new, lab)
+        new = new[new]
+        if (new == lab).all():
+            return lab
+        lab = new
+
+
 def union(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """First node of each node's component, from edges between nodes 0..n-1."""
     lab = np.arange(n)

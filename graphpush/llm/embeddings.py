@@ -21,8 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, stored, table, union
-from .jaccard import forest
+from .common import components, forest, stored, table, union
 
 #: Vectors of a block, and vectors for each pivot (at most MOST_PIVOTS pivots).
 BLOCK, PER_PIVOT, MOST_PIVOTS = 2048, 8192, 64

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_IDS, Rolling, chunks, components, mix64, sliced, stored, table
+from .common import BROADCAST_IDS, Rolling, chunks, components, forest, mix64, sliced, stored, table
 
 #: Most frequent tokens that the orders put last (a fixed-size broadcast).
 HOT_TOKENS = 1 << 21
@@ -276,36 +276,44 @@ def overlaps(sets: list[np.ndarray]) -> np.ndarray:
     return out
 
 
-def forest(linked: np.ndarray) -> np.ndarray:
-    """Index of the first node of each node's component, from a symmetric boolean matrix."""
-    lab = np.arange(len(linked))
-    while True:
-        new = np.where(linked, lab[None, :], len(lab)).min(axis=1)
-        new = np.minimum(new, lab)
-        new = new[new]
-        if (new == lab).all():
-            return lab
-        lab = new
-
-
-def _crowds(label: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """Links that span the components within each crowd (rep, label); every pair is compared, none is sent out."""
-    texts = _texts(label.select(F.col("rep").alias("id")), docs)
-    parts = label.groupBy("label").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("nb")).alias("p")
-    rows = label.join(parts, "label").join(texts, label.rep == texts.id).select("label", "nb", "rep", "text", F.pmod(F.xxhash64("rep"), "nb").cast("int").alias("own"))
-    other = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
-    rows = rows.select("label", "rep", "text", "own", other.alias("o")).select("label", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "rep", "text")
+def _crowds(named: DataFrame, label: DataFrame, docs: DataFrame, n_: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Candidate pairs (a, b) within the crowds, and links that span the components of dense blocks.
+
+    All pairs of a block are compared by their common prefix tokens. A block in which many pairs pass is dense:
+    its texts are compared in full, and it sends out a spanning forest instead of its pairs.
+    """
+    rows = named.join(label, "rep").groupBy("label", "rep").agg(F.first("n").alias("n"), F.first("comp").alias("comp"), F.collect_list("token").alias("tokens"))
+    parts = label.groupBy("label").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("nb"))
+    rows = rows.join(parts, "label").withColumn("own", F.pmod(F.xxhash64("rep"), "nb").cast("int"))
+    rows = rows.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    rows = rows.select("label", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "rep", "n", "comp", "tokens")
+
+    def count(group: pa.Table) -> pa.Table:
+        rep, n, comp = (group.column(c).to_numpy() for c in ("rep", "n", "comp"))
+        sets = [np.array(t, np.int64) for t in group.column("tokens").to_pylist()]
+        small, big = np.minimum(n[:, None], n[None, :]), np.maximum(n[:, None], n[None, :])
+        least = -(-percent * (small + big) // (100 + percent)) + 1 + (-percent * big // 100)
+        ok = (overlaps(sets) >= least) & (100 * small >= percent * big) & (comp[:, None] != comp[None, :])
+        x, y = np.nonzero(np.triu(ok, 1))
+        dense = len(x) > 4 * len(rep)
+        a, b = (rep[:1], rep[:1]) if dense else (np.minimum(rep[x], rep[y]), np.maximum(rep[x], rep[y]))
+        where = [np.full(len(a), group.column(c)[0].as_py()) for c in ("label", "i", "j")]
+        return pa.table({"a": a, "b": b, "label": where[0], "i": where[1].astype(np.int32), "j": where[2].astype(np.int32), "dense": np.full(len(a), dense)})
+
+    found = stored(rows.groupBy("label", "i", "j").applyInArrow(count, "a long, b long, label long, i int, j int, dense boolean"), "jaccard-inside")
+    full = stored(rows.select("label", "i", "j", "rep").join(found.where("dense").select("label", "i", "j"), ["label", "i", "j"], "left_semi"), "jaccard-dense")
+    texts = _texts(full.select(F.col("rep").alias("id")), docs)
 
     def compare(group: pa.Table) -> pa.Table:
-        sets = Shingler(n).sets(group.column("text").to_pylist())
+        sets = Shingler(n_).sets(group.column("text").to_pylist())
         rep, size = group.column("rep").to_numpy(), np.array([len(s) for s in sets], np.float32)
         same = overlaps(sets)
-        linked = 100 * same >= percent * (size[:, None] + size[None, :] - same)
-        lab = forest(linked)
+        lab = forest(100 * same >= percent * (size[:, None] + size[None, :] - same))
         moved = lab != np.arange(len(lab))
         return pa.table({"a": rep[lab[moved]], "b": rep[moved]})
 
-    return rows.groupBy("label", "i", "j").applyInArrow(compare, "a long, b long")
+    spanning = full.join(texts, full.rep == texts.id).select("label", "i", "j", "rep", "text").groupBy("label", "i", "j").applyInArrow(compare, "a long, b long")
+    return found.where("NOT dense").select("a", "b"), stored(spanning, "jaccard-links")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, n: int, percent: int, hot: np.ndarray, orders: int) -> DataFrame:
@@ -372,12 +380,12 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     linked = stored(_verified(tested, docs, n, percent, hot, orders), "jaccard-links")
     comps = components(linked, "a", "b")
 
-    # Classes of different components under one token. While that leaves many pairs, those that have the same most
+    # Classes of different components under one token. While that means many pairs, those that have the same most
     # frequent token (a crowd) are compared in blocks, which settles all pairs within a crowd.
-    named, crowds, before = posted, [], None
+    named = posted.join(comps, posted.rep == comps.node, "left").select("token", "n", "rep", F.coalesce("component", "rep").alias("comp"))
+    crowds, rest, before = [], None, None
     for turn in range(TURNS + 1):
         marks = ["comp", *crowds]
-        named = named.drop("comp", "k").join(comps, named.rep == comps.node, "left").drop("node").withColumn("comp", F.coalesce("component", "rep")).drop("component")
         sizes = named.groupBy("token").agg(F.count(F.lit(1)).alias("k"), *[f(c).alias(f"{g}_{c}") for c in marks for g, f in (("lo", F.min), ("hi", F.max))])
         sizes = sizes.where(" AND ".join(f"lo_{c} <> hi_{c}" for c in marks)).select("token", "k")
         named = stored(named.join(sizes, "token"), "jaccard-open")
@@ -391,9 +399,12 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
         before = most
         label = named.where(F.col("k") >= CROWD).groupBy("rep").agg(F.max(F.struct("k", "token")).alias("g")).select("rep", F.col("g.token").alias("label"))
         label = stored(label, "jaccard-crowds")
-        linked = linked.union(stored(_crowds(label, docs, n, percent), "jaccard-links"))
-        comps = components(linked, "a", "b")
+        inside, spanning = _crowds(named, label, docs, n, percent)
+        linked = linked.union(spanning)
+        rest = inside if rest is None else rest.union(inside)
         crowds.append(f"crowd{turn}")
+        comps = components(linked, "a", "b")
+        named = named.drop("k", "comp").join(comps, named.rep == comps.node, "left").drop("node").withColumn("comp", F.coalesce("component", "rep")).drop("component")
         named = named.join(label, "rep", "left").withColumn(crowds[-1], F.coalesce("label", "rep")).drop("label")
 
     # What is left: pairs under one token that are neither in one component, nor in one crowd, nor tested.
@@ -401,8 +412,9 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     apart = (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp"))
     for c in crowds:
         apart &= F.col(f"x.{c}") != F.col(f"y.{c}")
-    rest = stored(candidates(x.join(y, apart & near("x", "y")), 1).join(tested, ["a", "b"], "left_anti"), "jaccard-rest")
-    linked = linked.union(stored(_verified(rest, docs, n, percent, hot, orders), "jaccard-links"))
+    outside = candidates(x.join(y, apart & near("x", "y")), 1)
+    rest = (outside if rest is None else outside.union(rest)).distinct().join(tested, ["a", "b"], "left_anti")
+    linked = linked.union(stored(_verified(stored(rest, "jaccard-rest"), docs, n, percent, hot, orders), "jaccard-links"))
     comps = components(linked, "a", "b")
 
     out = meta.join(classes, ["h1", "h2", "n_shingles"], "left")

@@ -26,6 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -33,7 +34,7 @@ from .common import Rolling, mix64, release, sliced, stored, table
 from .suffixes import suffix_order
 
 #: Bytes handled at once in a worker, anchors and context bytes of one reduce group, most bits of the table.
-PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 19, 1_000_000, 3_000_000, 1 << 30
+PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 20, 1_000_000, 5_000_000, 1 << 30
 
 
 class Anchors:
@@ -235,14 +236,15 @@ def spans(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
             edge = np.r_[0, np.cumsum(size_)]
             lo, hi = np.r_[0, cut], np.r_[cut, len(part)]
             cols = ([x[i:j].tobytes() for i, j in zip(lo, hi, strict=True)] for x in (h, doc[d], key[d], start, n.astype(np.int32)))
-            ctx = [text[edge[i] : edge[j]].tobytes() for i, j in zip(lo, hi, strict=True)]
+            squeeze = zstandard.ZstdCompressor(level=1).compress
+            ctx = [squeeze(text[edge[i] : edge[j]].tobytes()) for i, j in zip(lo, hi, strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(part[lo]), *(pa.array(c, pa.binary()) for c in cols), pa.array(ctx, pa.binary())], names=["part", "h", "doc", "key", "start", "n", "ctx"])
 
     def settle(group: pa.Table) -> pa.Table:
-        def col(name, kind):
-            return np.concatenate([np.frombuffer(x, kind) for x in group.column(name).to_pylist()])
+        def col(name, kind, unpack=lambda x: x):
+            return np.concatenate([np.frombuffer(unpack(x), kind) for x in group.column(name).to_pylist()])
 
-        h, doc, key, start, n, buf = col("h", np.uint64), col("doc", np.int64), col("key", np.int64), col("start", np.int64), col("n", np.int32).astype(np.int64), col("ctx", np.uint8)
+        h, doc, key, start, n, buf = col("h", np.uint64), col("doc", np.int64), col("key", np.int64), col("start", np.int64), col("n", np.int32).astype(np.int64), col("ctx", np.uint8, zstandard.ZstdDecompressor().decompress)
         at = np.r_[0, np.cumsum(n + length - 1)[:-1]]
         i, s, e = removed_by_group(h, doc, start, n, at, buf, length)
         order = np.lexsort((s, key[i], doc[i]))
