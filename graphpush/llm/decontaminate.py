@@ -110,10 +110,10 @@ def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
     joined = docs.join(per, docs.doc_id.eqNullSafe(F.col("__d")) & (F.xxhash64(docs.text) == F.col("__k")), "left")
     # A leading separator makes piece i of ``gaps`` the one before word i.
     kept = F.filter(
-        F.transform(F.regexp_extract_all(F.col("text"), F.lit(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+[\x00-\x2F\x3A-\x60\x7B-\x7F]*"), F.lit(0)), lambda w, i: F.when(~F.array_contains("__p", i + 1), w)),
+        F.transform(F.regexp_extract_all(F.col("text"), F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*"), F.lit(0)), lambda w, i: F.when(~F.array_contains("__p", i + 1), w)),
         lambda w: w.isNotNull(),
     )
-    lead = F.regexp_extract("text", r"^[\x00-\x2F\x3A-\x60\x7B-\x7F]*", 0)
+    lead = F.regexp_extract("text", r"^[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*", 0)
     text = F.when(F.col("__p").isNull(), F.col("text")).otherwise(F.concat(lead, F.array_join(kept, "")))
     return joined.withColumn("text", text).select(*cols)
 
