@@ -17,12 +17,14 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import stored, table
 
 #: Terms of the distribution function beyond the mean: mean + 12 sqrt(mean) + 30.
 _TAIL = (12.0, 30)
 #: Largest rate; more repetitions of a document than this are no mixture.
 MOST_RATE = 64.0
+#: Most sources whose distribution functions (at most 1.6 kB each) are broadcast; beyond it the join shuffles.
+BROADCAST_SOURCES = 50_000
 
 
 def hashed_unit(*parts: Column) -> Column:
@@ -62,8 +64,11 @@ def _cdf(rate: Column) -> Column:
 
 def mix(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 17, temperature: float = 0.5, size: float = 1.0) -> DataFrame:
     """The mixture: every column of ``docs``, with copy_no (1..count) and order_key, in global random order."""
-    rate = rates(docs, weights, temperature, size).select(F.col("source").alias("__s"), _cdf(F.col("rate")).alias("__cdf"))
-    u = hashed_unit(F.lit(seed), F.col("doc_id"))
+    rate = stored(rates(docs, weights, temperature, size), "mix-rates")
+    few = rate.count() <= BROADCAST_SOURCES
+    rate = rate.select(F.col("source").alias("__s"), _cdf(F.col("rate")).alias("__cdf"))
+    rate = F.broadcast(rate) if few else rate
+    u =hashed_unit(F.lit(seed), F.col("doc_id"))
     many = docs.join(rate, F.col("source").eqNullSafe(F.col("__s")))
     count = F.size(F.filter("__cdf", lambda c: c <= F.col("__u")))
     many = many.withColumn("__u", u).withColumn("__n", count).where("__n > 0")
