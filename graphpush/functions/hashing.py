@@ -19,8 +19,13 @@ def node_order(node: Column) -> Column:
     return (node * A) % M
 
 
+def scrambled(node: Column) -> Column:
+    """Two rounds, as one keeps the low bits of small ids: multiples of 4 would all meet in one of 4 shards."""
+    return ((node * A) % M * A) % M
+
+
 def shard_of(node: Column, k: int) -> Column:
-    return ((node * A) % M % k).cast("int")
+    return (scrambled(node) % k).cast("int")
 
 
 def walk_hash(walk: Column, step: Column, seed: int) -> Column:

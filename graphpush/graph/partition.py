@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import node_order, shard_of
+from ..functions.hashing import node_order, scrambled, shard_of
 from ..session import materialize
 
 
@@ -49,7 +49,7 @@ def label_propagation(edges: DataFrame, k: int, rounds: int = 10, balance: float
         here = there.withColumnRenamed("src", "node").withColumnRenamed("w", "own_w")
         want = cur.join(best, "node").join(here, ["node", "shard_id"], "left")
         gain = F.col("best_w") - F.coalesce("own_w", F.lit(0.0))
-        want = want.where((F.col("target") != F.col("shard_id")) & (gain > 0) & (F.pmod(node_order(F.col("node")) + step, F.lit(2)) == 0)).select("node", "target", gain.alias("gain"))
+        want = want.where((F.col("target") != F.col("shard_id")) & (gain > 0) & (F.pmod(scrambled(F.col("node")) + step, F.lit(2)) == 0)).select("node", "target", gain.alias("gain"))
         free = cur.groupBy("shard_id").count().select(F.col("shard_id").alias("target"), (F.lit(cap) - F.col("count")).alias("free"))
         ranked = want.withColumn("rn", F.row_number().over(Window.partitionBy("target").orderBy(F.desc("gain"), "node")))
         moves = materialize(ranked.join(F.broadcast(free), "target", "left").where(F.col("rn") <= F.coalesce("free", F.lit(cap))).select("node", "target"), "moves")
@@ -153,7 +153,7 @@ def _refine(e: DataFrame, size: DataFrame, cur: DataFrame, cap: float) -> DataFr
     own = there.select(F.col("src").alias("node"), "shard_id", F.col("w").alias("own"))
     want = cur.join(best, "node").join(own, ["node", "shard_id"], "left").join(size, "node")
     gain = F.col("m.w") - F.coalesce("own", F.lit(0.0))
-    want = want.select("node", "weight", (-F.col("m.s")).alias("target"), gain.alias("gain"), "shard_id").where("gain > 0 AND target <> shard_id").where(F.pmod(node_order(F.col("node")), F.lit(2)) == 0)
+    want = want.select("node", "weight", (-F.col("m.s")).alias("target"), gain.alias("gain"), "shard_id").where("gain > 0 AND target <> shard_id").where(F.pmod(scrambled(F.col("node")), F.lit(2)) == 0)
     load = cur.join(size, "node").groupBy(F.col("shard_id").alias("target")).agg(F.sum("weight").alias("load"))
     run = Window.partitionBy("target").orderBy(F.desc("gain"), "node").rowsBetween(Window.unboundedPreceding, 0)
     ok = want.withColumn("into", F.sum("weight").over(run)).join(F.broadcast(load), "target").where(F.col("load") + F.col("into") <= cap)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 ALPHA = "CAST(0.462 AS DOUBLE)"
 ORDER = "(({0}*48271)%2147483647)"
+MIXED = "((({0}*48271)%2147483647*48271)%2147483647)"
 
 
 def hash_weight(a: str, b: str) -> str:
@@ -59,7 +60,7 @@ def base(graph: str, q: int | None = None, weight: str = "hash", extra: str = ""
 
 
 def hash_shard(node: str, k: int) -> str:
-    return f"CAST({ORDER.format(node)} % {k} AS INTEGER)"
+    return f"CAST({MIXED.format(node)} % {k} AS INTEGER)"
 
 
 def _unit(threshold: str) -> str:

@@ -22,8 +22,8 @@ def collect_csr(edges: DataFrame, budget: int = 512 * 1024 * 1024) -> Csr:
     return Csr(*(t.column(c).to_numpy() for c in ("src", "dst", "w")))
 
 
-def push_with_kernel(edges: DataFrame, queries: DataFrame, cfg: PushConfig = PushConfig(), csr: Csr | None = None) -> DataFrame:
-    """(query_id, source, node, p): a query runs whole in one task over a broadcast graph of checked size."""
+def push_with_kernel(edges: DataFrame, queries: DataFrame, cfg: PushConfig = PushConfig(), csr: Csr | None = None, tasks: int | None = None) -> DataFrame:
+    """(query_id, source, node, p): a query runs whole in one of ``tasks`` tasks over a broadcast graph of checked size."""
     spark = edges.sparkSession
     shared = spark.sparkContext.broadcast(csr or collect_csr(edges, cfg.kernel_budget_bytes))
     alpha, eps, dangling = cfg.alpha, cfg.eps, cfg.dangling
@@ -41,7 +41,7 @@ def push_with_kernel(edges: DataFrame, queries: DataFrame, cfg: PushConfig = Pus
                 m = int(keep.sum())
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(m, q)), pa.array(np.full(m, s)), pa.array(g.nodes[seen[keep]]), pa.array(p[keep])], names=["query_id", "source", "node", "p"])
 
-    spread_ = queries.select("query_id", "source").repartition(spark.sparkContext.defaultParallelism, "query_id")
+    spread_ = queries.select("query_id", "source").repartition(tasks or spark.sparkContext.defaultParallelism, "query_id")
     return spread_.mapInArrow(run, "query_id long, source long, node long, p double")
 
 

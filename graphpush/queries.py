@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import measure  # noqa: F401
+from . import workloads
 from .functions.hashing import pack, unpack
 from .gnn import minibatch as mb
 from .gnn import train
@@ -18,7 +18,9 @@ from .oracle import sql as S
 from .ppr import dense, kernel_engine, montecarlo, placement, power, topk
 from .ppr.config import PushConfig
 from .ppr.push import PushResult, forward_push, initial_state, merge, pop, settle, spread
+from .ppr.refresh import refresh
 from .session import materialize, shared_dir
+from .sources.graphgen import GraphDataSource
 from .sources.tables import generate, read_edges, read_table, write_edges, write_estimates
 from .streaming import edges as stream
 from .traverse.search import bfs, k_hop_counts, sssp
@@ -782,6 +784,48 @@ def _stream_arrivals(spark, d):
     return estimates(spark.read.parquet(f"{at}/out"))
 
 
+# Workloads without their times, the refresh and the data source.
+@query("w04_remote_by_shards", _G2_SQL + f", k AS (SELECT unnest([2, 4, 8]) AS k) SELECT CAST(k AS BIGINT) AS shards, round(avg(CASE WHEN {S.MIXED.format('st.node')} % k <> {S.MIXED.format('q.source')} % k THEN 1.0 ELSE 0.0 END), 9) AS remote_ratio FROM st JOIN q ON q.query_id = st.qid, k WHERE hot GROUP BY k")
+def _remote_by_shards(spark, d):
+    rows = [(k, round(A.remote_ratio(pushed(spark, d, G2, 4, shards=k, eps=1e-5)), D)) for k in (2, 4, 8)]
+    return spark.createDataFrame(rows, "shards long, remote_ratio double")
+
+
+@query("w08_fetch_agreement", _G1_SQL + ", f AS (SELECT unnest(['batch', 'compress', 'overlap']) AS way) SELECT way, query_id, count(*) AS touched, round(sum(p), 9) AS settled FROM p, f GROUP BY way, query_id")
+def _fetch_agreement(spark, d):
+    out = None
+    for fetch in ("batch", "compress", "overlap"):
+        one = pushed(spark, d, G1, shards=4, eps=1e-5, fetch=fetch).estimates().groupBy("query_id").agg(F.count(F.lit(1)).alias("touched"), F.round(F.sum("p"), D).alias("settled")).withColumn("way", F.lit(fetch))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _memory_sql(g: str) -> str:
+    return f"SELECT '{g}' AS graph, shard_id, bytes_with, bytes_without, round(bytes_with / bytes_without, 9) AS expansion FROM ({S.base(g)}, a AS MATERIALIZED ({S.assignment(4)}) SELECT shard_id, CAST(16*sum(deg)+8*(count(*)+1) AS BIGINT) AS bytes_with, CAST(12*sum(deg)+8*(count(*)+1) AS BIGINT) AS bytes_without FROM a JOIN d USING (node) GROUP BY shard_id)"
+
+
+query("w10_shard_memory", _memory_sql(G1) + " UNION ALL " + _memory_sql(G2))(workloads.shard_memory)
+
+
+@query("push_refresh_violations", "SELECT CAST(0 AS BIGINT) AS violations")
+def _refresh(spark, d):
+    """A tenth of the edges get three times their weight; refreshed estimates against the power iteration on the new graph."""
+    old = pushed(spark, d, G1, 3, eps=1e-5)
+    lo, hi = F.least("src", "dst"), F.greatest("src", "dst")
+    new = old.store.edges.withColumn("w", F.when((lo * 31 + hi) % 10 == 0, F.col("w") * 3).otherwise(F.col("w")))
+    store = GraphStore.build(new, 2)
+    done = refresh(old, store)
+    deg = B.weighted_degrees(store.edges).select("node", "wdeg")
+    both = A.compare(done.estimates(), truth(store, old.queries)).join(deg, "node")
+    return both.where(F.abs(F.col("pa") - F.col("pb")) > F.col("wdeg") * 1e-5 + 1e-9).agg(F.count(F.lit(1)).alias("violations"))
+
+
+@query("graph_data_source", f"SELECT least(a, b) AS src, greatest(a, b) AS dst, round({S.hash_weight('a', 'b')}, 9) AS w FROM (SELECT i AS a, (i+1)%1000 AS b FROM range(1000) t(i))")
+def _data_source(spark, d):
+    spark.dataSource.register(GraphDataSource)
+    return rounded(spark.read.format("graphgen").options(kind="ring", n="1000").load(), "w")
+
+
 @query("udtf_push")
 def _udtf(spark, d):
     from pyspark.sql.functions import udtf
