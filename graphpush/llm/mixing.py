@@ -4,6 +4,8 @@ A source of n documents that is to make up the share w of a mixture of N documen
 repeats each at the mean rate N w / n. A document's count is the inverse of the
 Poisson distribution of that rate at a number in [0, 1) hashed from the seed, the
 doc_id and the text; the copies are put into a global random order by a second hash.
+A rate above MOST_RATE is dealt into equal parts, whose Poisson counts at numbers of
+their own add up to one of the whole rate, so no rate is cut.
 
 Defined results: documents of a null source form a source of their own; null
 texts are rows like others; a rate of 0 drops a source; repeated rows draw the same
@@ -21,7 +23,7 @@ from .common import stored, table
 
 #: Terms of the distribution function beyond the mean: mean + 12 sqrt(mean) + 30.
 _TAIL = (12.0, 30)
-#: Largest rate; more repetitions of a document than this are no mixture.
+#: Largest rate of one draw: exp(-rate) and the length of the distribution function stay in bounds.
 MOST_RATE = 64.0
 #: Most sources whose distribution functions (at most 1.6 kB each) are broadcast; beyond it the join shuffles.
 BROADCAST_SOURCES = 50_000
@@ -48,7 +50,7 @@ def rates(docs: DataFrame, weights: dict[str, float] | None = None, temperature:
             per = per.withColumn("w", F.when(F.col("source").eqNullSafe(F.lit(name)), F.lit(round(w * 1_000_000))).otherwise(F.col("w")))
     whole = per.agg(F.sum("n").alias("all_n"), F.sum("w").alias("all_w"))
     rate = F.lit(float(size)) * F.col("all_n").cast("double") * F.col("w").cast("double") / F.col("all_w").cast("double") / F.col("n").cast("double")
-    return per.crossJoin(F.broadcast(whole)).select("source", "n", F.least(rate, F.lit(MOST_RATE)).alias("rate"))  # one row of totals
+    return per.crossJoin(F.broadcast(whole)).select("source", "n", rate.alias("rate"))  # one row of totals
 
 
 def _cdf(rate: Column) -> Column:
@@ -66,11 +68,15 @@ def mix(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 17
     """The mixture: every column of ``docs``, with copy_no (1..count) and order_key, in global random order."""
     rate = stored(rates(docs, weights, temperature, size), "mix-rates")
     few = rate.count() <= BROADCAST_SOURCES
-    rate = rate.select(F.col("source").alias("__s"), _cdf(F.col("rate")).alias("__cdf"))
+    draws = F.greatest(F.ceil(F.col("rate") / MOST_RATE), F.lit(1)).cast("int")
+    rate = rate.select(F.col("source").alias("__s"), draws.alias("__draws"), _cdf(F.col("rate") / draws).alias("__cdf"))
     rate = F.broadcast(rate) if few else rate
-    u =hashed_unit(F.lit(seed), F.col("doc_id"))
+    u = hashed_unit(F.lit(seed), F.col("doc_id"))
     many = docs.join(rate, F.col("source").eqNullSafe(F.col("__s")))
     count = F.size(F.filter("__cdf", lambda c: c <= F.col("__u")))
+    others = F.transform(F.sequence(F.lit(1), F.col("__draws") - 1), lambda i: hashed_unit(F.lit(seed), F.col("doc_id"), i))
+    rest = F.aggregate(others, F.lit(0), lambda n, v: n + F.size(F.filter("__cdf", lambda c: c <= v)))
+    count = count + F.when(F.col("__draws") > 1, rest).otherwise(0)
     many = many.withColumn("__u", u).withColumn("__n", count).where("__n > 0")
     many = many.withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("__n")))).withColumn("copy_no", F.col("copy_no").cast("long"))
     key = F.md5(F.concat_ws("|", F.lit(seed + 1).cast("string"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.col("copy_no").cast("string")).cast("binary"))
@@ -81,8 +87,10 @@ def mix(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 17
 
 
 def poisson_bound(rate: float) -> int:
-    """Most copies that the stored distribution function can give."""
-    return math.ceil(rate + _TAIL[0] * math.sqrt(rate) + _TAIL[1]) + 1
+    """Most copies that the stored distribution functions can give."""
+    parts = max(1, math.ceil(rate / MOST_RATE))
+    one = rate / parts
+    return parts * (math.ceil(one + _TAIL[0] * math.sqrt(one) + _TAIL[1]) + 1)
 
 
 def op5_poisson_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -159,6 +159,16 @@ def test_mixing_means(spark):
     assert mixing.mix(d.limit(0)).count() == 0
 
 
+def test_mixing_reaches_targets_beyond_one_draw(spark):
+    d = spark.range(2000).select(F.col("id").alias("doc_id"), F.lit("t").alias("text"), F.when(F.col("id") % 100 == 0, "a").otherwise("b").alias("source"))
+    n = {r.source: r["count"] for r in mixing.mix(d, {"a": 0.9, "b": 0.1}).groupBy("source").count().collect()}
+    assert 1600 < n["a"] < 2000 and 130 < n["b"] < 270  # rates 90 and 0.1
+    few = d.where("doc_id = 0 OR source = 'b'")
+    n = {r.source: r["count"] for r in mixing.mix(few, {"a": 0.9, "b": 0.1}).groupBy("source").count().collect()}
+    assert abs(n["a"] - 0.9 * 1981) < 6 * (0.9 * 1981) ** 0.5  # one document at a rate where exp(-rate) is 0
+    assert n["a"] <= mixing.poisson_bound(0.9 * 1981)
+
+
 def test_classifiers_on_small_rows(spark):
     r = random.Random(4)
     good = [" ".join(r.choice(["der", "und", "haus", "the", "tree"]) for _ in range(30)) for _ in range(80)]
