@@ -29,6 +29,8 @@ from .walk.random_walk import dense_walk, random_walk, visit_counts
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
 D = 9
+#: Micro-batches that the arriving roots are dealt over.
+ARRIVAL_BATCHES = 4
 
 
 def query(name: str, sql: str | None = None):
@@ -773,14 +775,17 @@ def _stream_succession(spark, d):
 
 @query("stream_ppr_arrivals", S.base(G4) + ", q AS (SELECT node AS query_id, node AS source FROM d WHERE node IN (SELECT user_id*4 FROM events WHERE event_id < 12))" + S.push(G4, 1, "CAST(1e-4 AS DOUBLE)")[S.push(G4, 1, "CAST(1e-4 AS DOUBLE)").index(", st AS ("):] + S.P)
 def _stream_arrivals(spark, d):
+    """Every user of the events is a root, in ARRIVAL_BATCHES micro-batches; the SQL has those of the first 12 events only."""
     import uuid
 
     store = GraphStore.build(graph(spark, d, G4), 2)
     at = f"{shared_dir(spark)}/arrivals-{uuid.uuid4().hex}"
-    ev = read_table(spark, d, "events", _EV).where("event_id < 12").select((F.col("user_id") * 4).alias("source")).distinct()
-    ev.write.parquet(f"{at}/in")
-    roots = spark.readStream.schema("source long").parquet(f"{at}/in")
-    stream.serve(roots, store, f"{at}/out", PushConfig(eps=1e-4))
+    users = read_table(spark, d, "events", _EV).where("user_id IS NOT NULL").select((F.col("user_id") * 4).alias("source")).distinct()
+    # The user of a lone event has no arc and is no node.
+    known = users.join(store.assignment.select(F.col("node").alias("source")), "source", "left_semi")
+    known.repartition(ARRIVAL_BATCHES).write.parquet(f"{at}/in")
+    roots = spark.readStream.schema("source long").option("maxFilesPerTrigger", 1).parquet(f"{at}/in")
+    stream.serve(roots, store, f"{at}/out", PushConfig(eps=1e-4, kernel_budget_bytes=64 << 20))
     return estimates(spark.read.parquet(f"{at}/out"))
 
 

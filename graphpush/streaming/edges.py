@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..ppr import kernel_engine
 from ..ppr.config import PushConfig
 from ..ppr.push import forward_push
 from ..session import shared_dir
@@ -74,12 +75,21 @@ def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
 
 
 def serve(stream: DataFrame, store, path: str, cfg: PushConfig = PushConfig()) -> None:
-    """Roots (source) as they arrive: a micro-batch is one push run, written under its batch id, so that a replay overwrites it."""
+    """Roots (source) as they arrive: a micro-batch is one push run, written under its batch id, so that a replay overwrites it.
+
+    A graph within the kernel budget is broadcast and its roots run whole in the workers; larger ones take the frame engine.
+    """
+    edges = getattr(store, "edges", None)
+    whole = edges is not None and cfg.schedule == "synchronous" and cfg.threshold == "weighted" and edges.count() * 24 <= cfg.kernel_budget_bytes
+    csr = kernel_engine.collect_csr(edges, cfg.kernel_budget_bytes) if whole else None
+
+    def answers(roots: DataFrame) -> DataFrame:
+        return kernel_engine.push_with_kernel(edges, roots, cfg, csr) if whole else forward_push(store, roots, cfg).estimates()
 
     def one(batch: DataFrame, batch_id: int) -> None:
         roots = batch.select(F.col("source")).distinct().withColumn("query_id", F.col("source"))
         if roots.limit(1).count():
-            forward_push(store, roots.select("query_id", "source"), cfg).estimates().write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+            answers(roots.select("query_id", "source")).write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 
     base = f"{path}-checkpoint"
     stream.writeStream.foreachBatch(one).option("checkpointLocation", base).trigger(availableNow=True).start().awaitTermination()
