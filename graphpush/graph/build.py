@@ -11,8 +11,12 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import hash_weight, node_order
 from ..schema import EDGES, expect
+from ..session import materialize
 from ..sources.tables import read_table
 
+#: Vectors of a block of the nearest-neighbour search, and the least number of blocks (their pairs are its tasks).
+KNN_BLOCK, KNN_SPLITS = 16_384, 4
+
 
 def arcs(df: DataFrame) -> DataFrame:
     return expect(df.select(F.col("src").cast("long"), F.col("dst").cast("long"), F.col("w").cast("double")), EDGES, "edges")
@@ -84,34 +88,55 @@ def user_succession(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def embedding_knn(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
-    """Exact top-k by cosine, symmetrised by the larger weight: blocks of queries against all vectors in numpy.
+    """Exact top-k by cosine, symmetrised by the larger weight: blocks of queries against blocks of vectors, then a merge of their top-k.
 
-    The vectors are broadcast after a count check; it is a fixture builder for up to 50,000 vectors.
+    Vectors go to blocks by a hash of their id and never to the driver. Null vectors and
+    those of norm 0, NaN or infinity have no cosine and so no arcs; nor have vectors of different dimensions.
     """
     import numpy as np
     import pyarrow as pa
 
-    vec = read_table(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
-    n = vec.count()
-    if n > 50_000:
-        raise ValueError(f"embedding_knn holds all vectors in a worker; {n} are too many")
-    rows = vec.orderBy("vec_id").collect()
-    ids = np.array([r[0] for r in rows], np.int64)
-    x = np.array([r[1] for r in rows], float)
-    x /= np.linalg.norm(x, axis=1, keepdims=True)
-    shared = spark.sparkContext.broadcast((ids, x))
-
-    def block(batches):
-        ids, x = shared.value
-        for b in batches:
-            at = b.column(0).to_numpy()
-            s = x[at] @ x.T
-            s[np.arange(len(at)), at] = -np.inf
-            top = np.argsort(-np.round(s, 12), axis=1, kind="stable")[:, :k]
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids[at] * 4, top.shape[1])), pa.array((ids[top] * 4).ravel()), pa.array(np.take_along_axis(s, top, axis=1).ravel())], names=["src", "dst", "w"])
-
-    e = spark.range(0, n, 1, max(1, n // 512)).mapInArrow(block, "src long, dst long, w double")
-    return arcs(symmetrize(e.where("w > 0"), "max"))
+    e = F.col("embedding").cast("array<double>")
+    norm = F.sqrt(F.aggregate(e, F.lit(0.0), lambda s, x: s + x * x))
+    vec = read_table(spark, sf_dir, "embeddings", ["vec_id", "embedding"]).where(F.col("vec_id").isNotNull())
+    vec = materialize(vec.select("vec_id", e.alias("x"), F.size("embedding").alias("dim")).where((norm > 0) & (norm < float("inf"))), "vectors")
+    blocks = max(KNN_SPLITS, -(-vec.count() // KNN_BLOCK))
+    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
+    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    # Columns of both sides have names of their own: a cogroup of one table with itself mixes up equal ones.
+    asks = vec.select(F.col("dim").alias("d1"), F.col("vec_id").alias("id1"), F.col("x").alias("x1"), own.alias("i1"), every.alias("j1"))
+    has = vec.select(F.col("dim").alias("d2"), F.col("vec_id").alias("id2"), F.col("x").alias("x2"), every.alias("i2"), own.alias("j2"))
+
+    def matrix(t: pa.Table, name: str) -> np.ndarray:
+        x = t.column(name).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(t.num_rows, -1)
+        return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+    def best(a: pa.Table, b: pa.Table) -> pa.Table:
+        none = pa.table({"src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64()), "w": pa.array([], pa.float64())})
+        if not a.num_rows or not b.num_rows:
+            return none
+        ids, others = a.column("id1").to_numpy(), b.column("id2").to_numpy()
+        by_id = np.argsort(others, kind="stable")
+        others, x, y, out = others[by_id], matrix(a, "x1"), matrix(b, "x2")[by_id], []
+        for at in range(0, len(ids), 512):
+            mine = ids[at : at + 512]
+            s = x[at : at + 512] @ y.T
+            s[mine[:, None] == others[None, :]] = -np.inf
+            r = np.round(s, 12)
+            least = np.partition(r, -k, axis=1)[:, -k] if r.shape[1] > k else np.full(len(mine), -np.inf)
+            # All that reach the k-th value, ties included, in order of value and id.
+            row, col = np.nonzero(r >= least[:, None])
+            best_first = np.lexsort((col, -r[row, col], row))
+            row, col = row[best_first], col[best_first]
+            first = np.arange(len(row)) - np.searchsorted(row, row) < k
+            row, col = row[first], col[first]
+            out.append((mine[row] * 4, others[col] * 4, s[row, col]))
+        src, dst, w = (np.concatenate(c) for c in zip(*out, strict=True))
+        return pa.table({"src": src[w > 0], "dst": dst[w > 0], "w": w[w > 0]})
+
+    found = asks.groupBy("d1", "i1", "j1").cogroup(has.groupBy("d2", "i2", "j2")).applyInArrow(best, "src long, dst long, w double")
+    order = Window.partitionBy("src").orderBy(F.round("w", 12).desc(), "dst")
+    return arcs(symmetrize(found.withColumn("rn", F.row_number().over(order)).where(F.col("rn") <= k).drop("rn"), "max"))
 
 
 def page_link(spark: SparkSession, sf_dir: str) -> DataFrame:
