@@ -2,8 +2,8 @@
 
 A source of n documents that is to make up the share w of a mixture of N documents
 repeats each at the mean rate N w / n. A document's count is the inverse of the
-Poisson distribution of that rate at a number in [0, 1) hashed from the seed, the
-doc_id and the text; the copies are put into a global random order by a second hash.
+Poisson distribution of that rate at a number in [0, 1) hashed from the seed and the
+doc_id, or the text where the doc_id is null; the copies are put into a global random order by a second hash.
 A rate above MOST_RATE is dealt into equal parts, whose Poisson counts at numbers of
 their own add up to one of the whole rate, so no rate is cut.
 
@@ -35,6 +35,11 @@ def hashed_unit(*parts: Column) -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 1, 13), 16, 10).cast("double") / F.lit(float(1 << 52))
 
 
+def identity() -> Column:
+    """What the hashes know a row by: its doc_id, or the md5 of its text where that is null."""
+    return F.coalesce(F.col("doc_id").cast("string"), F.md5(F.col("text").cast("binary")), F.lit(""))
+
+
 def rates(docs: DataFrame, weights: dict[str, float] | None = None, temperature: float = 0.5, size: float = 1.0) -> DataFrame:
     """(source, n, rate): rates that give the target weights in a mixture of ``size`` times the rows.
 
@@ -71,15 +76,15 @@ def mix(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 17
     draws = F.greatest(F.ceil(F.col("rate") / MOST_RATE), F.lit(1)).cast("int")
     rate = rate.select(F.col("source").alias("__s"), draws.alias("__draws"), _cdf(F.col("rate") / draws).alias("__cdf"))
     rate = F.broadcast(rate) if few else rate
-    u = hashed_unit(F.lit(seed), F.col("doc_id"))
+    u = hashed_unit(F.lit(seed), identity())
     many = docs.join(rate, F.col("source").eqNullSafe(F.col("__s")))
     count = F.size(F.filter("__cdf", lambda c: c <= F.col("__u")))
-    others = F.transform(F.sequence(F.lit(1), F.col("__draws") - 1), lambda i: hashed_unit(F.lit(seed), F.col("doc_id"), i))
+    others = F.transform(F.sequence(F.lit(1), F.col("__draws") - 1), lambda i: hashed_unit(F.lit(seed), identity(), i))
     rest = F.aggregate(others, F.lit(0), lambda n, v: n + F.size(F.filter("__cdf", lambda c: c <= v)))
     count = count + F.when(F.col("__draws") > 1, rest).otherwise(0)
     many = many.withColumn("__u", u).withColumn("__n", count).where("__n > 0")
     many = many.withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("__n")))).withColumn("copy_no", F.col("copy_no").cast("long"))
-    key = F.md5(F.concat_ws("|", F.lit(seed + 1).cast("string"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.col("copy_no").cast("string")).cast("binary"))
+    key = F.md5(F.concat_ws("|", F.lit(seed + 1).cast("string"), identity(), F.col("copy_no").cast("string")).cast("binary"))
     many = many.withColumn("order_key", key).select(*docs.columns, "copy_no", "order_key")
     # Hash partitions of random keys are a random split; sorting inside makes the order random throughout.
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))

@@ -169,6 +169,12 @@ def test_mixing_reaches_targets_beyond_one_draw(spark):
     assert n["a"] <= mixing.poisson_bound(0.9 * 1981)
 
 
+def test_mixing_draws_null_ids_by_text(spark):
+    d = spark.range(1000).select(F.lit(None).cast("long").alias("doc_id"), F.concat(F.lit("t"), "id").alias("text"), F.lit("a").alias("source"))
+    out = mixing.mix(d, size=0.5).collect()
+    assert 350 < len(out) < 650 and len({r.order_key for r in out}) == len(out)
+
+
 def test_classifiers_on_small_rows(spark):
     r = random.Random(4)
     good = [" ".join(r.choice(["der", "und", "haus", "the", "tree"]) for _ in range(30)) for _ in range(80)]
