@@ -22,7 +22,6 @@ class PushConfig:
     threshold: str = "weighted"
     dangling: str = "drop"
     fetch: str = "compress"
-    small_frontier_rows: int = 100_000
     max_supersteps: int = 200
     max_rows_per_wave: int = 200_000_000
     kernel_budget_bytes: int = 512 * 1024 * 1024

@@ -171,3 +171,13 @@ def test_weighted_degrees_cover_sinks(spark):
     assert {r.node: r.deg for r in B.weighted_degrees(e).collect()} == {0: 2, 1: 0, 2: 0}
     assert B.clean(e.union(spark.createDataFrame([(None, 1, 1.0), (0, 0, -1.0)], e.schema))).count() == e.count()
     assert B.cap_degree(e, 1).select(F.col("dst")).first()[0] == 2
+
+
+def test_every_parameter_is_read():
+    from dataclasses import fields
+    from pathlib import Path
+
+    import graphpush
+
+    code = "".join(p.read_text() for p in Path(graphpush.__file__).parent.rglob("*.py") if p.name != "config.py")
+    assert all(f".{f.name}" in code for f in fields(PushConfig))
