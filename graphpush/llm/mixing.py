@@ -9,7 +9,8 @@ their own add up to one of the whole rate, so no rate is cut.
 
 Defined results: documents of a null source form a source of their own; null
 texts are rows like others; a rate of 0 drops a source; repeated rows draw the same
-count each; an empty table gives an empty result; further columns are carried along.
+count each; an empty table gives an empty result; further columns are carried along, but for a
+copy_no or order_key that the input brings, which the result's own replaces.
 """
 
 from __future__ import annotations
@@ -74,21 +75,25 @@ def mix(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 17
     rate = stored(rates(docs, weights, temperature, size), "mix-rates")
     few = rate.count() <= BROADCAST_SOURCES
     draws = F.greatest(F.ceil(F.col("rate") / MOST_RATE), F.lit(1)).cast("int")
-    rate = rate.select(F.col("source").alias("__s"), draws.alias("__draws"), _cdf(F.col("rate") / draws).alias("__cdf"))
-    rate = F.broadcast(rate) if few else rate
-    u = hashed_unit(F.lit(seed), identity())
-    many = docs.join(rate, F.col("source").eqNullSafe(F.col("__s")))
-    count = F.size(F.filter("__cdf", lambda c: c <= F.col("__u")))
-    others = F.transform(F.sequence(F.lit(1), F.col("__draws") - 1), lambda i: hashed_unit(F.lit(seed), identity(), i))
-    rest = F.aggregate(others, F.lit(0), lambda n, v: n + F.size(F.filter("__cdf", lambda c: c <= v)))
-    count = count + F.when(F.col("__draws") > 1, rest).otherwise(0)
-    many = many.withColumn("__u", u).withColumn("__n", count).where("__n > 0")
-    many = many.withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("__n")))).withColumn("copy_no", F.col("copy_no").cast("long"))
-    key = F.md5(F.concat_ws("|", F.lit(seed + 1).cast("string"), identity(), F.col("copy_no").cast("string")).cast("binary"))
-    many = many.withColumn("order_key", key).select(*docs.columns, "copy_no", "order_key")
+    rate = rate.select(F.col("source").alias("of"), draws.alias("draws"), _cdf(F.col("rate") / draws).alias("cdf"))
+    kept = [c for c in docs.columns if c.lower() not in ("copy_no", "order_key")]
+    # The row travels as one struct, so that no column of it can clash with a working column.
+    rows = docs.select(F.struct(*[docs[f"`{c}`"] for c in kept]).alias("row"), F.col("source").alias("of_row"), identity().alias("known"))
+    rows = rows.join(F.broadcast(rate) if few else rate, F.col("of_row").eqNullSafe(F.col("of")))
+
+    def drawn(v: Column) -> Column:
+        return F.size(F.filter("cdf", lambda c: c <= v))
+
+    others = F.transform(F.sequence(F.lit(1), F.col("draws") - 1), lambda i: hashed_unit(F.lit(seed), F.col("known"), i))
+    rest = F.when(F.col("draws") > 1, F.aggregate(others, F.lit(0), lambda n, v: n + drawn(v))).otherwise(0)
+    rows = rows.withColumn("u", hashed_unit(F.lit(seed), F.col("known")))
+    rows = rows.select("row", "known", (drawn(F.col("u")) + rest).alias("n")).where("n > 0")
+    rows = rows.select("row", "known", F.explode(F.sequence(F.lit(1).cast("long"), F.col("n").cast("long"))).alias("copy_no"))
+    key = F.md5(F.concat_ws("|", F.lit(seed + 1).cast("string"), "known", F.col("copy_no").cast("string")).cast("binary"))
+    rows = rows.select("row.*", "copy_no", key.alias("order_key"))
     # Hash partitions of random keys are a random split; sorting inside makes the order random throughout.
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return many.repartition(parts, "order_key").sortWithinPartitions("order_key")
+    return rows.repartition(parts, "order_key").sortWithinPartitions("order_key")
 
 
 def poisson_bound(rate: float) -> int:
@@ -105,15 +110,22 @@ def op5_poisson_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 ORACLE_SQL = r"""
 WITH RECURSIVE per AS (
   SELECT source, count(*) AS n, CAST(round(sqrt(CAST(count(*) AS DOUBLE)) * 1000) AS BIGINT) AS w FROM documents GROUP BY source
+), whole AS (
+  SELECT source, CAST((SELECT sum(n) FROM per) AS DOUBLE) * CAST(w AS DOUBLE) / CAST((SELECT sum(w) FROM per) AS DOUBLE) / CAST(n AS DOUBLE) AS rate FROM per
 ), r AS (
-  SELECT source, least(CAST((SELECT sum(n) FROM per) AS DOUBLE) * CAST(w AS DOUBLE) / CAST((SELECT sum(w) FROM per) AS DOUBLE) / CAST(n AS DOUBLE), CAST(64 AS DOUBLE)) AS rate FROM per
+  SELECT source, greatest(CAST(ceil(rate / 64) AS BIGINT), 1) AS draws, rate / greatest(CAST(ceil(rate / 64) AS BIGINT), 1) AS rate FROM whole
 ), cdf AS (
   SELECT source, rate, 0 AS k, exp(-rate) AS p, exp(-rate) AS c FROM r
   UNION ALL SELECT source, rate, k + 1, p * rate / (k + 1), c + p * rate / (k + 1) FROM cdf WHERE k < ceil(rate + sqrt(rate) * 12 + 30)
+), d AS (
+  SELECT *, row_number() OVER () AS rid, coalesce(CAST(doc_id AS VARCHAR), md5(text), '') AS known FROM documents
 ), u AS (
-  SELECT documents.*, CAST(CAST(('0x' || substr(md5('17|' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 13)) AS BIGINT) AS DOUBLE) / CAST(4503599627370496 AS DOUBLE) AS x FROM documents
+  SELECT d.rid, d.source, CASE WHEN i = 0 THEN '17|' || known ELSE '17|' || known || '|' || CAST(i AS VARCHAR) END AS name
+  FROM (SELECT d.*, unnest(range(0, r.draws)) AS i FROM d JOIN r ON r.source IS NOT DISTINCT FROM d.source) d
+), x AS (
+  SELECT rid, source, CAST(CAST(('0x' || substr(md5(name), 1, 13)) AS BIGINT) AS DOUBLE) / CAST(4503599627370496 AS DOUBLE) AS x FROM u
 ), cnt AS (
-  SELECT u.doc_id, u.text, u.lang, u.source, u.n_chars, (SELECT count(*) FROM cdf WHERE cdf.source IS NOT DISTINCT FROM u.source AND cdf.c <= u.x) AS m FROM u
-), many AS (SELECT doc_id, text, lang, source, n_chars, unnest(range(1, CAST(m AS BIGINT) + 1)) AS copy_no FROM cnt WHERE m > 0)
-SELECT doc_id, text, lang, source, n_chars, CAST(copy_no AS BIGINT) AS copy_no, md5('18|' || coalesce(CAST(doc_id AS VARCHAR), '') || '|' || CAST(copy_no AS VARCHAR)) AS order_key FROM many
+  SELECT rid, CAST(sum((SELECT count(*) FROM cdf WHERE cdf.source IS NOT DISTINCT FROM x.source AND cdf.c <= x.x)) AS BIGINT) AS m FROM x GROUP BY rid
+), many AS (SELECT d.*, unnest(range(1, m + 1)) AS copy_no FROM d JOIN cnt USING (rid) WHERE m > 0)
+SELECT doc_id, text, lang, source, n_chars, CAST(copy_no AS BIGINT) AS copy_no, md5('18|' || known || '|' || CAST(copy_no AS VARCHAR)) AS order_key FROM many
 """

@@ -187,3 +187,10 @@ def test_classifiers_on_small_rows(spark):
     d = spark.createDataFrame([(i, t, "de" if i % 2 else "en") for i, t in enumerate(["the tree is here now", "der baum ist da und"] * 20)], "doc_id long, text string, lang string")
     m = language.LanguageModel().fit(d)
     assert m.predict(["the tree", "12 !", None])[0][1:] == ["und", "und"]
+
+
+def test_mixing_replaces_clashing_columns(spark):
+    d = spark.createDataFrame([(1, "t", "a", "x", "y", 3, 4)], "doc_id long, text string, source string, copy_no string, Order_Key string, u int, known int")
+    out = mixing.mix(d, size=3.0)
+    assert out.columns == ["doc_id", "text", "source", "u", "known", "copy_no", "order_key"]
+    assert all(r.u == 3 and r.known == 4 for r in out.collect())
