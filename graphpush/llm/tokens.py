@@ -3,48 +3,66 @@
 For one pre-token, ``last[i]`` is the token that ends the encoding of its first
 ``i`` bytes and ``count[i]`` the number of tokens of that encoding: the last token
 ``t`` of a prefix is the one that, put after the last token of what stands before
-it, merges to exactly those two. Each pre-token's table is built once and kept,
-so that the count of any prefix of a text is a sum of stored counts.
+it, merges to exactly those two. The counts at all character ends of a pre-token
+are kept, and with them the count at every prefix of a text is stored: a cut inside a
+pre-token leaves its beginning as a pre-token, but for white space before a cut,
+which is one pre-token from its first character on, and contractions. Truncation
+and budget questions are answered from the stored counts; nothing is encoded again.
 
 Defined results: null and empty texts have 0 bytes and 0 tokens; the vocabulary's
 special strings inside a text count as one token each, as the tokenizer library's
-default has it; very long texts are treated whole; repeated rows give equal rows.
+default has it (a prefix that ends inside one counts it as ordinary text); very long texts are treated whole; repeated rows give equal rows.
 """
 
 from __future__ import annotations
 
-import base64
-from bisect import bisect_right
+import json
+from itertools import accumulate
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 from .common import map_texts, table
 
-SPECIAL = ("<|endoftext|>",)
-#: Pre-token counts that a worker keeps at once.
-CACHE = 1_000_000
+#: Bytes of pre-tokens and of stored counts that a worker keeps at once, and the longest pre-token that is kept.
+CACHE_BYTES, LONGEST_KEPT = 64 << 20, 256
 
 
-def vocabulary_path(name: str = "byte_bpe_50k.tiktoken") -> str:
+def vocabulary_path(name: str = "byte_bpe_50k.json") -> str:
     from graphpush import _tokenizer_assets
 
     return _tokenizer_assets.path(name)
 
 
+def byte_letters() -> dict[str, int]:
+    """The printable character that stands for each byte in byte-level vocabularies: itself, or one from 256 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
+
+
 class PrefixCounter:
     """Exact token counts of texts and of all their prefixes."""
 
-    def __init__(self, path: str | None = None, pattern: str | None = None, special: tuple[str, ...] = SPECIAL):
+    def __init__(self, path: str | None = None, pattern: str | None = None):
         from graphpush import _tokenizer_assets
         import regex
 
-        with open(path or vocabulary_path(), "rb") as f:
-            self.ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in f)}
+        with open(path or vocabulary_path(), encoding="utf-8") as f:
+            spec = json.load(f)
+        letters = byte_letters()
+        special = [t["content"] for t in spec["added_tokens"]]
+        self.tokens = {bytes(letters[c] for c in t) for t in spec["model"]["vocab"] if t not in special}
+        merges = (m.split(" ") if isinstance(m, str) else m for m in spec["model"]["merges"])
+        self.merges = {tuple(bytes(letters[c] for c in side) for side in pair): i for i, pair in enumerate(merges)}
         self.pieces = regex.compile(pattern or _tokenizer_assets.PATTERN)
-        self.special = regex.compile("|".join(map(regex.escape, special))) if special else None
-        self.longest = max(map(len, self.ranks))
+        self.blank = regex.compile(r"\s+")
+        self.special = regex.compile("|".join(regex.escape(s) for s in sorted(special, key=len, reverse=True))) if special else None
+        self.longest = max(map(len, self.tokens))
         self.pairs: dict[tuple[bytes, bytes], bool] = {}
         self.known: dict[str, int] = {}
+        self.stored: dict[str, tuple[int, ...]] = {}
+        self.kept = 0
 
     def _merged(self, data: bytes) -> list[bytes]:
         """Plain merging by rank; only for pairs of tokens, which are short."""
@@ -52,7 +70,7 @@ class PrefixCounter:
         while len(parts) > 1:
             best, at = None, -1
             for i in range(len(parts) - 1):
-                r = self.ranks.get(parts[i] + parts[i + 1])
+                r = self.merges.get((parts[i], parts[i + 1]))
                 if r is not None and (best is None or r < best):
                     best, at = r, i
             if best is None:
@@ -72,38 +90,47 @@ class PrefixCounter:
 
     def piece(self, data: bytes) -> list[int]:
         """Counts of the tokens of every prefix of one pre-token (index: bytes)."""
-        ranks, n = self.ranks, len(data)
+        tokens, n = self.tokens, len(data)
         count, last = [0] * (n + 1), [b""] * (n + 1)
         for i in range(1, n + 1):
             for size in range(min(i, self.longest), 0, -1):
                 t = data[i - size : i]
-                if t in ranks:
+                if t in tokens:
                     u = last[i - size]
                     if not u or self._stand(u, t):
                         count[i], last[i] = count[i - size] + 1, t
                         break
         return count
 
-    def _count_piece(self, piece: str) -> int:
-        if len(self.known) >= CACHE:
-            self.known.clear()
-        data = piece.encode()
-        c = self.known[piece] = 1 if data in self.ranks and len(data) == 1 else self.piece(data)[-1]
-        return c
+    def counts(self, piece: str) -> tuple[int, ...]:
+        """Stored counts of a pre-token at each of its character ends."""
+        got = self.stored.get(piece)
+        if got is None:
+            by_byte = self.piece(piece.encode())
+            got = tuple(by_byte[k] for k in accumulate(len(c.encode()) for c in piece))
+            if len(got) == 3 and got and piece[0] == "'" and piece[1].isalpha():
+                got = (got[0], got[0] + self.counts(piece[1])[0], got[2])  # a cut contraction is two pre-tokens
+            if len(piece) <= LONGEST_KEPT:
+                if self.kept > CACHE_BYTES:
+                    self.stored.clear()
+                    self.known.clear()
+                    self.kept = 0
+                self.kept += 200 + 12 * len(piece)  # the key, the tuple of shared small numbers, two table entries
+                self.stored[piece] = got
+                self.known[piece] = got[-1]
+        return got
 
     def _runs(self, text: str):
-        """The text between special strings, and None for each of those."""
-        if self.special is None:
-            yield 0, text
-            return
+        """(start, run between special strings), and (start, None) for each of those."""
         at = 0
-        for m in self.special.finditer(text):
+        for m in self.special.finditer(text) if self.special else ():
             yield at, text[at : m.start()]
             yield m.start(), None
             at = m.end()
         yield at, text[at:]
 
     def count(self, text: str | None) -> int:
+        """Tokens of the whole text."""
         if not text:
             return 0
         if self.special is None or "<|" not in text:
@@ -114,42 +141,47 @@ class PrefixCounter:
         known, total = self.known.get, 0
         for p in self.pieces.findall(text):
             c = known(p)
-            total += self._count_piece(p) if c is None else c
+            total += self.counts(p)[-1] if c is None else c
         return total
 
-    def prefixes(self, text: str | None) -> tuple[list[int], list[int]]:
-        """Character ends of the pre-tokens and the count of tokens up to each."""
-        ends, counts, total = [0], [0], 0
-        for at, run in self._runs(text or ""):
+    def prefixes(self, text: str | None) -> np.ndarray:
+        """Tokens of ``text[:i]`` for every i from 0 to its length."""
+        text = text or ""
+        out, total, tail = np.zeros(len(text) + 1, np.int32), 0, 0
+        for at, run in self._runs(text):
             if run is None:
+                # A cut inside the special string leaves ordinary text, which the pre-token before it may run on into.
+                end = self.special.match(text, at).end()
+                out[at + 1 : end] = out[tail] + self.prefixes_of_run(text[tail : end - 1])[at - tail + 1 :]
                 total += 1
-                nxt = self.special.match(text, at).end()
-                ends.append(nxt)
-                counts.append(total)
+                out[end] = total
                 continue
-            for m in self.pieces.finditer(run):
-                total += self.known.get(m.group()) or self._count_piece(m.group())
-                ends.append(at + m.end())
-                counts.append(total)
-        return ends, counts
-
-    def count_at(self, text: str, stored: tuple[list[int], list[int]], n_chars: int) -> int:
-        """Tokens of ``text[:n_chars]`` from the stored table; only its last pieces are looked at.
-
-        A cut can change how white space and the piece before it are split, so
-        the count goes on from three pieces before the cut.
-        """
-        ends, counts = stored
-        k = max(0, bisect_right(ends, n_chars) - 4)
-        return counts[k] + self.count(text[ends[k] : n_chars])
-
-    def fit(self, text: str, stored: tuple[list[int], list[int]], budget: int) -> int:
-        """Most characters of a prefix that ends with a pre-token and has at most ``budget`` tokens."""
-        ends, counts = stored
-        k = bisect_right(counts, budget) - 1
-        while k > 0 and self.count_at(text, stored, ends[k]) > budget:
-            k -= 1
-        return ends[k]
+            last = None
+            for last in self.pieces.finditer(run):
+                pass
+            tail = at + last.start() if last else at
+            out[at : at + len(run) + 1] = total + self.prefixes_of_run(run)
+            total = int(out[at + len(run)])
+        return out
+
+    def prefixes_of_run(self, run: str) -> np.ndarray:
+        """The same for a text without special strings."""
+        out, total = [0], 0
+        for p in self.pieces.findall(run):
+            got = self.counts(p)
+            out += [total + c for c in got]
+            total += got[-1]
+        whole = out[-1]
+        # White space before a cut is one pre-token, whatever follows it in the uncut text.
+        for m in self.blank.finditer(run):
+            if m.end() - m.start() > 1 or m.end() < len(run):
+                base = out[m.start()]
+                out[m.start() + 1 : m.end() + 1] = [base + c for c in self.counts(m.group())]
+        return np.array(out if not run or run[-1].isspace() else [*out[:-1], whole], np.int32)
+
+    def fit(self, prefixes: np.ndarray, budget: int) -> int:
+        """Most characters of a prefix that has at most ``budget`` tokens."""
+        return int(np.flatnonzero(prefixes <= budget)[-1]) if budget >= 0 else 0
 
 
 _COUNTERS: dict[tuple, PrefixCounter] = {}
@@ -175,26 +207,25 @@ def token_counts(docs: DataFrame, limit: int = 1024, path: str | None = None) ->
 
 
 def prefix_table(docs: DataFrame, path: str | None = None) -> DataFrame:
-    """(doc_id, ends, counts): the stored counts at every pre-token end."""
+    """(doc_id, counts): the tokens of every prefix of the text, by its characters from 0 on."""
 
     def fn(ids, texts):
-        both = [counter(path).prefixes(t) for t in texts]
-        return {"doc_id": ids[0], "ends": [e for e, _ in both], "counts": [c for _, c in both]}
+        return {"doc_id": ids[0], "counts": [counter(path).prefixes(t) for t in texts]}
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return map_texts(docs.select("doc_id", "text"), fn, f"doc_id {kind}, ends array<int>, counts array<int>")
+    return map_texts(docs.select("doc_id", "text"), fn, f"doc_id {kind}, counts array<int>")
 
 
 def truncate(docs: DataFrame, budget: int, path: str | None = None) -> DataFrame:
-    """(doc_id, text, n_tokens) with each text cut at the last pre-token end within ``budget`` tokens."""
+    """(doc_id, text, n_tokens) with each text cut to its longest prefix within ``budget`` tokens."""
 
     def fn(ids, texts):
         c, cut, n = counter(path), [], []
         for t in texts:
             stored = c.prefixes(t)
-            k = c.fit(t or "", stored, budget)
+            k = c.fit(stored, budget)
             cut.append(None if t is None else t[:k])
-            n.append(c.count_at(t or "", stored, k))
+            n.append(int(stored[k]))
         return {"doc_id": ids[0], "text": cut, "n_tokens": n}
 
     kind = docs.schema["doc_id"].dataType.simpleString()
