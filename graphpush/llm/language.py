@@ -1,6 +1,6 @@
 """Language identification: multinomial naive Bayes over hashed character n-grams.
 
-Training counts n-grams of ``orders`` lengths (UTF-8 bytes of the lower-cased
+Training counts n-grams of ``orders`` lengths (characters of the lower-cased
 text, with everything but letters as blanks) per language; the smoothed
 log-probability matrix (2^bits rows, one column a language) is of fixed size and
 goes to the workers with the function. A batch is scored as one gather of matrix
@@ -8,11 +8,14 @@ rows summed by document.
 
 Defined results: null texts, and texts without a letter, give ``und`` with score
 0; an empty training set gives ``und`` for all; whole texts are read, whatever
-their length; repeated rows give equal rows; ties go to the first language by name.
+their length (in parts; an n-gram at the end of a part may take a blank instead of the next); repeated rows give equal rows; ties go to the first language by name; a row
+without doc_id is not held out and not learned from.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import regex
 from pyspark.sql import DataFrame, SparkSession
@@ -21,23 +24,49 @@ from pyspark.sql import functions as F
 from .common import bounded_sample, fold, map_texts, sliced, table
 
 _LETTER = regex.compile(r"\p{L}")
-_BLANK = np.full(256, 0, np.uint8)
-for _c in range(256):
-    _BLANK[_c] = _c if _c >= 128 or chr(_c).isalpha() else 32
-
-
-def grams(texts: list, orders: tuple[int, ...], bits: int):
-    """For each order: hashed n-gram of every byte position, and the document starts."""
-    data = [b" " + (t or "").lower().encode() + b" " for t in texts]
-    sizes = np.array([len(d) for d in data], np.int64)
-    starts = np.zeros(len(data), np.int64)
-    np.cumsum(sizes[:-1], out=starts[1:])
-    raw = _BLANK[np.frombuffer(b"".join(data) + b" " * max(orders), np.uint8)].astype(np.uint32)
-    n = int(sizes.sum())
+#: Characters of text that are read at once.
+PIECE = 250_000
+_LETTERS: list[np.ndarray] = []
+
+
+def letters() -> np.ndarray:
+    """The code points that are letters, as 0 and 1 by number; made once a process."""
+    if not _LETTERS:
+        _LETTERS.append(np.array([chr(c).isalpha() for c in range(0x110000)], np.uint32))
+    return _LETTERS[0]
+
+
+def pieces(texts: list) -> Iterator[tuple[list[int], list[str]]]:
+    """Runs of (text number, part of the text) of about PIECE characters, each text between blanks."""
+    rows, run, size = [], [], 0
+    for i, t in enumerate(texts):
+        t = f" {t or ''} "
+        for at in range(0, len(t), PIECE):
+            rows.append(i)
+            run.append(t[at : at + PIECE])
+            size += len(run[-1])
+            if size >= PIECE:
+                yield rows, run
+                rows, run, size = [], [], 0
+    if run:
+        yield rows, run
+
+
+def grams(run: list[str], orders: tuple[int, ...], bits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each order: hashed n-gram of characters at every place of the joined parts, and where the parts begin.
+
+    All but letters count as blanks. An n-gram that runs past a part's end takes the next part's first characters,
+    which is a blank between texts and the text itself within one.
+    """
+    data = [t.lower().encode("utf-32-le") for t in run]
+    starts = np.cumsum([0, *[len(d) // 4 for d in data[:-1]]])
+    codes = np.frombuffer(b"".join(data) + b" \0\0\0" * max(orders), np.uint32)
+    codes = np.where(letters()[codes] > 0, codes, np.uint32(32))
+    n = len(codes) - max(orders)
     for k in orders:
         h = np.zeros(n, np.uint32)
         for j in range(k):
-            h = h * np.uint32(0x01000193) + raw[j : j + n] * np.uint32(0x9E3779B1)
+            h = h * np.uint32(0x01000193) + codes[j : j + n] * np.uint32(0x9E3779B1)
         h ^= h >> np.uint32(15)
         h *= np.uint32(0x85EBCA6B)
         yield h >> np.uint32(32 - bits), starts
@@ -65,8 +94,9 @@ class LanguageModel:
                         continue
                     mine = sums.setdefault(name, [np.zeros(1 << bits, np.float32) for _ in orders])
                     docs[name] = docs.get(name, 0) + 1
-                    for slot, (h, _) in zip(mine, grams([t], orders, bits), strict=True):
-                        slot += np.bincount(h, minlength=1 << bits)
+                    for _, run in pieces([t]):
+                        for slot, (h, _) in zip(mine, grams(run, orders, bits), strict=True):
+                            slot += np.bincount(h, minlength=1 << bits)
             if sums:
                 names = list(sums)
                 yield pa.RecordBatch.from_arrays([pa.array(names), pa.array([docs[x] for x in names], pa.int64()), pa.array([np.concatenate(sums[x]).tobytes() for x in names])], names=["lang", "n", "counts"])
@@ -91,8 +121,9 @@ class LanguageModel:
     def scores(self, texts: list) -> np.ndarray:
         """Log-posterior (up to a constant) of each text and language; blanks-only n-grams weigh alike."""
         out = np.tile(self.prior, (len(texts), 1))
-        for k, (h, starts) in zip(self.orders, grams(texts, self.orders, self.bits), strict=True):
-            out += np.add.reduceat(self.logp[k][h], starts, axis=0)
+        for rows, run in pieces(texts):
+            for k, (h, starts) in zip(self.orders, grams(run, self.orders, self.bits), strict=True):
+                np.add.at(out, rows, np.add.reduceat(self.logp[k][h], starts, axis=0))
         return out
 
     def predict(self, texts: list) -> tuple[list[str], list[float]]:
@@ -128,4 +159,4 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
 def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang")
     out = identify(docs, train(docs))
-    return out.select("doc_id", (fold("doc_id", 4) == 2).alias("held_out"), "lang_pred", "score")
+    return out.select("doc_id", F.coalesce(fold("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")
