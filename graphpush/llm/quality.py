@@ -9,7 +9,8 @@ with their similarity.
 
 Defined results: a null or empty text has no terms and gets the share of label 1
 in the sample; so do all texts when there is no labelled row or only one label; ties in similarity are
-cut by position in the sample; whole texts are read; repeated rows give equal rows.
+cut by position in the sample; whole texts are read; repeated rows give equal rows; a row
+without doc_id is not held out and not learned from.
 """
 
 from __future__ import annotations
@@ -22,6 +23,8 @@ from .common import bounded_sample, fold, map_texts, table
 
 #: Labelled rows of the sample, latent dimensions, neighbours that vote, hashed terms of each kind.
 SAMPLE, RANK, NEIGHBOURS, TERMS = 4000, 48, 25, 2048
+#: Most characters of a labelled text of the sample; bytes of text that are read at once.
+MOST_CHARS, PIECE = 100_000, 1_000_000
 
 _CLASS = np.arange(256, dtype=np.uint32)
 _CLASS[ord("a") : ord("z") + 1] = ord("a")
@@ -38,8 +41,30 @@ def _hashed(a: np.ndarray) -> np.ndarray:
 
 
 def term_counts(texts: list) -> np.ndarray:
-    """Counts of the hashed terms, one row a text."""
-    data = [(t or "").encode() for t in texts]
+    """Counts of the hashed terms, one row a text; long texts are read in parts that share two bytes."""
+    out = np.zeros((len(texts), 2 * TERMS), np.float32)
+    rows, run, size = [], [], 0
+
+    def add() -> None:
+        if run:
+            np.add.at(out, rows, _term_counts(run))
+            rows.clear()
+            run.clear()
+
+    for i, t in enumerate(texts):
+        data = (t or "").encode()
+        for at in range(0, max(1, len(data) - 2), PIECE):
+            rows.append(i)
+            run.append(data[at : at + PIECE + 2])
+            size += len(run[-1])
+            if size >= PIECE or len(run) >= 512:
+                add()
+                size = 0
+    add()
+    return out
+
+
+def _term_counts(data: list[bytes]) -> np.ndarray:
     sizes = np.array([len(d) for d in data], np.int64)
     raw = np.frombuffer(b"".join(data), np.uint8)
     out = np.zeros((len(data), 2 * TERMS), np.float32)
@@ -108,9 +133,10 @@ class NeighbourVote:
 
 
 def train(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE) -> NeighbourVote:
-    """Fit on about ``sample_rows`` labelled rows outside the held-out fold (crc32(doc_id) mod 3 = 1)."""
+    """Fit on about ``sample_rows`` labelled rows outside the held-out fold (crc32(doc_id) mod 3 = 1), of at most MOST_CHARS characters each."""
     rows = bounded_sample(labels.where((fold("doc_id", 3) != 1) & F.col("quality").isNotNull()).select("doc_id", "quality").dropDuplicates(["doc_id"]), "doc_id", sample_rows)
-    got = docs.select("doc_id", "text").join(F.broadcast(rows), "doc_id").dropDuplicates(["doc_id"]).collect()
+    short = docs.where(F.char_length("text") <= MOST_CHARS).select("doc_id", "text")
+    got = short.join(F.broadcast(rows), "doc_id").dropDuplicates(["doc_id"]).collect()
     got.sort(key=lambda r: r["doc_id"])
     return NeighbourVote().fit([r["text"] for r in got], [int(r["quality"]) for r in got])
 
@@ -129,4 +155,4 @@ def score(docs: DataFrame, model: NeighbourVote) -> DataFrame:
 def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     out = score(docs, train(docs, table(spark, sf_dir, "labels", "doc_id", "quality")))
-    return out.select("doc_id", (fold("doc_id", 3) == 1).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(fold("doc_id", 3) == 1, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
