@@ -23,11 +23,13 @@ FEW_EDGES = 1_000_000
 def shared_dir(spark: SparkSession) -> str:
     """Folder that driver and executors share, from ``spark.checkpoint.dir``.
 
-    Only where the session names none (tests on one machine) is a temporary
-    folder made and set.
+    Only where the session names none and runs on one machine (tests) is a
+    temporary folder made and set; a cluster without the setting is an error.
     """
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not path:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
         path = tempfile.mkdtemp(prefix="graphpush-")
         spark.sparkContext.setCheckpointDir(path)
     return path.rstrip("/")

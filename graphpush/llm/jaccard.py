@@ -25,10 +25,12 @@ give equal rows; an empty table gives an empty result; further columns are ignor
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,6 +44,9 @@ BUCKET_ROWS, FAN = 600_000, 256
 CROWD, BLOCK = 32, 400
 #: Times that crowds are formed at most.
 TURNS = 3
+#: Bytes of text that are split into words at once, and of a word from which on it is hashed by itself.
+PIECE, LONG_WORD = 1_000_000, 64
+_BLANK = re.compile(rb"[ \t-\r]")
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93)]
 
 
@@ -60,38 +65,56 @@ class Shingler:
     def sets(self, texts: list) -> list[np.ndarray]:
         """Sorted distinct uint64 hashes of each text."""
         out: list[np.ndarray] = []
-        for a, b in chunks(texts, 1_000_000):
-            out += self._sets([(t or "").encode() for t in texts[a:b]])
+        for a, b in chunks(texts, PIECE):
+            data = [(t or "").encode() for t in texts[a:b]]
+            if len(data) == 1:
+                out.append(self._set(np.concatenate([self._words(x)[0] for x in _parts(data[0])])))
+                continue
+            w, start = self._words(b" ".join(data))
+            upto = np.searchsorted(start, np.cumsum([len(d) + 1 for d in data]))  # words of documents so far
+            out += [self._set(x) for x in np.split(w, upto[:-1])]
         return out
 
-    def _sets(self, data: list[bytes]) -> list[np.ndarray]:
-        n, ends = self.n, np.cumsum([len(d) + 1 for d in data])
-        raw = np.frombuffer(b" ".join(data) + b" ", np.uint8)
+    def _words(self, data: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """Hash and start of each word. Polynomials tell words of some bytes apart; a long one gets a hash of its own,
+        as there are long strings whose polynomials agree modulo 2^64 whatever the base.
+        """
+        raw = np.frombuffer(data + b" ", np.uint8)
         blank = self.space[raw]
         edge = np.flatnonzero(blank[1:] != blank[:-1]) + 1
         if not blank[0]:
             edge = np.r_[0, edge]
         start, end = edge[0::2], edge[1::2]
-        w = self.rolling.ranges(self.rolling.sums(raw), start, end)
-        upto = np.searchsorted(start, ends)  # words of documents so far
-        h = np.zeros(max(0, len(w) - n + 1), np.uint64)
-        for j in range(n):
+        whole = len(start) == 1 and end[0] - start[0] >= LONG_WORD
+        w = np.zeros(1, np.uint64) if whole else self.rolling.ranges(self.rolling.sums(raw), start, end)
+        for i in np.flatnonzero(end - start >= LONG_WORD).tolist():
+            w[i] = xxhash.xxh3_64_intdigest(data[start[i] : end[i]].lower(), seed=1)
+        return w, start
+
+    def _set(self, w: np.ndarray) -> np.ndarray:
+        """Distinct shingles of a text's words."""
+        k = min(self.n, len(w))
+        if not k:
+            return np.zeros(0, np.uint64)
+        h = np.full(len(w) - k + 1, k, np.uint64)
+        for j in range(k):
             h += w[j : j + len(h)] * _ODD[j % 5] * np.uint64(2 * (j // 5) + 1)
-        h = mix64(h + np.uint64(n))
-        out, first = [], 0
-        for last in upto.tolist():
-            k = last - first
-            if k >= n:
-                out.append(np.unique(h[first : last - n + 1]))
-            elif k:
-                v = np.full(1, k, np.uint64)
-                for j in range(k):
-                    v = v + w[first + j : first + j + 1] * _ODD[j % 5] * np.uint64(2 * (j // 5) + 1)
-                out.append(mix64(v))
-            else:
-                out.append(np.zeros(0, np.uint64))
-            first = last
-        return out
+        return np.unique(mix64(h))
+
+
+def _parts(data: bytes) -> Iterator[bytes]:
+    """A text in parts of about PIECE bytes, cut at white space; a word longer than a part is a part of its own."""
+    at = 0
+    while len(data) - at > PIECE:
+        m = _BLANK.search(data, at + PIECE)
+        end = m.start() if m else len(data)
+        if end - at > 2 * PIECE:  # a very long word stands at the end
+            before = max(data.rfind(c, at, at + PIECE) for c in (b" ", b"\t", b"\n", b"\v", b"\f", b"\r"))
+            if before > at:
+                end = before
+        yield data[at:end]
+        at = end
+    yield data[at:]
 
 
 def need(a: int, b: int, percent: int) -> int:
@@ -360,8 +383,8 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
     total = meta.agg(F.sum("n_shingles")).first()[0] or 0
     buckets = max(1, int(total * (100 - percent) / 100 // BUCKET_ROWS) + 1)
     posted = _postings(docs, n, percent, hot, buckets)
-    reps = classes.select(F.col("h1").alias("cls"), "rep").groupBy("cls").agg(F.min("rep").alias("rep"))
-    posted = stored(posted.join(reps, "cls").select("token", "n", "rep"), "jaccard-postings")
+    reps = classes.select(F.col("h1").alias("cls"), F.col("n_shingles").alias("n"), "rep").groupBy("cls", "n").agg(F.min("rep").alias("rep"))
+    posted = stored(posted.join(reps, ["cls", "n"]).select("token", "n", "rep"), "jaccard-postings")
 
     near = lambda x, y: (F.col(f"{x}.n") * percent <= F.col(f"{y}.n") * 100) & (F.col(f"{y}.n") * percent <= F.col(f"{x}.n") * 100)
 

@@ -118,13 +118,23 @@ def test_token_counts_match_the_library(spark):
     from tokenizers import Tokenizer
 
     t, c = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json")), tokens.PrefixCounter()
-    for x in [*[t for t in texts() if t], "a  b\n\n c ", "<|endoftext|>x", "don't 'll", "🙂🙂", "a" * 2000]:
-        stored = c.prefixes(x)
-        assert c.count(x) == stored[1][-1] == len(t.encode(x, add_special_tokens=False).ids)
-        for i in range(0, min(len(x), 200), 7):
-            if "<|" not in x:
-                assert c.count_at(x, stored, i) == len(t.encode(x[:i], add_special_tokens=False).ids)
-        assert c.count(x[: c.fit(x, stored, 5)]) <= 5
+
+    def library(x):
+        return len(t.encode(x, add_special_tokens=False).ids)
+
+    r = random.Random(7)
+    odd = ["".join(r.choice(" \n'stl<|>9é!") for _ in range(200)), "".join(r.choice(["<|endoftext|>", "  ", "a", "'re"]) for _ in range(30))]
+    for x in [*[t for t in texts() if t], *odd, "a  b\n\n c ", "<|endoftext|>x", "don't 'll", "🙂🙂", "a" * 2000, "!!  <|endoftext|> \n<|endoftext|>"]:
+        counts = c.prefixes(x)
+        assert c.count(x) == counts[-1] == library(x)
+        for i in range(0, min(len(x), 200)):
+            assert counts[i] == library(x[:i])
+        fits = [i for i in range(len(x) + 1) if counts[i] <= 5]
+        assert c.fit(counts, 5) == fits[-1]
+    rows = tokens.truncate(docs(spark, [None, "", "a" * 3000, "one two three"]), 2).orderBy("doc_id").collect()
+    assert [r.text for r in rows[:2]] == [None, ""] and rows[3].text == "one two" and 0 < len(rows[2].text) < 3000 and rows[2].n_tokens == 2
+    table = {r.doc_id: r.counts for r in tokens.prefix_table(docs(spark, [None, "one two"])).collect()}
+    assert table == {0: [0], 1: [library("one two"[:i]) for i in range(8)]}
     got = tokens.token_counts(docs(spark, [None, "", "one two"])).orderBy("doc_id").collect()
     assert [(r.n_bytes, r.n_tokens) for r in got[:2]] == [(0, 0), (0, 0)]
 
@@ -189,6 +199,52 @@ def test_classifiers_on_small_rows(spark):
     assert m.predict(["the tree", "12 !", None])[0][1:] == ["und", "und"]
 
 
+def test_words_of_equal_polynomials_differ():
+    """Two words of 1,024 characters on which polynomials modulo 2^64 agree whatever the base."""
+    a = "".join("ab"[bin(i).count("1") % 2] for i in range(1024))
+    x, y = jaccard.Shingler().sets([a, a.translate(str.maketrans("ab", "ba"))])
+    assert x.tolist() != y.tolist()
+
+
+def test_texts_in_parts_give_the_same(monkeypatch):
+    """Readers that cut long texts agree with themselves at a part size that cuts nothing."""
+    r = random.Random(8)
+    long = " ".join("".join(r.choice("abcdé%") for _ in range(r.randint(1, 9))) for _ in range(3000)) + " " + "x" * 2000 + " the end"
+    ts = [long, None, "", "short text", long[:700]]
+    with monkeypatch.context() as m:
+        whole = jaccard.Shingler().sets(ts)
+        m.setattr(jaccard, "PIECE", 500)
+        assert all(np.array_equal(x, y) for x, y in zip(whole, jaccard.Shingler().sets(ts), strict=True))
+    with monkeypatch.context() as m:
+        whole = quality.term_counts(ts)
+        m.setattr(quality, "PIECE", 500)
+        assert np.array_equal(whole, quality.term_counts(ts))
+    labels = [i % 2 for i in range(60)]
+    tox = toxicity.ConvModel().fit(["good tree %s" % i if y else "bad idiot %s" % i for i, y in enumerate(labels)], labels, ["en"] * 60, epochs=2)
+    with monkeypatch.context() as m:
+        whole = tox.score(ts, toxicity.Words())
+        m.setattr(toxicity, "PIECE", 900)
+        m.setattr(tox, "shift", dict.fromkeys(tox.shift, tox.shift[-1]))
+        assert np.allclose(whole, tox.score(ts, toxicity.Words()), atol=1e-5)
+
+
+def test_long_texts_stay_within_memory():
+    """20 MB texts, with words and without, in far less than 45 bytes a text byte."""
+    import tracemalloc
+
+    words = " ".join(f"w{i % 50021}" for i in range(3_000_000))
+    m = language.LanguageModel()
+    m.names, m.prior = ["a", "b"], np.zeros(2)
+    m.logp = {k: np.zeros((1 << m.bits, 2)) for k in m.orders}
+    for text in (words, "x" * 20_000_000):
+        for run in (jaccard.Shingler().sets, quality.term_counts, m.scores):
+            tracemalloc.start()
+            run([text])
+            peak = tracemalloc.get_traced_memory()[1]
+            tracemalloc.stop()
+            assert peak < 16 * len(text) + 200_000_000, run
+
+
 def test_mixing_replaces_clashing_columns(spark):
     d = spark.createDataFrame([(1, "t", "a", "x", "y", 3, 4)], "doc_id long, text string, source string, copy_no string, Order_Key string, u int, known int")
     out = mixing.mix(d, size=3.0)
