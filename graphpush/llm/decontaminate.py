@@ -2,9 +2,11 @@
 
 Words are maximal runs of letters, digits and non-ASCII characters after
 lower-casing A-Z. A benchmark item gives the windows of ``n`` consecutive words;
-an item of fewer words (not none) is one window. Every document position is
-looked up, by a pair of 64-bit hashes of the words there, in the broadcast set of
-window hashes; hits are then compared word by word.
+an item of fewer words (not none) is one window. Words are hashed once; the hash of
+the word hashes at every document position, for all window lengths in one scan, is
+looked up in the broadcast set of window hashes. What is found (documents, positions, hashes;
+never texts) is then compared with the windows word by word in the texts of
+those documents.
 
 Defined results: a null or empty text has no words and no hits; null items and
 items without words give no window; repeated documents and repeated items give
@@ -17,10 +19,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import BROADCAST_IDS, stored, table
 
-#: Largest number of benchmark windows that is broadcast; beyond it the hash join shuffles.
-BROADCAST_WINDOWS = 2_000_000
+#: Most bytes of window hashes that are broadcast, and bytes that one of them takes in a hash table; beyond it the join shuffles hashes.
+BROADCAST_BYTES, KEY_BYTES = 96 << 20, 48
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _BREAK = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -32,42 +34,63 @@ def words(text: Column) -> Column:
     return F.array_remove(split, "")
 
 
+def word_hashes(ws: Column) -> Column:
+    return F.transform(ws, lambda w: F.xxhash64(w))
+
+
+def _keys(hashes: Column, n: Column | int) -> Column:
+    """Hash of the ``n`` words from each position on; none where there are fewer."""
+    n = F.lit(n) if isinstance(n, int) else n
+    keys = F.transform(F.sequence(F.lit(1), F.size(hashes) - n + 1), lambda i: F.xxhash64(F.slice(hashes, i, n)))
+    return F.when(F.size(hashes) >= n, keys).otherwise(F.array().cast("array<bigint>"))
+
+
 def benchmark_windows(items: DataFrame, n: int = 10, item_id: str = "item_id", text: str = "text") -> DataFrame:
-    """(item_id, len, w1, w2, window): each item's windows with their two hashes."""
+    """(item_id, len, w, window): each item's distinct windows with their hash."""
     w = items.select(F.col(item_id).alias("item_id"), words(F.col(text)).alias("ws")).where(F.size("ws") > 0)
     w = w.withColumn("len", F.least(F.size("ws"), F.lit(n)))
-    at = w.select("item_id", "ws", "len", F.explode(F.sequence(F.lit(1), F.size("ws") - F.col("len") + 1)).alias("at"))
-    win = F.slice("ws", F.col("at"), F.col("len"))
-    return at.select("item_id", "len", F.xxhash64(win).alias("w1"), F.xxhash64(win, F.lit(1)).alias("w2"), F.concat_ws(" ", win).alias("window")).distinct()
-
-
-def _window_keys(m: int) -> Column:
-    """Hash of the ``m`` words from each position of column ``ws`` on."""
-    keys = F.transform(F.sequence(F.lit(1), F.size("ws") - (m - 1)), lambda i: F.xxhash64(F.slice(F.col("ws"), i, m)))
-    return F.when(F.size("ws") >= m, keys)
+    w = w.select("item_id", "ws", "len", F.posexplode(_keys(word_hashes(F.col("ws")), F.col("len"))).alias("at", "w"))
+    return w.select("item_id", "len", "w", F.concat_ws(" ", F.slice("ws", F.col("at") + 1, F.col("len"))).alias("window")).distinct()
 
 
 def hits(docs: DataFrame, items: DataFrame, n: int = 10, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id") -> DataFrame:
     """(doc_id, text_key, at, len, item_id): every verified occurrence of a window; ``at`` counts words from 1."""
-    windows = benchmark_windows(items, n, item_id).persist()
-    count = windows.count()
-    lengths = sorted(r[0] for r in windows.select("len").distinct().collect())  # n values at most
-    base = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(F.col(text)).alias("text_key"), words(F.col(text)).alias("ws"))
-    found = None
-    for m in lengths:
-        mine = windows.where(F.col("len") == m).select("w1", "w2", "window", "item_id")
-        keys = _window_keys(m)
-        at = base.select("doc_id", "text_key", "ws", F.posexplode(keys).alias("i", "w1"))
-        side = mine.groupBy("w1").agg(F.collect_list(F.struct("w2", "window", "item_id")).alias("items"))
-        hit = at.join(F.broadcast(side) if count <= BROADCAST_WINDOWS else side, "w1")
-        here = F.slice("ws", F.col("i") + 1, m)
-        hit = hit.select("doc_id", "text_key", (F.col("i") + 1).alias("at"), F.xxhash64(here, F.lit(1)).alias("h2"), F.concat_ws(" ", here).alias("here"), F.explode("items").alias("x"))
-        hit = hit.where((F.col("x.w2") == F.col("h2")) & (F.col("x.window") == F.col("here")))
-        hit = hit.select("doc_id", "text_key", "at", F.lit(m).alias("len"), F.col("x.item_id").alias("item_id"))
-        found = hit if found is None else found.unionByName(hit)
-    if found is None:
-        found = base.where(F.lit(False)).select("doc_id", "text_key", F.lit(0).alias("at"), F.lit(0).alias("len"), F.lit(0).cast(items.schema[item_id].dataType).alias("item_id"))
-    return found
+    windows = stored(benchmark_windows(items, n, item_id), "windows")
+    keys = windows.select("len", "w").distinct()
+    per_length = {r[0]: r[1] for r in keys.groupBy("len").count().collect()}  # n rows at most
+    base = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(F.col(text)).alias("text_key"), F.col(text).alias("text"))
+    if not per_length:
+        none = F.lit(0).cast(items.schema[item_id].dataType).alias("item_id")
+        return base.where(F.lit(False)).select("doc_id", "text_key", F.lit(0).alias("at"), F.lit(0).alias("len"), none)
+    few = sum(per_length.values()) * KEY_BYTES <= BROADCAST_BYTES
+    hashed = base.select("doc_id", "text_key", word_hashes(words(F.col("text"))).alias("hs"))
+    at = None
+    lengths = sorted(per_length)
+    if len(lengths) == 1:
+        at = hashed.select("doc_id", "text_key", F.lit(lengths[0]).alias("len"), F.posexplode(_keys(F.col("hs"), lengths[0])).alias("i", "w"))
+    else:
+        # All lengths in one array: the split texts are gone through once.
+        every = F.array(*[F.struct(F.lit(m).alias("len"), _keys(F.col("hs"), m).alias("ks")) for m in lengths])
+        at = hashed.select("doc_id", "text_key", F.explode(every).alias("x"))
+        at = at.select("doc_id", "text_key", F.col("x.len").alias("len"), F.posexplode("x.ks").alias("i", "w"))
+    met = at.join(F.broadcast(keys) if few else keys, ["len", "w"]).select("doc_id", "text_key", "len", "w", (F.col("i") + 1).alias("at"))
+    met = stored(met, "window-hits")
+    # The words at the places found, from the texts of those documents alone.
+    where = met.select("doc_id", "text_key").distinct()
+    where = F.broadcast(where) if where.count() <= BROADCAST_IDS else where
+    same = base.doc_id.eqNullSafe(where.doc_id) & (base.text_key == where.text_key)
+    texts = base.join(where, same, "left_semi").dropDuplicates(["doc_id", "text_key"]).select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), words(F.col("text")).alias("ws"))
+    places = met.distinct().groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("len", "w", "at")).alias("xs"))  # a document's own places
+    read = places.join(texts, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("k")))
+    read = read.select("doc_id", "text_key", F.inline(F.transform("xs", lambda x: F.struct(x["len"].alias("len"), x["w"].alias("w"), x["at"].alias("at"), F.concat_ws(" ", F.slice(F.col("ws"), x["at"], x["len"])).alias("here")))))
+    named = windows.withColumnRenamed("window", "here")
+    return read.join(F.broadcast(named) if few and _small(windows) else named, ["len", "w", "here"]).select("doc_id", "text_key", "at", "len", "item_id")
+
+
+def _small(windows: DataFrame) -> bool:
+    """Whether the windows with their words stay within the bytes of a broadcast."""
+    size = windows.agg(F.sum(F.octet_length("window") + KEY_BYTES + 40)).first()[0]
+    return (size or 0) <= BROADCAST_BYTES
 
 
 def report(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:

@@ -113,6 +113,39 @@ def test_decontaminate_edges(spark):
     assert decontaminate.report(d, items.limit(0)).where("contaminated").count() == 0
 
 
+@pytest.mark.parametrize("most", [0, 96 << 20])
+def test_decontaminate_against_all_windows(spark, monkeypatch, most):
+    """Items of several lengths, hits that overlap, repeated rows and null ids; with and without broadcasts."""
+    monkeypatch.setattr(decontaminate, "BROADCAST_BYTES", most)
+    monkeypatch.setattr(decontaminate, "BROADCAST_IDS", most)
+    r = random.Random(11)
+    word = [f"v{i}" for i in range(40)]
+    items = [(str(i), " ".join(r.choice(word) for _ in range(r.choice([1, 2, 3, 4, 12, 15])))) for i in range(30)] + [("x", None), ("y", "--"), ("30", "v1 v2"), ("31", "v1 v2")]
+    rows = []
+    for i in range(60):
+        t = [r.choice(word) for _ in range(r.randint(0, 60))]
+        if r.random() < 0.6:
+            t[r.randint(0, len(t)) :] = r.choice(items[:30])[1].split()
+        rows.append((i if i % 9 else None, " ".join(t)))
+    rows += rows[:5]
+    want = []
+    for d, t in rows:
+        ws, hit, named = t.split(), set(), set()
+        for name, text in items:
+            w = (text or "").replace("-", "").split()
+            m = min(len(w), 10)
+            for a in range(len(w) - m + 1) if m else ():
+                for b in range(len(ws) - m + 1):
+                    if ws[b : b + m] == w[a : a + m]:
+                        hit |= set(range(b, b + m))
+                        named.add(name)
+        digest = hashlib.sha256(",".join(sorted(named)).encode()).hexdigest()
+        want.append((d or -1, len(ws), len(hit), len(named), digest, bool(hit)))
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = decontaminate.report(d, spark.createDataFrame(items, "item_id string, text string")).collect()
+    assert sorted((x.doc_id if x.doc_id is not None else -1, *x[1:]) for x in got) == sorted((-1 if d is None else d, *x) for (d, _), x in zip(rows, [w[1:] for w in want], strict=True))
+
+
 def test_token_counts_match_the_library(spark):
     from graphpush import _tokenizer_assets
     from tokenizers import Tokenizer
