@@ -194,6 +194,30 @@ def test_embeddings_against_all_pairs(spark):
     assert got == {i: (sum(i in p for p in linked), comp[i]) for i in range(44)}
 
 
+@pytest.mark.parametrize("block", [2048, 16])
+def test_embeddings_in_clusters(spark, monkeypatch, block):
+    """More clusters than sampled labels have pivots, blocks smaller than cells; far fewer pairs than all."""
+    monkeypatch.setattr(embeddings, "BLOCK", block)
+    r = np.random.default_rng(4)
+    at = r.standard_normal((60, 24))
+    x = (at[r.integers(0, 60, 900)] + 0.12 * r.standard_normal((900, 24))).astype(np.float32)
+    y = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    linked = np.argwhere(np.triu(y @ y.T >= 0.93, 1))
+    df = spark.createDataFrame([(i, [float(v) for v in x[i]], 1) for i in range(900)], "vec_id long, embedding array<float>, label int")
+    comp = brute_components(range(900), [tuple(p) for p in linked.tolist()])
+    count = np.bincount(linked.ravel(), minlength=900)
+    got = {g.vec_id: (g.n_links, g.component_id) for g in embeddings.near_duplicates(df).collect()}
+    assert got == {i: (count[i], comp[i]) for i in range(900)}
+    w = embeddings.work(df).first()
+    assert w.pivots > 8 and w.pairs < 0.3 * 900 * 900
+    # Vectors without clusters are not replicated.
+    z = r.standard_normal((300, 24))
+    flat = spark.createDataFrame([(i, [float(v) for v in z[i]], None if i % 50 == 0 else 1) for i in range(300)], "vec_id long, embedding array<float>, label int")
+    w = embeddings.work(flat).first()
+    assert w.classes == 294 and w.replicas <= 2 * w.classes
+    assert embeddings.near_duplicates(flat.limit(0)).count() == 0
+
+
 def test_mixing_means(spark):
     d = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("t").alias("text"), F.when(F.col("id") % 10 == 0, "b").otherwise("a").alias("source"))
     out = mixing.mix(d, {"a": 0.5, "b": 0.5})
