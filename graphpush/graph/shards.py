@@ -34,10 +34,12 @@ def build_adjacency(edges: DataFrame, assignment: DataFrame, chunk: int = 4096,
     # A super-node's arcs are dealt to pieces by hash before they are gathered, so no group is larger than its piece.
     pieces = deg.select("node", F.ceil(F.col("deg") / chunk).cast("int").alias("n_chunks"))
     big = arcs.join(pieces, "node").withColumn("chunk", F.when(F.col("n_chunks") > 1, F.pmod(F.xxhash64("x.n"), F.col("n_chunks")).cast("int")).otherwise(0))
+    # Every node has a row for piece 0, if an empty one.
+    big = big.select("node", "chunk", "x").unionByName(info.select("node", F.lit(0).alias("chunk"), F.lit(None).cast(big.schema["x"].dataType).alias("x")))
     rows = big.groupBy("node", "chunk").agg(F.sort_array(F.collect_list("x")).alias("xs"))
-    out = info.join(rows, "node", "left")
-    xs = F.coalesce("xs", F.array().cast("array<struct<n:bigint,nl:int,ns:int,w:double,nd:double>>"))
+    out = info.join(rows, "node")
+    xs = F.col("xs")
     return out.select(
-        "shard_id", "local_id", "node", F.coalesce("chunk", F.lit(0)).alias("chunk"), "wdeg", "deg",
+        "shard_id", "local_id", "node", "chunk", "wdeg", "deg",
         xs["n"].alias("nbr_node"), xs["nl"].alias("nbr_local"), xs["ns"].alias("nbr_shard"), xs["w"].alias("nbr_w"), xs["nd"].alias("nbr_wdeg"),
     )

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import walk_hash
-from ..session import materialize
+from ..session import bucketed, materialize
 from . import partition as P
 from .shards import build_adjacency, halo
 
@@ -14,35 +14,44 @@ from .shards import build_adjacency, halo
 class GraphStore:
     """Assignment and adjacency of one graph, written once and used by all queries."""
 
-    def __init__(self, assignment: DataFrame, adjacency: DataFrame, shards: int):
-        self.assignment, self.adjacency, self.shards = assignment, adjacency, shards
+    def __init__(self, assignment: DataFrame, adjacency: DataFrame, shards: int, edges: DataFrame | None = None):
+        self.assignment, self.adjacency, self.shards, self.edges = assignment, adjacency, shards, edges
 
     @classmethod
     def build(cls, edges: DataFrame, shards: int = 2, partitioner=P.hash_partition, chunk: int = 4096) -> GraphStore:
+        """Adjacency in buckets by address, assignment by node: a join with a frontier moves the frontier only."""
         edges = materialize(edges, "edges")
-        assignment = materialize(partitioner(edges, shards), "assignment")
-        store = cls(assignment, materialize(build_adjacency(edges, assignment, chunk), "adjacency"), shards)
-        store.edges = edges
-        return store
+        assignment = bucketed(partitioner(edges, shards), "assignment", "node")
+        adjacency = bucketed(build_adjacency(edges, assignment, chunk), "adjacency", "shard_id", "local_id")
+        return cls(assignment, adjacency, shards, edges)
 
     def write(self, name: str, buckets: int) -> None:
-        """Bucketed and sorted tables: a join with a frontier moves the frontier only."""
-        for what, df, keys in (("adjacency", self.adjacency, ("shard_id", "local_id")), ("assignment", self.assignment, ("node",))):
+        """The store as tables of that name, to be opened by any session of the same warehouse."""
+        for what, df, keys in (("adjacency", self.adjacency, ("shard_id", "local_id")), ("assignment", self.assignment, ("node",)), ("edges", self.edges, ("src",))):
             df.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).saveAsTable(f"{name}_{what}")
 
     @classmethod
     def open(cls, spark: SparkSession, name: str) -> GraphStore:
         adjacency = spark.table(f"{name}_adjacency")
         k = adjacency.agg(F.max("shard_id")).first()[0]
-        return cls(spark.table(f"{name}_assignment"), adjacency, (k or 0) + 1)
+        return cls(spark.table(f"{name}_assignment"), adjacency, (k or 0) + 1, spark.table(f"{name}_edges"))
 
     def write_path(self, path: str) -> None:
         self.adjacency.repartition("shard_id").sortWithinPartitions("local_id").write.mode("overwrite").partitionBy("shard_id").parquet(path)
 
-    def neighbors(self, frontier: DataFrame) -> DataFrame:
-        """Frontier rows with their compressed neighbour arrays: one join for all queries and shards."""
+    def neighbors(self, frontier: DataFrame, few: int | None = None) -> DataFrame:
+        """Frontier rows with their compressed neighbour arrays: one join for all queries and shards.
+
+        A frontier of ``few`` rows is broadcast, and its addresses are a filter that the sorted files are read by:
+        nothing is shuffled and other row groups are skipped.
+        """
         cols = ["shard_id", "local_id", "nbr_local", "nbr_shard", "nbr_w", "nbr_wdeg"]
-        return frontier.join(self.adjacency.select(*cols), ["shard_id", "local_id"])
+        adjacency = self.adjacency.select(*cols)
+        if few is None:
+            return frontier.join(adjacency, ["shard_id", "local_id"])
+        at = frontier.select("shard_id", "local_id").distinct().limit(few).collect()
+        here = F.col("shard_id").isin(sorted({r[0] for r in at})) & F.col("local_id").isin(sorted({r[1] for r in at}))
+        return F.broadcast(frontier).join(adjacency.where(here), ["shard_id", "local_id"])
 
     def exploded(self) -> DataFrame:
         """One row an arc: the uncompressed reply."""
@@ -81,8 +90,11 @@ class GraphStore:
         lost = [r[0] for r in where.where("node IS NULL").select("source").limit(20).collect()]
         if lost:
             raise ValueError(f"sources not in the graph: {lost}")
-        deg = self.adjacency.select("shard_id", "local_id", "wdeg").distinct()
-        return where.join(deg, ["shard_id", "local_id"]).select("query_id", "source", "shard_id", "local_id", "wdeg")
+        return where.join(self.degrees(), ["shard_id", "local_id"]).select("query_id", "source", "shard_id", "local_id", "wdeg", "deg")
+
+    def degrees(self) -> DataFrame:
+        """(shard_id, local_id, wdeg, deg): a node's first row has both."""
+        return self.adjacency.where("chunk = 0").select("shard_id", "local_id", "wdeg", "deg")
 
     def stats(self) -> DataFrame:
         """Nodes, arcs, largest and mean degree, core and halo nodes of each shard."""

@@ -32,7 +32,7 @@ def max_abs_error(approx: DataFrame, truth: DataFrame) -> DataFrame:
 
 def bound_violations(result: PushResult, truth: DataFrame, slack: float = 1e-9) -> DataFrame:
     """Nodes whose exact value lies outside [p, p + eps d_w]; none on symmetric graphs."""
-    deg = result.store.adjacency.select("node", "wdeg").distinct()
+    deg = result.store.adjacency.where("chunk = 0").select("node", "wdeg")
     c = compare(result.estimates(), truth).join(deg, "node")
     gap = F.col("pb") - F.col("pa")
     return c.where((gap < -slack) | (gap > F.lit(result.config.eps) * F.col("wdeg") + slack))

@@ -13,7 +13,9 @@ class PushConfig:
     (nodes of the home shard push before the frozen rest). threshold: 'weighted',
     'count' or 'absolute'. dangling: 'drop', 'self' or 'source'. fetch: 'compress'
     (arrays), 'batch' (a row an arc), 'overlap' (local and remote branches of one job)
-    or 'single' (one node a request, toy graphs).
+    or 'single' (one node a request, toy graphs). A frontier of at most
+    small_frontier_rows rows is broadcast instead of shuffled (0: never). A graph within
+    kernel_budget_bytes is broadcast whole to the kernel engine, a larger one pushed by its shards.
     """
 
     alpha: float = 0.462
@@ -25,6 +27,7 @@ class PushConfig:
     max_supersteps: int = 200
     max_rows_per_wave: int = 200_000_000
     kernel_budget_bytes: int = 512 * 1024 * 1024
+    small_frontier_rows: int = 1000
 
     def __post_init__(self):
         if not 0 < self.alpha < 1:

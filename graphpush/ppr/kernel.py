@@ -33,34 +33,63 @@ class Scratch:
         self.p, self.r = np.zeros(n), np.zeros(n)
 
 
+def arcs_of(g: Csr, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the nodes' arcs, and the number of each node's."""
+    begin = g.ptr[nodes]
+    count = g.ptr[nodes + 1] - begin
+    ends = np.cumsum(count)
+    total = int(ends[-1]) if len(ends) else 0
+    return np.arange(total) + np.repeat(begin - ends + count, count), count
+
+
+def sums_at(to: np.ndarray, value: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct targets in order and the sum at each: by counting over all n when the values are many, by sorting when few."""
+    if 8 * len(to) >= n:
+        every = np.bincount(to, value, minlength=n)
+        hit = np.flatnonzero(every)
+        return hit, every[hit]
+    hit, back = np.unique(to, return_inverse=True)
+    return hit, np.bincount(back, value, minlength=len(hit))
+
+
 def frontier_push(g: Csr, source: int, alpha: float, eps: float, scratch: Scratch, dangling: str = "drop"):
-    """(touched nodes, p, r, supersteps, arcs). Work follows the touched neighbourhood, not n."""
-    p, r = scratch.p, scratch.r
-    touched = [np.array([source])]
+    """(touched nodes, p, r, supersteps, arcs, pushes). Work follows the touched neighbourhood, not n."""
+    p, r, n = scratch.p, scratch.r, len(g)
     r[source] = 1.0
-    front, steps, arcs = np.array([source]), 0, 0
+    touched = [np.array([source])]
+    front, steps, arcs, pushes = touched[0], 0, 0, 0
     front = front[r[front] > eps * g.wdeg[front]]
     while len(front):
-        mass = r[front].copy()
+        mass = r[front]
         r[front] = 0.0
         p[front] += alpha * mass
+        pushes += len(front)
+        live, m = front, mass
         dead = g.wdeg[front] <= 0
-        if dead.any() and dangling == "self":
-            p[front[dead]] += (1 - alpha) * mass[dead]
-        live, m = front[~dead], mass[~dead]
-        count = g.ptr[live + 1] - g.ptr[live]
-        at = np.repeat(g.ptr[live], count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-        out = np.repeat((1 - alpha) * m / g.wdeg[live], count) * g.w[at]
-        to, back = np.unique(g.nbr[at], return_inverse=True)
-        r[to] += np.bincount(back, out, minlength=len(to))
-        if dead.any() and dangling == "source":
-            r[source] += (1 - alpha) * mass[dead].sum()
+        back = 0.0
+        if dead.any():
+            live, m = front[~dead], mass[~dead]
+            if dangling == "self":
+                p[front[dead]] += (1 - alpha) * mass[dead]
+            elif dangling == "source":
+                back = float(((1 - alpha) * mass[dead]).sum())
+        at, count = arcs_of(g, live)
+        to, got = sums_at(g.nbr[at], np.repeat((1 - alpha) * m / g.wdeg[live], count) * g.w[at], n)
+        r[to] += got
+        if back:
+            r[source] += back
             to = np.union1d(to, [source])
         touched.append(to)
         front = to[r[to] > eps * g.wdeg[to]]
-        steps, arcs = steps + 1, arcs + int(count.sum())
-    seen = np.unique(np.concatenate(touched))
-    res = seen, p[seen].copy(), r[seen].copy(), steps, arcs
+        steps, arcs = steps + 1, arcs + len(at)
+    if sum(map(len, touched)) >= n:
+        mark = np.zeros(n, bool)
+        for t in touched:
+            mark[t] = True
+        seen = np.flatnonzero(mark)
+    else:
+        seen = np.unique(np.concatenate(touched))
+    res = seen, p[seen].copy(), r[seen].copy(), steps, arcs, pushes
     p[seen] = r[seen] = 0.0
     return res
 

@@ -44,7 +44,7 @@ class PushResult:
 
     def bounds(self) -> DataFrame:
         """lo <= exact <= hi, for graphs whose weighted degree is stationary (symmetric ones)."""
-        deg = self.store.adjacency.select("node", "wdeg").distinct()
+        deg = self.store.adjacency.where("chunk = 0").select("node", "wdeg")
         return self.estimates().join(deg, "node").select("query_id", "node", F.col("p").alias("lo"), (F.col("p") + self.config.eps * F.col("wdeg")).alias("hi"))
 
     def trace(self) -> DataFrame:
@@ -63,8 +63,6 @@ def passes(r: Column, wdeg: Column, deg: Column, cfg: PushConfig) -> Column:
 def initial_state(store: GraphStore, queries: DataFrame, cfg: PushConfig) -> DataFrame:
     """One row a query: residual 1 at the source."""
     q = store.locate(queries)
-    deg = store.adjacency.select("shard_id", "local_id", "deg").distinct()
-    q = q.join(deg, ["shard_id", "local_id"])
     return q.select(*KEY, F.col("shard_id").alias("home"), "wdeg", "deg", F.lit(1.0).alias("r")).withColumn("hot", passes(F.col("r"), F.col("wdeg"), F.col("deg"), cfg)).withColumn("frozen", F.lit(False))
 
 
@@ -73,8 +71,8 @@ def pop(state: DataFrame) -> tuple[DataFrame, DataFrame]:
     return state.where("hot"), state.where("NOT hot")
 
 
-def spread(frontier: DataFrame, store: GraphStore, cfg: PushConfig) -> DataFrame:
-    """Messages (query, address, home, wdeg, deg, r) that the frontier sends along its arcs."""
+def spread(frontier: DataFrame, store: GraphStore, cfg: PushConfig, few: int | None = None) -> DataFrame:
+    """Messages (query, address, home, wdeg, deg, r) that the frontier, of at most ``few`` rows if given, sends along its arcs."""
     share = (F.lit(1 - cfg.alpha) * F.col("r") / F.col("wdeg")).alias("share")
     front = frontier.where("wdeg > 0").select(*KEY, "home", share)
 
@@ -82,10 +80,10 @@ def spread(frontier: DataFrame, store: GraphStore, cfg: PushConfig) -> DataFrame
         if cfg.fetch in ("batch", "single"):
             arcs = store.exploded()
             return part.join(arcs, ["shard_id", "local_id"]).select("query_id", "home", "share", F.struct("nbr_local", "nbr_shard", "nbr_w", "nbr_wdeg").alias("x"))
-        got = store.neighbors(part)
+        got = store.neighbors(part, few)
         return got.select("query_id", "home", "share", F.inline(F.arrays_zip("nbr_local", "nbr_shard", "nbr_w", "nbr_wdeg"))).select("query_id", "home", "share", F.struct("nbr_local", "nbr_shard", "nbr_w", "nbr_wdeg").alias("x"))
 
-    if cfg.fetch == "overlap":
+    if cfg.fetch == "overlap" and few is None:
         got = replies(front.where("shard_id = home")).unionByName(replies(front.where("shard_id <> home")))
     else:
         got = replies(front)
@@ -108,8 +106,7 @@ def merge(rest: DataFrame, messages: DataFrame, store: GraphStore, cfg: PushConf
     both = rest.select(*cols).unionByName(messages.withColumn("frozen", F.lit(False)).select(*cols))
     out = both.groupBy(*KEY).agg(F.max("home").alias("home"), F.max("wdeg").alias("wdeg"), F.sum("r").alias("r"), F.max("frozen").alias("frozen"))
     if cfg.threshold == "count":
-        deg = store.adjacency.groupBy("shard_id", "local_id").agg(F.max("deg").alias("deg"))
-        out = out.join(deg, ["shard_id", "local_id"])
+        out = out.join(store.degrees().select("shard_id", "local_id", "deg"), ["shard_id", "local_id"])
     else:
         out = out.withColumn("deg", F.lit(0).cast("long"))
     return out.withColumn("hot", passes(F.col("r"), F.col("wdeg"), F.col("deg"), cfg)).select(*KEY, "home", "wdeg", "deg", "r", "hot", "frozen")
@@ -137,6 +134,7 @@ def forward_push(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushCo
         began = time.time()
         row = now | {"step": step, "arcs": 0, "requests": 0}
         hot, rest = pop(state)
+        few = int(now["hot_rows"]) if cfg.fetch == "compress" and now["hot_rows"] <= cfg.small_frontier_rows else None
         if count_arcs:
             deg = store.adjacency.select("shard_id", "local_id", F.size("nbr_w").alias("arcs"))
             row["arcs"] = hot.join(deg, ["shard_id", "local_id"]).agg(F.sum("arcs")).first()[0] or 0
@@ -144,16 +142,16 @@ def forward_push(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushCo
         if cfg.schedule == "local_first":
             front, held = hot.where("shard_id = home"), hot.where("shard_id <> home").withColumn("frozen", F.lit(True)).unionByName(rest)
             settled.append(settle(front, step, cfg))
-            mid = merge(held, _messages(front, start, store, cfg), store, cfg)
+            mid = merge(held, _messages(front, start, store, cfg, few), store, cfg)
             mid, _ = _written(mid, store)
-            front, rest = mid.where("frozen"), mid.where("NOT frozen")
+            front, rest, few = mid.where("frozen"), mid.where("NOT frozen"), None
         else:
             front = _single(hot, cfg) if cfg.fetch == "single" else hot
             if cfg.fetch == "single":
                 front = materialize(front, "single")
                 rest = state.join(front.select(*KEY), KEY, "left_anti")
         settled.append(settle(front, step, cfg))
-        state, now = _written(merge(rest, _messages(front, start, store, cfg), store, cfg), store)
+        state, now = _written(merge(rest, _messages(front, start, store, cfg, few), store, cfg), store)
         row["seconds"] = time.time() - began
         steps.append(row)
         step += 1
@@ -163,8 +161,8 @@ def forward_push(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushCo
     return PushResult(store, queries, cfg, empty, state.where("r > 0"), steps)
 
 
-def _messages(front: DataFrame, start: DataFrame, store: GraphStore, cfg: PushConfig) -> DataFrame:
-    out = spread(front, store, cfg)
+def _messages(front: DataFrame, start: DataFrame, store: GraphStore, cfg: PushConfig, few: int | None = None) -> DataFrame:
+    out = spread(front, store, cfg, few)
     return out.unionByName(_back_to_source(front, start, cfg)) if cfg.dangling == "source" else out
 
 

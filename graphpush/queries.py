@@ -308,6 +308,19 @@ def _kernel(spark, d):
     return estimates(kernel_engine.push_with_kernel(e, B.default_queries(e, 5), PushConfig(eps=1e-5)))
 
 
+@query("push_kernel_sharded", _G1_SQL + S.P)
+def _sharded(spark, d):
+    """The kernel engine on a graph that exceeds its budget of 0 bytes: small blocks of four shards."""
+    store = GraphStore.build(graph(spark, d, G1), 4)
+    return estimates(kernel_engine.push_kernel(store, B.default_queries(store.edges, 5), PushConfig(eps=1e-5, kernel_budget_bytes=0)))
+
+
+@query("push_sharded_dangling_source", S.push("page_link", 5, "CAST(1e-3 AS DOUBLE)", dangling="source") + S.P)
+def _sharded_source(spark, d):
+    store = GraphStore.build(graph(spark, d, "page_link"), 2)
+    return estimates(kernel_engine.push_sharded(store, B.default_queries(store.edges, 5), PushConfig(eps=1e-3, dangling="source"), arcs=500))
+
+
 @query("push_dense", _G1_SQL + S.P)
 def _dense(spark, d):
     e = materialize(graph(spark, d, G1), "edges")
