@@ -16,12 +16,13 @@ def hash_weight(a: Column, b: Column) -> Column:
 
 
 def node_order(node: Column) -> Column:
-    return (node * A) % M
+    """Reduced first, so that 62-bit ids do not overflow."""
+    return ((node % M) * A) % M
 
 
 def scrambled(node: Column) -> Column:
     """Two rounds, as one keeps the low bits of small ids: multiples of 4 would all meet in one of 4 shards."""
-    return ((node * A) % M * A) % M
+    return (node_order(node) * A) % M
 
 
 def shard_of(node: Column, k: int) -> Column:

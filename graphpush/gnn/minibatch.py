@@ -24,7 +24,7 @@ def batch_edges(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     return a.join(edges.select("src", "dst"), "src").join(b, ["query_id", "dst"]).select("query_id", "src", "dst", "si", "di")
 
 
-def convert_batch(estimates: DataFrame, edges: DataFrame, features: DataFrame, k: int = 20) -> DataFrame:
+def pack_subgraphs(estimates: DataFrame, edges: DataFrame, features: DataFrame, k: int = 20) -> DataFrame:
     """One row a root: node_list, x, edge_src, edge_dst, ego_idx, y. ``features``: (node, x, y); every node needs one."""
     nodes = batch_nodes(estimates, k)
     full = nodes.join(features, "node", "left")
@@ -58,3 +58,16 @@ def propagate(edges: DataFrame, values: DataFrame, alpha: float = 0.462, steps:
         got = norm.join(h, norm.dst == h.node).groupBy(F.col("src").alias("node"), "i").agg(F.sum(F.col("share") * F.col("value")).alias("m"))
         h = values.withColumnRenamed("value", "v0").join(got, ["node", "i"], "left").select("node", "i", (F.lit(alpha) * F.col("v0") + F.lit(1 - alpha) * F.coalesce("m", F.lit(0.0))).alias("value"))
     return h
+
+
+def bidirectional_mix(result, values: DataFrame, steps: int = 4) -> DataFrame:
+    """(query_id, i, value): features under the PPR of each root, from both sides.
+
+    A push leaves pi(s, .) = p + sum of r(v) pi(v, .); what waits in r is met by the features propagated ``steps``
+    times the other way, so that few pushes and few products together reach further than either.
+    """
+    near = result.estimates().select("query_id", "node", F.col("p").alias("m")).join(values, "node")
+    far = result.residuals().where("r > 0").select("query_id", "node", F.col("r").alias("m"))
+    far = far.join(propagate(result.store.edges, values, result.config.alpha, steps), "node")
+    both = near.select("query_id", "i", "m", "value").unionByName(far.select("query_id", "i", "m", "value"))
+    return both.groupBy("query_id", "i").agg(F.sum(F.col("m") * F.col("value")).alias("value"))

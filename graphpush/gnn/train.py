@@ -5,6 +5,13 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from ..graph.store import GraphStore
+from ..ppr import kernel_engine
+from ..ppr.config import PushConfig
+from ..session import materialize
+from .minibatch import pack_subgraphs
 
 
 def init(dim: int, hidden: int, classes: int, seed: int = 0) -> dict[str, np.ndarray]:
@@ -51,6 +58,8 @@ def gradients(batch: DataFrame, params: dict) -> tuple[float, float, dict, int]:
             yield pa.RecordBatch.from_arrays([pa.array([loss]), pa.array([float(right)]), pa.array([n]), pa.array([np.concatenate([total[k].ravel() for k in names]).tobytes()])], names=["loss", "hits", "n", "g"])
 
     rows = batch.select("x", "edge_src", "edge_dst", "y").mapInArrow(run, "loss double, hits double, n long, g binary").collect()
+    if not rows:
+        return 0.0, 0.0, {k: np.zeros_like(v) for k, v in params.items()}, 0
     flat = sum(np.frombuffer(r["g"], float) for r in sorted(rows, key=lambda r: r["g"]))
     out, at = {}, 0
     for k in names:
@@ -60,15 +69,51 @@ def gradients(batch: DataFrame, params: dict) -> tuple[float, float, dict, int]:
     return sum(r["loss"] for r in rows), sum(r["hits"] for r in rows), out, n
 
 
+class Adam:
+    """Steps on the driver over summed gradients."""
+
+    def __init__(self, p: dict, rate: float):
+        self.p, self.rate, self.t = p, rate, 0
+        self.m, self.v = ({k: np.zeros_like(x) for k, x in p.items()} for _ in range(2))
+
+    def step(self, g: dict, n: int) -> None:
+        self.t += 1
+        for k in self.p:
+            d = g[k] / n
+            self.m[k], self.v[k] = 0.9 * self.m[k] + 0.1 * d, 0.999 * self.v[k] + 0.001 * d * d
+            self.p[k] = self.p[k] - self.rate * (self.m[k] / (1 - 0.9**self.t)) / (np.sqrt(self.v[k] / (1 - 0.999**self.t)) + 1e-8)
+
+
 def fit_sage(batch: DataFrame, dim: int, classes: int, hidden: int = 16, steps: int = 10, rate: float = 0.02, seed: int = 0):
-    """(parameters, [(mean loss, accuracy) of each step]); Adam on the driver over synchronised gradients."""
-    p = init(dim, hidden, classes, seed)
-    m, v, log = {k: np.zeros_like(x) for k, x in p.items()}, {k: np.zeros_like(x) for k, x in p.items()}, []
-    for t in range(1, steps + 1):
-        loss, hits, g, n = gradients(batch, p)
+    """(parameters, [(mean loss, accuracy) of each step]) of full-batch steps over fixed rows."""
+    adam, log = Adam(init(dim, hidden, classes, seed), rate), []
+    for _ in range(steps):
+        loss, hits, g, n = gradients(batch, adam.p)
         log.append((loss / n, hits / n))
-        for k in p:
-            d = g[k] / n
-            m[k], v[k] = 0.9 * m[k] + 0.1 * d, 0.999 * v[k] + 0.001 * d * d
-            p[k] = p[k] - rate * (m[k] / (1 - 0.9**t)) / (np.sqrt(v[k] / (1 - 0.999**t)) + 1e-8)
-    return p, log
+        adam.step(g, n)
+    return adam.p, log
+
+
+def batches(store: GraphStore, size: int = 64, seed: int = 0) -> list[DataFrame]:
+    """Roots (query_id, source) of about ``size`` nodes a batch, which together are all core nodes with arcs, dealt by a hash."""
+    nodes = materialize(store.adjacency.where("chunk = 0 AND deg > 0").select(F.col("node").alias("query_id"), F.col("node").alias("source")), "core")
+    n = max(1, -(-nodes.count() // size))
+    dealt = materialize(nodes.withColumn("batch", F.pmod(F.xxhash64("source", F.lit(seed)), F.lit(n)).cast("int")).repartition("batch").sortWithinPartitions("batch"), "batches")
+    return [dealt.where(F.col("batch") == i).select("query_id", "source") for i in range(n)]
+
+
+def fit_epochs(store: GraphStore, features: DataFrame, dim: int, classes: int, cfg: PushConfig, size: int = 64, k: int = 20, hidden: int = 16, epochs: int = 1, rate: float = 0.02, seed: int = 0):
+    """(parameters, [(epoch, batch, roots, mean loss, accuracy)]): each batch gets its estimates on the fly, then its
+    subgraphs, then one synchronised gradient step; an epoch goes over all core nodes.
+    """
+    adam, log = Adam(init(dim, hidden, classes, seed), rate), []
+    csr = kernel_engine.collect_csr(store.edges, cfg.kernel_budget_bytes) if store.edges.count() * 24 <= cfg.kernel_budget_bytes else None
+    for epoch in range(epochs):
+        for i, roots in enumerate(batches(store, size, seed + epoch)):
+            p = kernel_engine.push_with_kernel(store.edges, roots, cfg, csr) if csr else kernel_engine.push_sharded(store, roots, cfg)
+            rows = materialize(pack_subgraphs(materialize(p, "batch-ppr"), store.edges, features, k), "batch")
+            loss, hits, g, n = gradients(rows, adam.p)
+            if n:
+                log.append((epoch, i, n, loss / n, hits / n))
+                adam.step(g, n)
+    return adam.p, log

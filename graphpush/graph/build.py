@@ -73,17 +73,23 @@ def customer_supplier(spark: SparkSession, sf_dir: str, weight: str = "hash") ->
     return arcs(symmetrize(e.select("src", "dst", w.alias("w"))))
 
 
-def user_succession(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Directed: consecutive events' users. The global order needs one sort; at scale it is keyed by session instead."""
-    ev = read_table(spark, sf_dir, "events", ["event_id", "ts", "user_id"])
+def followed(events: DataFrame, *carried: str) -> DataFrame:
+    """(user_id, nxt, carried...): every event but the last with the user of the next one by (ts, event_id).
+
+    Events are ordered within their days; the last of a day is followed by the first of the next day that has any.
+    """
     day = F.to_date("ts")
     order = Window.partitionBy("day").orderBy("ts", "event_id")
-    x = ev.withColumn("day", day).withColumn("nxt", F.lead("user_id").over(order))
-    # The last event of a day is followed by the first of the next day that has any.
-    first = ev.groupBy(day.alias("day")).agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first_user"))
+    x = events.withColumn("day", day).withColumn("nxt", F.lead("user_id").over(order))
+    first = events.groupBy(day.alias("day")).agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first_user"))
     nxt_day = Window.orderBy("day")  # one row a day
     first = first.withColumn("following", F.lead("first_user").over(nxt_day)).select("day", "following")
-    x = x.join(F.broadcast(first), "day").select("user_id", F.coalesce("nxt", "following").alias("nxt")).where("nxt IS NOT NULL")
+    return x.join(F.broadcast(first), "day").select("user_id", F.coalesce("nxt", "following").alias("nxt"), *carried).where("nxt IS NOT NULL")
+
+
+def user_succession(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Directed: users of consecutive events."""
+    x = followed(read_table(spark, sf_dir, "events", ["event_id", "ts", "user_id"]))
     return arcs(x.groupBy((F.col("user_id") * 4).alias("src"), (F.col("nxt") * 4).alias("dst")).agg(F.count(F.lit(1)).cast("double").alias("w")))
 
 
@@ -140,13 +146,17 @@ def embedding_knn(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
 
 
 def page_link(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Directed: page -> path of each distinct href; paths dangle. Path keys are ranks by name within the table."""
+    """Directed: page -> path of each distinct href; paths dangle. Two paths under one key are an error."""
     pages = read_table(spark, sf_dir, "pages", ["page_id", "html"])
     links = pages.select("page_id", F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1)))).alias("path"))
     paths = links.select("path").distinct()
     # A dense rank over all names would sort them in one task; a hash of the name is an id as well.
-    key = F.conv(F.substring(F.md5(F.col("path").cast("binary")), 1, 10), 16, 10).cast("long")
+    key = F.conv(F.substring(F.md5(F.col("path").cast("binary")), 1, 15), 16, 10).cast("long")  # 60 bits
     paths = paths.select("path", key.alias("key"))
+    # The smallest and largest name of a key are one unless names collide, which must not merge nodes silently.
+    apart = paths.groupBy("key").agg(F.min("path").alias("path"), F.max("path").alias("last"))
+    same = F.when(F.col("path") == F.col("last"), F.col("key")).otherwise(F.raise_error(F.lit("two paths share a key")).cast("long"))
+    paths = apart.select("path", same.alias("key"))
     e = links.join(paths, "path").select((F.col("page_id") * 4).alias("src"), (F.col("key") * 4 + 1).alias("dst"), F.lit(1.0).alias("w"))
     return arcs(e)
 

@@ -71,8 +71,8 @@ class GraphStore:
         if self.chunked():
             # One chunk of a super-node wins an exponential race with its size (or weight) as the rate.
             rate = F.aggregate("nbr_w", F.lit(0.0), lambda a, w: a + w) if weighted else F.size("nbr_node")
-            v = walk_hash(F.col("walk_id"), F.lit(step).cast("long") + F.col("chunk") * 101, seed + 1)
-            race = -F.log((v.cast("double") + 1) / F.lit(2147483648.0)) / rate
+            v = F.pmod(F.xxhash64("walk_id", F.lit(step), "chunk", F.lit(seed)), F.lit(1 << 53))
+            race = -F.log((v.cast("double") + 1) / F.lit(float(1 << 53))) / rate
             best = rows.groupBy("walk_id").agg(F.min_by("chunk", race).alias("chunk"))
             rows = rows.join(best, ["walk_id", "chunk"])
         h = walk_hash(F.col("walk_id"), F.lit(step).cast("long"), seed)

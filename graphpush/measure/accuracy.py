@@ -109,8 +109,12 @@ def traffic(result: PushResult) -> DataFrame:
 
 
 def requests(result: PushResult) -> dict[str, int]:
-    """Remote requests under the three ways to ask: a node, a query and shard, a home and shard at a time."""
+    """Remote requests under the three ways to ask (a node, a query and shard, a home and shard at a time), and the bytes
+    of the compressed replies: 16 an arc and 8 an index pointer.
+    """
     t = traffic(result).where("home <> shard_id")
     home = result.store.locate(result.queries).select("query_id", F.col("shard_id").alias("home"))
-    per = result.settled.join(home, "query_id").where("home <> shard_id").select("step", "query_id", "shard_id").distinct().count()
-    return {"single": int(t.agg(F.sum("rows")).first()[0] or 0), "by_query": per, "by_home": t.select("step", "home", "shard_id").distinct().count()}
+    asked = result.settled.join(home, "query_id").where("home <> shard_id")
+    per = asked.select("step", "query_id", "shard_id").distinct().count()
+    size = asked.join(result.store.degrees(), ["shard_id", "local_id"]).agg(F.sum(16 * F.col("deg") + 8)).first()[0]
+    return {"single": int(t.agg(F.sum("rows")).first()[0] or 0), "by_query": per, "by_home": t.select("step", "home", "shard_id").distinct().count(), "reply_bytes": int(size or 0)}

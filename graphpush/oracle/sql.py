@@ -3,8 +3,8 @@
 from __future__ import annotations
 
 ALPHA = "CAST(0.462 AS DOUBLE)"
-ORDER = "(({0}*48271)%2147483647)"
-MIXED = "((({0}*48271)%2147483647*48271)%2147483647)"
+ORDER = "((({0})%2147483647*48271)%2147483647)"
+MIXED = "(((({0})%2147483647*48271)%2147483647*48271)%2147483647)"
 
 
 def hash_weight(a: str, b: str) -> str:
@@ -34,7 +34,7 @@ def edges(name: str, weight: str = "hash") -> str:
           t AS (SELECT *, row_number() OVER (PARTITION BY a ORDER BY round(w, 12) DESC, b) AS rn FROM s), k AS (SELECT a, b, w FROM t WHERE rn <= 10 AND w > 0)
           SELECT a*4 AS src, b*4 AS dst, w FROM k UNION ALL SELECT b*4, a*4, w FROM k) GROUP BY src, dst"""
     if name == "page_link":
-        return """SELECT page_id*4 AS src, CAST('0x' || substr(md5(path), 1, 10) AS BIGINT)*4+1 AS dst, CAST(1 AS DOUBLE) AS w FROM (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS path FROM pages)"""
+        return """SELECT page_id*4 AS src, CAST('0x' || substr(md5(path), 1, 15) AS BIGINT)*4+1 AS dst, CAST(1 AS DOUBLE) AS w FROM (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS path FROM pages)"""
     if name == "geo_tree":
         return _both("SELECT CAST(n_nationkey AS BIGINT)*4+1 AS a, CAST(n_regionkey AS BIGINT)*4 AS b, CAST(1 AS DOUBLE) AS w FROM nation UNION ALL SELECT c_custkey*4+2, CAST(c_nationkey AS BIGINT)*4+1, 1 FROM customer UNION ALL SELECT s_suppkey*4+3, CAST(s_nationkey AS BIGINT)*4+1, 1 FROM supplier")
     if name == "doc_source":
@@ -103,6 +103,15 @@ def power(graph: str, q: int, n: int, weight: str = "hash") -> str:
     ), t AS (SELECT qid AS query_id, any_value(q.source) AS source, y.node, sum({ALPHA}*m) AS p FROM y JOIN q ON q.query_id = y.qid GROUP BY qid, y.node)"""
 
 
+def after_push(pushed: str, graph: str, q: int, n: int) -> str:
+    """The CTEs of a push with those of a power iteration over the same e, d and q added."""
+    return pushed + power(graph, q, n)[len(base(graph, q)) :]
+
+
+def ranked(table: str, k: int) -> str:
+    return f"SELECT query_id, node FROM {table} QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(p, 12) DESC, node) <= {k}"
+
+
 P = " SELECT query_id, source, node, round(p, 9) AS p FROM p"
 T = " SELECT query_id, source, node, round(p, 9) AS p FROM t"
 

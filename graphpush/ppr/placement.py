@@ -5,7 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..graph.build import weighted_degrees
+from ..graph.store import GraphStore
+from ..session import materialize
 from .config import PushConfig
+from .push import PushResult, forward_push
 
 
 def assign_home(queries: DataFrame, assignment: DataFrame) -> DataFrame:
@@ -25,3 +29,10 @@ def plan_waves(queries: DataFrame, degrees: DataFrame, cfg: PushConfig = PushCon
     total = queries.count()
     waves = -(-total // size)
     return per.select("query_id", "source", F.pmod("h", F.lit(max(1, waves))).cast("int").alias("wave"))
+
+
+def push_in_waves(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushConfig()) -> list[PushResult]:
+    """Push runs of one wave each, one after the other, so that no state passes ``max_rows_per_wave`` rows."""
+    waves = materialize(plan_waves(queries, weighted_degrees(store.edges), cfg), "waves")
+    numbers = [r[0] for r in waves.select("wave").distinct().orderBy("wave").collect()]
+    return [forward_push(store, waves.where(F.col("wave") == i).select("query_id", "source"), cfg) for i in numbers]

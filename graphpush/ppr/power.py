@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph.build import weighted_degrees
-from ..session import materialize
+from ..session import bucketed, materialize
 
 
 def iterations_for(alpha: float, tol: float) -> int:
@@ -19,7 +19,9 @@ def iterations_for(alpha: float, tol: float) -> int:
 def power_iteration(edges: DataFrame, queries: DataFrame, alpha: float = 0.462, tol: float = 1e-10, iterations: int | None = None, every: int = 4, dense_init: bool = False) -> DataFrame:
     """(query_id, source, node, p). No convergence test is needed: the number of products follows from ``tol``."""
     deg = weighted_degrees(edges)
-    norm = materialize(edges.join(deg.select(F.col("node").alias("src"), "wdeg"), "src").select("src", "dst", (F.lit(1 - alpha) * F.col("w") / F.col("wdeg")).alias("share")), "transition")
+    share = (F.lit(1 - alpha) * F.col("w") / F.col("wdeg")).alias("share")
+    # In buckets by src, so that the products move the mass and not the matrix.
+    norm = bucketed(edges.join(deg.select(F.col("node").alias("src"), "wdeg"), "src").select("src", "dst", share), "transition", "src")
     # y: mass arriving by walks of exactly k steps; p: what of it stops.
     y = queries.select("query_id", F.col("source").alias("node"), F.lit(1.0).alias("y"))
     if dense_init:

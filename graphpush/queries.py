@@ -116,17 +116,15 @@ def _profile(spark, d):
 
 @query("clean_edges", "WITH x AS (SELECT user_id*4 AS src, lead(user_id) OVER (ORDER BY ts, event_id)*4 AS dst, value AS w FROM events) SELECT src, dst, round(sum(w), 6) AS w FROM x WHERE dst IS NOT NULL AND w > 10 AND src <> dst GROUP BY 1, 2")
 def _clean(spark, d):
-    from pyspark.sql import Window
-
     ev = read_table(spark, d, "events", ["event_id", "ts", "user_id", "value"])
-    raw = ev.select((F.col("user_id") * 4).alias("src"), (F.lead("user_id").over(Window.orderBy("ts", "event_id")) * 4).alias("dst"), F.col("value").alias("w"))
+    raw = B.followed(ev, "value").select((F.col("user_id") * 4).alias("src"), (F.col("nxt") * 4).alias("dst"), F.col("value").alias("w"))
     return B.clean(raw, drop_loops=True, min_w=10.0).withColumn("w", F.round("w", 6))
 
 
-@query("degree_gini")
+@query("degree_gini", S.base(G1) + ", x AS (SELECT node % 4 AS kind, deg, row_number() OVER (PARTITION BY node % 4 ORDER BY deg) AS i, count(*) OVER (PARTITION BY node % 4) AS n FROM d) SELECT kind, round(2*sum(CAST(i*deg AS DOUBLE))/(any_value(n)*sum(CAST(deg AS DOUBLE))) - CAST(any_value(n)+1 AS DOUBLE)/any_value(n), 9) AS gini FROM x GROUP BY kind")
 def _gini(spark, d):
     deg = B.weighted_degrees(graph(spark, d, G1)).withColumn("kind", F.pmod("node", F.lit(4)))
-    return deg.groupBy("kind").agg(A.gini_udaf()(F.col("deg").cast("double")).alias("gini"))
+    return deg.groupBy("kind").agg(F.round(A.gini_udaf()(F.col("deg").cast("double")), D).alias("gini"))
 
 
 @query("dangling_nodes", S.base("page_link") + " SELECT node FROM d WHERE deg = 0")
@@ -357,9 +355,9 @@ def _sequential(spark, d):
     return spark.createDataFrame(rows, "toy string, push_order string, node long, p double, pushes long")
 
 
-@query("pop_frontier", S.push(G1, 5, "CAST(1e-3 AS DOUBLE)") + " SELECT qid AS query_id, node, round(r, 9) AS r FROM st WHERE step = 1 AND hot")
+@query("pop_frontier", S.push(G1, 5, "CAST(1e-6 AS DOUBLE)") + " SELECT qid AS query_id, node, round(r, 9) AS r FROM st WHERE step = 1 AND hot")
 def _pop(spark, d):
-    store, q, cfg = _first(spark, d, 1e-3)
+    store, q, cfg = _first(spark, d, 1e-6)
     state = initial_state(store, q, cfg)
     hot, rest = pop(state)
     nxt, _ = pop(merge(rest, spread(hot, store, cfg), store, cfg))
@@ -400,10 +398,16 @@ def _bounds(spark, d):
     return rounded(pushed(spark, d, G1, eps=1e-5).bounds(), "lo", "hi")
 
 
-@query("push_bounds_violations", "SELECT CAST(0 AS BIGINT) AS violations")
+_PUSH_POWER = S.after_push(S.push(G1, 3, "CAST(1e-5 AS DOUBLE)"), G1, 3, 37) + ", c AS (SELECT query_id, node, coalesce(p.p, 0) AS pa, coalesce(t.p, 0) AS pb FROM p FULL JOIN t USING (query_id, node))"
+
+
+@query("push_bounds_violations", _PUSH_POWER + " SELECT query_id, count(*) AS nodes, count(*) FILTER (WHERE pb - pa < -1e-9 OR pb - pa > CAST(1e-5 AS DOUBLE)*d.wdeg + 1e-9) AS violations FROM c JOIN d USING (node) GROUP BY query_id")
 def _violations(spark, d):
     r = pushed(spark, d, G1, 3, eps=1e-5)
-    return A.bound_violations(r, truth(r.store, r.queries)).agg(F.count(F.lit(1)).alias("violations"))
+    exact = materialize(truth(r.store, r.queries), "truth")
+    bad = A.bound_violations(r, exact).groupBy("query_id").agg(F.count(F.lit(1)).alias("violations"))
+    seen = A.compare(r.estimates(), exact).groupBy("query_id").agg(F.count(F.lit(1)).alias("nodes"))
+    return seen.join(bad, "query_id", "left").select("query_id", "nodes", F.coalesce("violations", F.lit(0)).alias("violations"))
 
 
 @query("push_remote_ratio", _G2_SQL + f" SELECT round(avg(CASE WHEN {S.hash_shard('st.node', 4)} <> {S.hash_shard('q.source', 4)} THEN 1.0 ELSE 0.0 END), 9) AS remote_ratio FROM st JOIN q ON q.query_id = st.qid WHERE hot")
@@ -414,10 +418,10 @@ def _remote(spark, d):
 _traffic = _G2_SQL + f", tr AS (SELECT step, {S.hash_shard('q.source', 4)} AS home, {S.hash_shard('st.node', 4)} AS shard_id, qid FROM st JOIN q ON q.query_id = st.qid WHERE hot)"
 
 
-@query("push_request_counts", _traffic + " SELECT * FROM (SELECT count(*) AS single FROM tr WHERE home <> shard_id), (SELECT count(*) AS by_query FROM (SELECT DISTINCT step, qid, shard_id FROM tr WHERE home <> shard_id)), (SELECT count(*) AS by_home FROM (SELECT DISTINCT step, home, shard_id FROM tr WHERE home <> shard_id))")
+@query("push_request_counts", _traffic + " SELECT * FROM (SELECT count(*) AS single FROM tr WHERE home <> shard_id), (SELECT count(*) AS by_query FROM (SELECT DISTINCT step, qid, shard_id FROM tr WHERE home <> shard_id)), (SELECT count(*) AS by_home FROM (SELECT DISTINCT step, home, shard_id FROM tr WHERE home <> shard_id)), (SELECT CAST(sum(16*d.deg+8) AS BIGINT) AS reply_bytes FROM st JOIN q ON q.query_id = st.qid JOIN d ON d.node = st.node WHERE hot AND " + S.hash_shard("q.source", 4) + " <> " + S.hash_shard("st.node", 4) + ")")
 def _requests(spark, d):
     c = A.requests(pushed(spark, d, G2, 4, shards=4, eps=1e-5))
-    return spark.createDataFrame([(c["single"], c["by_query"], c["by_home"])], "single long, by_query long, by_home long")
+    return spark.createDataFrame([(c["single"], c["by_query"], c["by_home"], c["reply_bytes"])], "single long, by_query long, by_home long, reply_bytes long")
 
 
 @query("cube_traffic", _traffic + " SELECT coalesce(home, -1) AS home, coalesce(shard_id, -1) AS shard_id, coalesce(CAST(step AS BIGINT), -1) AS step, count(*) AS pushed_rows, CAST(grouping(home)*4+grouping(shard_id)*2+grouping(step) AS BIGINT) AS level FROM tr GROUP BY CUBE (home, shard_id, step)")
@@ -436,25 +440,56 @@ def push_top10(spark, d):
     return rounded(topk.top_k(pushed(spark, d, G1, eps=1e-5).estimates(), 10).select("query_id", "node", "p", F.col("rank").cast("long").alias("rank")), "p")
 
 
-@query("push_top100_overlap")
-def _overlap(spark, d):
-    r = pushed(spark, d, G2, 4, eps=1e-6)
-    return rounded(A.topk_overlap(r.estimates(), truth(r.store, r.queries)), "overlap")
+G5 = "embedding_knn"
+
+
+def _overlap_sql(g: str, q: int, eps: str) -> str:
+    both = S.after_push(S.push(g, q, f"CAST({eps} AS DOUBLE)"), g, q, 37)
+    return f"SELECT '{g}' AS graph, * FROM ({both}, a AS ({S.ranked('p', 100)}), b AS ({S.ranked('t', 100)}) SELECT b.query_id, round(avg(CASE WHEN a.node IS NULL THEN 0.0 ELSE 1.0 END), 9) AS overlap FROM b LEFT JOIN a USING (query_id, node) GROUP BY b.query_id)"
+
+
+_OVERLAPS = _overlap_sql(G2, 16, "1e-6") + " UNION ALL " + _overlap_sql(G5, 16, "1e-6")
+
+
+@query("push_top100_overlap", _overlap_sql(G5, 16, "1e-6"))
+def overlaps(spark, d, graphs=(G5,), q: int = 16):
+    """Sixteen roots at the published eps, against the power iteration at 1e-10."""
+    out = None
+    for g in graphs:
+        r = pushed(spark, d, g, q, eps=1e-6)
+        one = A.topk_overlap(r.estimates(), truth(r.store, r.queries)).select(F.lit(g).alias("graph"), "query_id", F.round("overlap", D).alias("overlap"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("w02_accuracy", f"SELECT graph, count(*) AS queries, round(avg(overlap), 9) AS mean_overlap, round(min(overlap), 9) AS min_overlap FROM ({_OVERLAPS}) GROUP BY graph")
+def _accuracy(spark, d):
+    return overlaps(spark, d, (G2, G5)).groupBy("graph").agg(F.count(F.lit(1)).alias("queries"), F.round(F.avg("overlap"), D).alias("mean_overlap"), F.round(F.min("overlap"), D).alias("min_overlap"))
+
+
+EPS = ("1e-3", "1e-4", "1e-5", "1e-6", "1e-7")
 
 
-query("w02_accuracy")(_overlap)
+def _eps_sql(eps: str) -> str:
+    both = S.after_push(S.push(G2, 4, f"CAST({eps} AS DOUBLE)"), G2, 4, 37)
+    return f"""SELECT CAST({eps} AS DOUBLE) AS eps, * FROM ({both}, a AS ({S.ranked('p', 100)}), b AS ({S.ranked('t', 100)})
+      SELECT (SELECT round(avg(o), 9) FROM (SELECT avg(CASE WHEN a.node IS NULL THEN 0.0 ELSE 1.0 END) AS o FROM b LEFT JOIN a USING (query_id, node) GROUP BY b.query_id)) AS overlap,
+        (SELECT round(max(abs(coalesce(p.p, 0) - coalesce(t.p, 0))), 9) FROM p FULL JOIN t USING (query_id, node)) AS max_error,
+        (SELECT count(*) FROM p) AS touched, (SELECT CAST(max(step) + 1 AS BIGINT) FROM st WHERE hot) AS supersteps, (SELECT count(*) FROM st WHERE hot) AS pushes)"""
 
 
-@query("w03_eps_sweep")
+@query("w03_eps_sweep", " UNION ALL ".join(map(_eps_sql, EPS)))
 def eps_sweep(spark, d):
     store = GraphStore.build(graph(spark, d, G2), 2)
     q = materialize(B.default_queries(store.edges, 4), "queries")
-    exact, rows = truth(store, q), []
-    for eps in (1e-3, 1e-4, 1e-5, 1e-6):
+    exact, rows = materialize(truth(store, q), "truth"), []
+    for eps in map(float, EPS):
         r = forward_push(store, q, PushConfig(eps=eps))
-        o = A.topk_overlap(r.estimates(), exact).agg(F.avg("overlap")).first()[0]
-        rows.append((eps, float(o or 0), r.estimates().count(), len(r.steps), sum(int(s["hot_rows"]) for s in r.steps)))
-    return spark.createDataFrame(rows, "eps double, overlap double, touched long, supersteps long, pushes long")
+        p = materialize(r.estimates(), "estimates")
+        o = A.topk_overlap(p, exact).agg(F.avg("overlap")).first()[0]
+        e = A.max_abs_error(p, exact).agg(F.max("max_error")).first()[0]
+        rows.append((eps, round(float(o or 0), D), round(float(e or 0), D), p.count(), len(r.steps), sum(int(s["hot_rows"]) for s in r.steps)))
+    return spark.createDataFrame(rows, "eps double, overlap double, max_error double, touched long, supersteps long, pushes long")
 
 
 @query("w14_push_order")
@@ -469,15 +504,22 @@ def push_order(spark, d):
 
         for s in [r[0] for r in B.default_queries(e, 3).select("source").collect()]:
             i = int(np.searchsorted(g.nodes, s))
-            r = pushed_count = push_one_by_one(g, i, 0.462, 1e-5, "fifo")[2]
-            rows.append((name, int(s), pushed_count, push_one_by_one(g, i, 0.462, 1e-5, "max_ratio")[2], frontier_push(g, i, 0.462, 1e-5, Scratch(len(g)))[4]))
-    return spark.createDataFrame(rows, "graph string, source long, fifo long, max_ratio long, frontier_arcs long")
+            fifo, best = (push_one_by_one(g, i, 0.462, 1e-5, order)[2] for order in ("fifo", "max_ratio"))
+            rows.append((name, int(s), fifo, best, frontier_push(g, i, 0.462, 1e-5, Scratch(len(g)))[5]))
+    return spark.createDataFrame(rows, "graph string, source long, fifo long, max_ratio long, frontier long")
 
 
 @query("w15_locality")
-def locality(spark, d):
+def locality(spark, d, sizes=(1_000, 10_000, 100_000)):
+    """The work of a push does not follow the number of nodes: graphs of one kind in three sizes, and G1."""
+    cfg, rows = PushConfig(eps=1e-4), []
+    for n in sizes:
+        e = materialize(generate(spark, "ring", n), "edges")
+        p = kernel_engine.push_with_kernel(e, spark.createDataFrame([(0, n // 2)], "query_id long, source long"), cfg)
+        rows.append(("ring", n, p.count(), 0, 0.0))
     r = pushed(spark, d, G1, 3, eps=1e-5)
-    return spark.createDataFrame([(r.estimates().count(), sum(int(s["hot_rows"]) for s in r.steps), float(A.work_ratio(r)))], "touched long, pushes long, work_ratio double")
+    rows.append((G1, r.store.assignment.count(), r.estimates().count(), sum(int(s["hot_rows"]) for s in r.steps), float(A.work_ratio(r))))
+    return spark.createDataFrame(rows, "graph string, nodes long, touched long, pushes long, work_ratio double")
 
 
 @query("w16_halo_width")
@@ -492,8 +534,10 @@ def halo_width(spark, d):
         # With h hops cached, rows of hop h - 1 are local as well.
         cached = core if h < 2 else core.unionByName(store.halo(h - 1).select("shard_id", "node"))
         remote = seen.join(cached, (F.col("home") == F.col("shard_id")) & (seen.node == cached.node), "left_anti").count()
-        rows.append((h, store.halo(h).count() if h else 0, remote, seen.count()))
-    return spark.createDataFrame(rows, "hops long, halo_rows long, remote long, fetched long")
+        # Without a halo every arc into another shard asks for its target's degree as well.
+        cut = 0 if h else r.settled.join(store.adjacency, ["shard_id", "local_id"]).select(F.col("shard_id").alias("own"), F.explode("nbr_shard").alias("to")).where("own <> to").count()
+        rows.append((h, store.halo(h).count() if h else 0, remote, cut, seen.count()))
+    return spark.createDataFrame(rows, "hops long, halo_rows long, remote long, remote_degrees long, fetched long")
 
 
 @query("sql_top_neighbors", _G1_SQL + " SELECT query_id, node, round(p, 9) AS p FROM p QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(p, 12) DESC, node) <= 3")
@@ -576,7 +620,7 @@ def _power(spark, d):
     return estimates(power.power_iteration(e, B.default_queries(e, 3), tol=1e-10))
 
 
-@query("push_vs_power_error")
+@query("push_vs_power_error", _PUSH_POWER + " SELECT query_id, round(max(abs(pa - pb)), 9) AS max_error FROM c GROUP BY query_id")
 def _error(spark, d):
     r = pushed(spark, d, G1, 3, eps=1e-5)
     return rounded(A.max_abs_error(r.estimates(), truth(r.store, r.queries)), "max_error")
@@ -634,6 +678,13 @@ def _sssp(spark, d):
     return sssp(e, _roots(e, 3))
 
 
+@query("shortest_paths_weighted", S.base(G4, 3) + ", r AS (SELECT CAST(0 AS BIGINT) AS step, source AS root, source AS node, CAST(0 AS DOUBLE) AS dist FROM q UNION ALL SELECT step + 1, root, node, min(dist) FROM (SELECT step, root, node, dist FROM r UNION ALL SELECT step, root, e.dst, dist + CAST(1 AS DOUBLE)/e.w FROM r JOIN e ON e.src = r.node) WHERE step < 12 GROUP BY step, root, node) SELECT root, node, round(dist, 9) AS dist FROM r WHERE step = 12")
+def _sssp_weighted(spark, d):
+    """Frequent successions are short arcs, so the shortest path is not the one of fewest arcs."""
+    e = materialize(graph(spark, d, G4).withColumn("w", F.lit(1.0) / F.col("w")), "edges")
+    return rounded(sssp(e, _roots(e, 3)), "dist")
+
+
 # Mini-batches and consumers.
 _G5_SQL = S.push("embedding_knn", 8, "CAST(1e-4 AS DOUBLE)")
 _nodes_sql = _G5_SQL + ", k AS (SELECT query_id, source, node, p FROM p QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(p, 12) DESC, node) <= 20), u AS (SELECT query_id, source, node, max(p) AS p FROM (SELECT * FROM k UNION ALL SELECT query_id, source, source, NULL FROM q) GROUP BY 1, 2, 3), bn AS (SELECT query_id, node, coalesce(p, 0) AS p, CAST(row_number() OVER (PARTITION BY query_id ORDER BY (node = source) DESC, round(coalesce(p, 0), 12) DESC, node) - 1 AS INTEGER) AS idx FROM u)"
@@ -662,7 +713,7 @@ def _mb_edges(spark, d):
 @query("minibatch_features", _nodes_sql + " SELECT query_id, CAST(count(*) AS BIGINT) AS n, round(sum((idx+1)*CAST(embedding[1] AS DOUBLE)), 6) AS mark, any_value(label) FILTER (WHERE idx = 0) AS y FROM bn JOIN embeddings ON vec_id*4 = node GROUP BY query_id")
 def _mb_features(spark, d):
     r = _knn(spark, d)
-    b = mb.convert_batch(r.estimates(), r.store.edges, _features(spark, d))
+    b = mb.pack_subgraphs(r.estimates(), r.store.edges, _features(spark, d))
     mark = F.aggregate(F.transform("x", lambda v, i: (i + 1) * v[0].cast("double")), F.lit(0.0), lambda s, t: s + t)
     return b.select("query_id", F.size("node_list").cast("long").alias("n"), F.round(mark, 6).alias("mark"), "y")
 
@@ -684,12 +735,54 @@ def _prop(spark, d):
     return rounded(mb.propagate(e, h), "value")
 
 
+@query("bidirectional_mix", S.push("geo_tree", 3, "CAST(1e-3 AS DOUBLE)") + f", h AS (SELECT 0 AS t, node, CAST(node % 7 AS DOUBLE) AS v FROM d UNION ALL SELECT h.t+1, e.src, {S.ALPHA}*CAST(e.src % 7 AS DOUBLE)+(1-{S.ALPHA})*sum(e.w/d.wdeg*h.v) FROM h JOIN e ON e.dst = h.node JOIN d ON d.node = e.src WHERE h.t < 4 GROUP BY h.t, e.src), z AS (SELECT query_id, p*CAST(node % 7 AS DOUBLE) AS x FROM p UNION ALL SELECT qid, r*v FROM st JOIN h ON h.node = st.node AND h.t = 4 WHERE st.step = (SELECT max(step) FROM st)) SELECT query_id, 0 AS i, round(sum(x), 9) AS value FROM z GROUP BY query_id")
+def _both_sides(spark, d):
+    r = pushed(spark, d, "geo_tree", 3, eps=1e-3)
+    h = P.nodes_of(r.store.edges).select("node", F.lit(0).alias("i"), F.pmod("node", F.lit(7)).cast("double").alias("value"))
+    return rounded(mb.bidirectional_mix(r, h), "value")
+
+
+@query("push_in_waves", _G1_SQL + S.P)
+def _waves(spark, d):
+    """The five roots in waves of about two."""
+    store, out = GraphStore.build(graph(spark, d, G1), 2), None
+    cfg = PushConfig(eps=1e-5, max_rows_per_wave=2 * store.assignment.count())
+    for r in placement.push_in_waves(store, B.default_queries(store.edges, 5), cfg):
+        out = r.estimates() if out is None else out.unionByName(r.estimates())
+    return estimates(out)
+
+
+@query("load_imbalance", S.base(G1, 100) + f" SELECT count(*) AS shards, round(max(c)/avg(c), 9) AS imbalance FROM (SELECT count(*) AS c FROM q GROUP BY {S.hash_shard('source', 4)})")
+def _imbalance(spark, d):
+    e = materialize(graph(spark, d, G1), "edges")
+    homes = placement.assign_home(B.default_queries(e, 100), P.hash_partition(e, 4))
+    return homes.agg(F.countDistinct("home_shard").alias("shards")).crossJoin(A.load_imbalance(homes)).select("shards", F.round("imbalance", D).alias("imbalance"))  # one row each
+
+
+@query("store_path_sink", _cut_ctes + " SELECT a.shard_id, count(*) AS rows, CAST(sum(d.deg) AS BIGINT) AS arcs FROM a JOIN d USING (node) GROUP BY a.shard_id")
+def _path_sink(spark, d):
+    import uuid
+
+    at = f"{shared_dir(spark)}/store-{uuid.uuid4().hex}"
+    GraphStore.build(graph(spark, d, G1), 4).write_path(at)
+    return spark.read.parquet(at).groupBy("shard_id").agg(F.count(F.lit(1)).alias("rows"), F.sum(F.size("nbr_w").cast("long")).alias("arcs"))
+
+
+@query("sage_epoch")
+def sage_epoch(spark, d, epochs: int = 1):
+    """An epoch over all core nodes in batches of 64, with the estimates of each batch on the fly."""
+    f = _features(spark, d).withColumn("y", (F.array_position(F.slice("x", 1, 4), F.array_max(F.slice("x", 1, 4))) - 1).cast("int"))
+    store = GraphStore.build(graph(spark, d, G5), 2)
+    _, log = train.fit_epochs(store, f, 64, 4, PushConfig(eps=1e-4), epochs=epochs)
+    return spark.createDataFrame([(e, i, n, round(float(a), 6), round(float(b), 6)) for e, i, n, a, b in log], "epoch long, batch long, roots long, loss double, accuracy double")
+
+
 @query("sage_training_accuracy")
 def sage(spark, d, roots: int = 64, steps: int = 8):
     """Training on a learnable target: which of four fixed dimensions is largest."""
     f = _features(spark, d).withColumn("y", (F.array_position(F.slice("x", 1, 4), F.array_max(F.slice("x", 1, 4))) - 1).cast("int"))
     r = _knn(spark, d, roots)
-    batch = materialize(mb.convert_batch(r.estimates(), r.store.edges, f), "batch")
+    batch = materialize(mb.pack_subgraphs(r.estimates(), r.store.edges, f), "batch")
     _, log = train.fit_sage(batch, 64, 4, steps=steps)
     return spark.createDataFrame([(i, round(float(a), 6), round(float(b), 6)) for i, (a, b) in enumerate(log)], "step long, loss double, accuracy double")
 
@@ -786,9 +879,9 @@ def _stream_succession(spark, d):
     return stream.drain(stream.succession(_stream(spark, d)), "succession").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("stream_ppr_arrivals", S.base(G4) + ", q AS (SELECT node AS query_id, node AS source FROM d WHERE node IN (SELECT user_id*4 FROM events WHERE event_id < 12))" + S.push(G4, 1, "CAST(1e-4 AS DOUBLE)")[S.push(G4, 1, "CAST(1e-4 AS DOUBLE)").index(", st AS ("):] + S.P)
+@query("stream_ppr_arrivals", S.base(G4) + ", q AS (SELECT node AS query_id, node AS source FROM d WHERE node IN (SELECT user_id*4 FROM events))" + S.push(G4, 1, "CAST(1e-4 AS DOUBLE)")[S.push(G4, 1, "CAST(1e-4 AS DOUBLE)").index(", st AS ("):] + S.P)
 def _stream_arrivals(spark, d):
-    """Every user of the events is a root, in ARRIVAL_BATCHES micro-batches; the SQL has those of the first 12 events only."""
+    """Every user of the events is a root, in ARRIVAL_BATCHES micro-batches."""
     import uuid
 
     store = GraphStore.build(graph(spark, d, G4), 2)

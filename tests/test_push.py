@@ -123,15 +123,92 @@ def test_partitioners_are_balanced_and_cut_less(spark):
     assert cut["multilevel_min_cut"] < 0.1 < cut["hash_partition"] and cut["label_propagation"] <= cut["hash_partition"] + 0.05
 
 
+def moved(df, name):
+    """Whether the plan exchanges the rows of the table scan of that name."""
+    lines = df._jdf.queryExecution().executedPlan().toString().splitlines()
+    at = max(i for i, x in enumerate(lines) if "FileScan" in x and name in x)
+    depth = len(lines[at]) - len(lines[at].lstrip(" :+-"))
+    for x in reversed(lines[:at]):
+        d = len(x) - len(x.lstrip(" :+-"))
+        if d < depth:
+            depth = d
+            if "Exchange" in x:
+                return True
+            if "Join" in x or "CoGroup" in x:
+                return False
+    return False
+
+
 def test_adjacency_is_not_moved(spark):
+    e = B.part_supplier(spark, SF)
+    store = GraphStore.build(e, 2)
+    front = store.locate(B.default_queries(e, 2)).select("query_id", "shard_id", "local_id").hint("merge")
+    joined = store.neighbors(front)
+    assert not moved(joined, "adjacency") and "Exchange" in joined._jdf.queryExecution().executedPlan().toString()
+    plain = front.join(store.adjacency.repartition(3).select("shard_id", "local_id", "nbr_w"), ["shard_id", "local_id"])
+    assert moved(plain, "adjacency")  # the probe sees an exchange where there is one
+    blocks, n = kernel_engine.shard_blocks(store, 200)
+    state = store.locate(B.default_queries(e, 2)).withColumn("r", F.lit(1.0))
+    assert n > 1 and not moved(kernel_engine.sharded_step(blocks, state, PushConfig(), n), "blocks")
+
+
+def test_small_frontiers_are_broadcast(spark):
+    e = B.part_supplier(spark, SF)
+    store = GraphStore.build(e, 2)
+    q = B.default_queries(e, 3)
+    front = store.locate(q).select("query_id", "shard_id", "local_id")
+    plan = store.neighbors(front, 3)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "PushedFilters: [" in plan and "In(local_id" in plan
+    a, b = ({(r.query_id, r.node): r.p for r in forward_push(store, q, PushConfig(eps=1e-4, small_frontier_rows=n)).estimates().collect()} for n in (0, 1000))
+    assert a.keys() == b.keys() and all(abs(a[k] - b[k]) < 1e-12 for k in a)
+
+
+def test_written_stores_open_whole(spark):
     e = B.part_supplier(spark, SF)
     store = GraphStore.build(e, 2)
     store.write("t_store", 4)
     opened = GraphStore.open(spark, "t_store")
-    front = store.locate(B.default_queries(e, 2)).select("query_id", "shard_id", "local_id").hint("merge")
-    plan = opened.neighbors(front)._jdf.queryExecution().executedPlan().toString()
-    scan = plan.index("t_store_adjacency")
-    assert plan[:scan].count("Exchange") <= plan.count("Exchange") and "Bucketed: true" in plan[scan:]
+    assert opened.shards == 2
+    assert sorted(map(tuple, opened.halo(1).collect())) == sorted(map(tuple, store.halo(1).collect()))
+    for t in ("adjacency", "assignment", "edges"):
+        spark.sql(f"DROP TABLE t_store_{t}")
+
+
+@pytest.mark.parametrize("cfg", [{}, {"threshold": "count"}, {"threshold": "absolute", "eps": 1e-3}, {"dangling": "self"}, {"dangling": "source"}])
+def test_sharded_kernel_is_the_synchronous_push(spark, cfg):
+    graph = "page_link" if "dangling" in cfg else "part_supplier"
+    e = B.GRAPHS[graph](spark, SF)
+    store, q, cfg = GraphStore.build(e, 3, chunk=8), B.default_queries(e, 3), PushConfig(**({"eps": 1e-4} | cfg))
+    want = {(r.query_id, r.node): r.p for r in forward_push(store, q, cfg).estimates().collect()}
+    got = {(r.query_id, r.node): r.p for r in kernel_engine.push_sharded(store, q, cfg, arcs=300).collect()}
+    assert want.keys() == got.keys() and all(abs(want[k] - got[k]) < 1e-12 for k in want)
+
+
+def test_super_nodes_have_a_first_piece(spark):
+    store = GraphStore.build(B.toy(spark, "star"), 2, chunk=1)
+    assert store.degrees().count() == 6 and store.chunked()
+    assert {r.deg for r in store.degrees().collect()} == {1, 5}
+
+
+@pytest.mark.parametrize("weighted", [False, True])
+def test_sampling_follows_the_weights(spark, weighted):
+    e = spark.createDataFrame([(0, 1, 1.0), (0, 2, 3.0), (0, 3, 4.0)], "src long, dst long, w double")
+    for chunk in (1, 4096):
+        store = GraphStore.build(e, 1, chunk=chunk)
+        at = spark.range(4000).select(F.col("id").alias("walk_id"), F.lit(0).cast("long").alias("node"))
+        n = {r.nxt: r["count"] / 4000 for r in store.sample_neighbor(at, 1, 5, weighted).groupBy("nxt").count().collect()}
+        want = {1: 1 / 8, 2: 3 / 8, 3: 1 / 2} if weighted else {1: 1 / 3, 2: 1 / 3, 3: 1 / 3}
+        assert all(abs(n[k] - want[k]) < 0.04 for k in want)
+
+
+def test_single_fetch_keeps_the_bound(spark):
+    e = B.toy(spark, "two_shards")
+    r = forward_push(GraphStore.build(e, 2), one(spark), PushConfig(eps=1e-2, fetch="single"))
+    p, wdeg = np.zeros(5), kernel_engine.collect_csr(e).wdeg
+    for x in r.estimates().collect():
+        p[x.node] = x.p
+    assert all(s["hot_rows"] >= 1 for s in r.steps)
+    assert (np.array(EXACT["two_shards"]) - p >= -1e-9).all() and (np.array(EXACT["two_shards"]) - p <= 1e-2 * wdeg + 1e-9).all()
 
 
 def test_gradients(spark):
@@ -161,9 +238,21 @@ def test_entry_without_the_subpackage(tmp_path):
 
     here = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     shutil.copytree(f"{here}/graphpush", tmp_path / "graphpush", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+    shutil.copytree(f"{here}/tests", tmp_path / "tests", ignore=shutil.ignore_patterns("llm", "__pycache__"))
     shutil.copy(f"{here}/__spark_entry__.py", tmp_path)
-    out = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; q = e.queries(); print(len(q), any(k.startswith('op') for k in q))"], cwd=tmp_path, capture_output=True, text=True)
-    assert out.stdout.split()[1:] == ["False"], out.stderr
+
+    def python(*args):
+        return subprocess.run([sys.executable, *args], cwd=tmp_path, capture_output=True, text=True)
+
+    out = python("-c", "import __spark_entry__ as e; q = e.queries(); print(len(q), any(k.startswith('op') for k in q))")
+    assert out.stdout.split()[1:] == ["False"] and int(out.stdout.split()[0]) > 100, out.stderr
+    out = python("-m", "pytest", "tests", "-q", "-x", "-k", "exact_answers or push_answers or scratch")
+    assert " passed" in out.stdout and "failed" not in out.stdout, out.stdout
+    # Something missing inside the subpackage is an error, not an absence.
+    (tmp_path / "graphpush" / "llm").mkdir()
+    (tmp_path / "graphpush" / "llm" / "__init__.py").write_text("import no_such_module\n")
+    out = python("-c", "import __spark_entry__")
+    assert "no_such_module" in out.stderr and out.returncode
 
 
 def test_weighted_degrees_cover_sinks(spark):

@@ -58,3 +58,32 @@ def test_workloads_run(spark):
 def test_ladder_needs_fewer_requests(spark):
     for x in workloads.run("w08_fetch_ladder", spark, SF, queries=2, cfg_eps=1e-2).collect():
         assert x.batched_requests <= x.node_requests and x.pushes > 0
+
+
+def test_accuracy_reaches_the_published_share(spark):
+    from graphpush.queries import QUERIES
+
+    rows = QUERIES["w02_accuracy"](spark, SF).collect()
+    assert len(rows) == 2 and all(r.queries == 16 and r.mean_overlap >= 0.97 for r in rows)
+
+
+def test_measures_move_as_reported(spark):
+    from graphpush.queries import QUERIES
+
+    rows = sorted(QUERIES["w03_eps_sweep"](spark, SF).collect(), key=lambda r: -r.eps)
+    assert [r.overlap for r in rows] == sorted(r.overlap for r in rows) and rows[3].overlap >= 0.97
+    assert [r.pushes for r in rows] == sorted(r.pushes for r in rows) and [r.max_error for r in rows] == sorted((r.max_error for r in rows), reverse=True)
+    ring = [r.touched for r in QUERIES["w15_locality"](spark, SF).collect() if r.graph == "ring"]
+    assert len(ring) == 3 and max(ring) < 30  # of 1,000 to 100,000 nodes
+    halo = sorted(QUERIES["w16_halo_width"](spark, SF).collect(), key=lambda r: r.hops)
+    assert halo[0].remote_degrees > 0 == halo[1].remote_degrees and halo[2].remote < halo[1].remote
+
+
+def test_an_epoch_covers_all_core_nodes(spark):
+    from graphpush.queries import QUERIES
+
+    log = QUERIES["sage_epoch"](spark, SF, epochs=2).orderBy("epoch", "batch").collect()
+    one = [r for r in log if r.epoch == 0]
+    assert sum(r.roots for r in one) == sum(r.roots for r in log if r.epoch == 1) > 64
+    mean = [sum(r.loss * r.roots for r in log if r.epoch == e) for e in (0, 1)]
+    assert mean[1] < mean[0]
