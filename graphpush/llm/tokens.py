@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .common import map_texts, table
 
-#: Bytes of pre-tokens and of stored counts that a worker keeps at once, and the longest pre-token that is kept.
-CACHE_BYTES, LONGEST_KEPT = 64 << 20, 256
+#: Bytes of pre-tokens and of stored counts that a worker keeps at once, and the longest pre-token that is kept (a count fits a byte).
+CACHE_BYTES, LONGEST_KEPT = 224 << 20, 250
 
 
 def vocabulary_path(name: str = "byte_bpe_50k.json") -> str:
@@ -60,8 +60,7 @@ class PrefixCounter:
         self.special = regex.compile("|".join(regex.escape(s) for s in sorted(special, key=len, reverse=True))) if special else None
         self.longest = max(map(len, self.tokens))
         self.pairs: dict[tuple[bytes, bytes], bool] = {}
-        self.known: dict[str, int] = {}
-        self.stored: dict[str, tuple[int, ...]] = {}
+        self.stored: dict[str, bytes] = {}
         self.kept = 0
 
     def _merged(self, data: bytes) -> list[bytes]:
@@ -90,34 +89,40 @@ class PrefixCounter:
 
     def piece(self, data: bytes) -> list[int]:
         """Counts of the tokens of every prefix of one pre-token (index: bytes)."""
-        tokens, n = self.tokens, len(data)
-        count, last = [0] * (n + 1), [b""] * (n + 1)
-        for i in range(1, n + 1):
-            for size in range(min(i, self.longest), 0, -1):
-                t = data[i - size : i]
+        tokens, pairs, stand, longest = self.tokens, self.pairs.get, self._stand, self.longest
+        count, last = [0], [b""]
+        for i in range(1, len(data) + 1):
+            at = i - longest if i > longest else 0
+            t = data[at:i]
+            while True:
                 if t in tokens:
-                    u = last[i - size]
-                    if not u or self._stand(u, t):
-                        count[i], last[i] = count[i - size] + 1, t
+                    u = last[at]
+                    if not u:
                         break
+                    ok = pairs((u, t))
+                    if stand(u, t) if ok is None else ok:
+                        break
+                at += 1
+                t = t[1:]
+            count.append(count[at] + 1)
+            last.append(t)
         return count
 
-    def counts(self, piece: str) -> tuple[int, ...]:
+    def counts(self, piece: str) -> bytes | list[int]:
         """Stored counts of a pre-token at each of its character ends."""
         got = self.stored.get(piece)
         if got is None:
-            by_byte = self.piece(piece.encode())
-            got = tuple(by_byte[k] for k in accumulate(len(c.encode()) for c in piece))
-            if len(got) == 3 and got and piece[0] == "'" and piece[1].isalpha():
-                got = (got[0], got[0] + self.counts(piece[1])[0], got[2])  # a cut contraction is two pre-tokens
-            if len(piece) <= LONGEST_KEPT:
+            got = self.piece(piece.encode())[1:]
+            if not piece.isascii():
+                got = [got[k - 1] for k in accumulate(len(c.encode()) for c in piece)]
+            if len(piece) == 3 and piece[0] == "'" and piece[1].isalpha():
+                got[1] = got[0] + self.counts(piece[1])[0]  # a cut contraction is two pre-tokens
+            if len(piece) <= LONGEST_KEPT and got[-1] < 256:
                 if self.kept > CACHE_BYTES:
                     self.stored.clear()
-                    self.known.clear()
                     self.kept = 0
-                self.kept += 200 + 12 * len(piece)  # the key, the tuple of shared small numbers, two table entries
-                self.stored[piece] = got
-                self.known[piece] = got[-1]
+                self.kept += 200 + 3 * len(piece)  # the key, the counts, their place in the table
+                got = self.stored[piece] = bytes(got)
         return got
 
     def _runs(self, text: str):
@@ -138,10 +143,9 @@ class PrefixCounter:
         return sum(1 if run is None else self._count(run) for _, run in self._runs(text))
 
     def _count(self, text: str) -> int:
-        known, total = self.known.get, 0
+        stored, total = self.stored.get, 0
         for p in self.pieces.findall(text):
-            c = known(p)
-            total += self.counts(p)[-1] if c is None else c
+            total += (stored(p) or self.counts(p))[-1]
         return total
 
     def prefixes(self, text: str | None) -> np.ndarray:
