@@ -1,6 +1,6 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-Throughput of the three engines follows the protocol of warm-up runs and a mean of runs, with fewer of each.
+One run of each after a warm-up of the kernel and frame engines, all engines at the same roots.
 """
 
 from __future__ import annotations
@@ -47,18 +47,20 @@ def main() -> None:
     csr = kernel_engine.collect_csr(edges)
     drain(kernel_engine.push_with_kernel(edges, few, cfg, csr))  # warm-up
     timed("kernel_push_q2048", lambda: drain(kernel_engine.push_with_kernel(edges, many, cfg, csr)))
+    timed("kernel_push_q16", lambda: drain(kernel_engine.push_with_kernel(edges, few, cfg, csr)))
+    timed("sharded_push_q16", lambda: drain(kernel_engine.push_sharded(store, few, cfg)))
     forward_push(store, few, cfg)
     for fetch in ("compress", "batch", "overlap"):
         timed(f"frame_push_{fetch}_q16", lambda: drain(forward_push(store, few, PushConfig(fetch=fetch)).estimates()))
-    q2 = materialize(B.default_queries(edges, 2), "q2")
-    timed("dense_push_q2", lambda: drain(dense.dense_push(edges, q2, cfg)))
-    timed("power_iteration_q2", lambda: drain(power.power_iteration(edges, q2)))
+    timed("dense_push_q16", lambda: drain(dense.dense_push(edges, few, cfg)))
+    timed("power_iteration_q16", lambda: drain(power.power_iteration(edges, few)))
     roots = few.selectExpr("query_id AS walk_id", "source AS node")
     timed("random_walk_10", lambda: drain(random_walk(store, roots, 10)))
     timed("dense_walk_10", lambda: drain(dense_walk(edges, roots, 10)))
     for name in ("graph_part_copurchase_edges", "adjacency_rows", "push_local_first", "minibatch_edges", "session_edges"):
         timed(name, lambda: drain(Q.QUERIES[name](spark, SF)))
-    rate = {"kernel_qps": round(2048 / took["kernel_push_q2048"], 2), "frame_qps": round(16 / took["frame_push_compress_q16"], 2), "dense_push_qps": round(2 / took["dense_push_q2"], 3), "power_qps": round(2 / took["power_iteration_q2"], 3)}
+    # The engines at the same 16 roots; the kernel engine at 2,048 as well, which is its throughput.
+    rate = {"kernel_qps": round(2048 / took["kernel_push_q2048"], 2)} | {f"{n}_qps_at_16": round(16 / took[k], 3) for n, k in (("kernel", "kernel_push_q16"), ("sharded", "sharded_push_q16"), ("frame", "frame_push_compress_q16"), ("dense_push", "dense_push_q16"), ("power", "power_iteration_q16"))}
     print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "throughput": rate, "sf": os.path.basename(SF.rstrip("/"))}))
 
 
