@@ -58,6 +58,18 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """Names for working columns that no column of ``df`` has in any case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def fold(doc_id: str, parts: int):
     """crc32 of the id's decimal text modulo ``parts``: the fold that held-out rows are defined by."""
     return F.crc32(F.col(doc_id).cast("string").cast("binary")) % parts

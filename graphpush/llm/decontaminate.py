@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_IDS, stored, table
+from .common import BROADCAST_IDS, stored, table, unused
 
 #: Most bytes of window hashes that are broadcast, and bytes that one of them takes in a hash table; beyond it the join shuffles hashes.
 BROADCAST_BYTES, KEY_BYTES = 96 << 20, 48
@@ -116,29 +116,26 @@ def remove_documents(docs: DataFrame, items: DataFrame, n: int = 10, min_hit: in
     found = hits(docs, items, n)
     places = found.select("doc_id", "text_key", F.explode(F.sequence("at", F.col("at") + F.col("len") - 1)).alias("p")).distinct()
     bad = places.groupBy("doc_id", "text_key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") >= min_hit)
-    bad = bad.select(F.col("doc_id").alias("__d"), F.col("text_key").alias("__k"))
-    return docs.join(bad, docs.doc_id.eqNullSafe(F.col("__d")) & (F.xxhash64(docs.text) == F.col("__k")), "left_anti")
+    d, k = unused(docs, "d", "k")
+    bad = bad.select(F.col("doc_id").alias(d), F.col("text_key").alias(k))
+    return docs.join(bad, docs.doc_id.eqNullSafe(F.col(d)) & (F.xxhash64(docs.text) == F.col(k)), "left_anti")
 
 
 def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
     """``docs`` with hit words, and the separators between two hit words, cut out of the text."""
     found = hits(docs, items, n)
-    per = (
-        found.select("doc_id", "text_key", F.explode(F.sequence("at", F.col("at") + F.col("len") - 1)).alias("p"))
-        .groupBy("doc_id", "text_key")
-        .agg(F.collect_set("p").alias("__p"))
-        .select(F.col("doc_id").alias("__d"), F.col("text_key").alias("__k"), "__p")
-    )
-    cols = docs.columns
-    joined = docs.join(per, docs.doc_id.eqNullSafe(F.col("__d")) & (F.xxhash64(docs.text) == F.col("__k")), "left")
+    d, k, p = unused(docs, "d", "k", "p")
+    places = found.select("doc_id", "text_key", F.explode(F.sequence("at", F.col("at") + F.col("len") - 1)).alias(p))
+    per = places.groupBy("doc_id", "text_key").agg(F.collect_set(p).alias(p)).select(F.col("doc_id").alias(d), F.col("text_key").alias(k), p)
+    joined = docs.join(per, docs.doc_id.eqNullSafe(F.col(d)) & (F.xxhash64(docs.text) == F.col(k)), "left")
     # A leading separator makes piece i of ``gaps`` the one before word i.
     kept = F.filter(
-        F.transform(F.regexp_extract_all(F.col("text"), F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*"), F.lit(0)), lambda w, i: F.when(~F.array_contains("__p", i + 1), w)),
+        F.transform(F.regexp_extract_all(F.col("text"), F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*"), F.lit(0)), lambda w, i: F.when(~F.array_contains(p, i + 1), w)),
         lambda w: w.isNotNull(),
     )
     lead = F.regexp_extract("text", r"^[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*", 0)
-    text = F.when(F.col("__p").isNull(), F.col("text")).otherwise(F.concat(lead, F.array_join(kept, "")))
-    return joined.withColumn("text", text).select(*cols)
+    text = F.when(F.col(p).isNull(), F.col("text")).otherwise(F.concat(lead, F.array_join(kept, "")))
+    return joined.select(*[text.alias("text") if c == "text" else docs[f"`{c}`"] for c in docs.columns])
 
 
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_IDS, Rolling, chunks, components, forest, mix64, sliced, stored, table
+from .common import BROADCAST_IDS, Rolling, chunks, components, forest, mix64, sliced, stored, table, unused
 
 #: Most frequent tokens that the orders put last (a fixed-size broadcast).
 HOT_TOKENS = 1 << 21
@@ -447,8 +447,9 @@ def join(docs: DataFrame, n: int = 5, percent: int = 80, orders: int = 3) -> Dat
 
 def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with the smallest doc_id of each component; rows without a doc_id stay."""
-    gone = join(docs.where(F.col("doc_id").isNotNull()), n, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("__gone"))
-    return docs.join(gone, docs.doc_id == F.col("__gone"), "left_anti")
+    name = unused(docs, "gone")[0]
+    gone = join(docs.where(F.col("doc_id").isNotNull()), n, percent).where("doc_id <> component_id").select(F.col("doc_id").alias(name))
+    return docs.join(gone, docs.doc_id == F.col(name), "left_anti")
 
 
 def op2_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,11 +7,13 @@ UTF-8 text and never cross documents.
 Every string is assigned to one anchor in it: the ``gram``-byte piece with the
 smallest hash (the first of equals), which depends on the string's bytes alone,
 so equal strings have equal anchors at equal places. Strings of one anchor
-occurrence are consecutive and form one context. Pass one finds the anchors that
-two documents share, as a bit table of bounded size (its false positives cost
-time only). Pass two groups the contexts of shared anchors; contexts that are
-equal as a whole need no sorting; the strings of the others are sorted as
-suffixes to depth ``length`` and runs of equal ones give the smallest document.
+occurrence are consecutive and form one context. The texts are written as runs of
+about PIECE bytes. Pass one brings the anchors of all runs together by bucket and
+sends each run a bit for each of its anchors that two documents share (anchors
+that meet in 32 bits of a bucket cost time only); nothing of it reaches the
+driver. Pass two groups the contexts of shared anchors; contexts that are equal
+as a whole need no sorting; the strings of the others are sorted as suffixes to
+depth ``length`` and runs of equal ones give the smallest document.
 
 Defined results: null texts are empty; texts shorter than ``length`` bytes keep
 all; rows without doc_id are neither removed nor counted; repeated rows of one
@@ -33,8 +35,8 @@ from pyspark.sql import functions as F
 from .common import Rolling, mix64, release, sliced, stored, table
 from .suffixes import suffix_order
 
-#: Bytes handled at once in a worker, anchors and context bytes of one reduce group, most bits of the table.
-PIECE, GROUP_ANCHORS, GROUP_BYTES, MOST_BITS = 1 << 20, 1_000_000, 5_000_000, 1 << 30
+#: Bytes handled at once in a worker, anchors and context bytes of one reduce group.
+PIECE, GROUP_ANCHORS, GROUP_BYTES = 1 << 20, 4_000_000, 5_000_000
 
 
 class Anchors:
@@ -73,17 +75,17 @@ class Anchors:
         return raw, h[p[head]], at[head], np.diff(np.r_[head, len(at)]), d[head]
 
 
-def _pieces(batches: Iterator[pa.RecordBatch], length: int):
-    """Runs of (doc_id, text key, offset, bytes) of about PIECE bytes; long texts overlap by ``length - 1``."""
+def _pieces(batches: Iterator[pa.RecordBatch], length: int, most: int):
+    """Runs of (doc_id, text key, offset, bytes) of about ``most`` bytes; long texts overlap by ``length - 1``."""
     run, size = [], 0
     for batch in sliced(batches):
         for doc, key, text in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
             data = (text or "").encode()
-            for at in range(0, max(1, len(data) - length + 1), PIECE):
-                piece = data[at : at + PIECE + length - 1]
+            for at in range(0, max(1, len(data) - length + 1), most):
+                piece = data[at : at + most + length - 1]
                 run.append((doc, key, at, piece))
                 size += len(piece)
-                if size >= PIECE:
+                if size >= most:
                     yield run
                     run, size = [], 0
     if run:
@@ -94,46 +96,91 @@ def _docs(docs: DataFrame) -> DataFrame:
     return docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("key"), "text")
 
 
-def _shared(docs: DataFrame, length: int, gram: int, buckets: int, bits: int) -> list[bytes]:
-    """Bit tables, by bucket, of the anchors that occur in two documents; an anchor travels as its place in the table."""
+def _runs(docs: DataFrame, length: int) -> DataFrame:
+    """The pieces of the texts as a written table of runs: both passes then see the same runs under the same numbers."""
+    most = PIECE
+
+    def pack(batches):
+        from pyspark import TaskContext
+
+        number = TaskContext.get().partitionId() << 32
+        squeeze = zstandard.ZstdCompressor(level=1).compress
+        for i, run in enumerate(_pieces(batches, length, most)):
+            doc, key, at = (np.array([x[k] for x in run], np.int64).tobytes() for k in range(3))
+            size = np.array([len(x[3]) for x in run], np.int64).tobytes()
+            yield pa.RecordBatch.from_arrays([pa.array([number + i]), *(pa.array([x], pa.binary()) for x in (doc, key, at, size, squeeze(b"".join(x[3] for x in run))))], names=["run", "doc", "key", "at", "size", "text"])
+
+    return stored(docs.mapInArrow(pack, "run long, doc binary, key binary, at binary, size binary, text binary"), "repeat-runs")
+
+
+def _unpacked(batches: Iterator[pa.RecordBatch]):
+    """(batch, row, run number, doc ids, text keys, offsets, sizes, pieces) of each run."""
+    expand = zstandard.ZstdDecompressor().decompress
+    for batch in batches:
+        for i in range(batch.num_rows):
+            run, *packed, text = (batch.column(batch.schema.get_field_index(c))[i].as_py() for c in ("run", "doc", "key", "at", "size", "text"))
+            doc, key, at, size = (np.frombuffer(x, np.int64) for x in packed)
+            text, ends = expand(text), np.cumsum(size)
+            yield batch, i, run, doc, key, at, size, [text[e - n : e] for e, n in zip(ends.tolist(), size.tolist(), strict=True)]
+
+
+def _distinct(h: np.ndarray, d: np.ndarray, buckets: int):
+    """A run's distinct anchors by bucket and place in it: (bucket, place, whether two documents of the run hold it, number of each occurrence)."""
+    name = (h % np.uint64(buckets)) << np.uint64(32) | (h // np.uint64(buckets)) & np.uint64(0xFFFFFFFF)
+    name, back = np.unique(name, return_inverse=True)
+    low, high = np.full(len(name), np.iinfo(np.int64).max), np.full(len(name), np.iinfo(np.int64).min)
+    np.minimum.at(low, back, d)
+    np.maximum.at(high, back, d)
+    return (name >> np.uint64(32)).astype(np.int64), (name & np.uint64(0xFFFFFFFF)).astype(np.uint32), high > low, back
+
+
+def _shared(runs: DataFrame, length: int, gram: int, buckets: int) -> DataFrame:
+    """(run, found): for each run that has anchors of two documents, its (bucket, flags) in the order of ``_distinct``."""
 
     def emit(batches):
         anchors = Anchors(length, gram)
-        for run in _pieces(batches, length):
-            _, h, _, _, d = anchors.find([x[3] for x in run])
+        for _, _, run, doc, _, _, _, data in _unpacked(batches):
+            _, h, _, _, d = anchors.find(data)
             if not len(h):
                 continue
-            h = h.astype(np.uint64)
-            pair = np.lexsort((d, h))
-            h, d = h[pair], d[pair]
-            once = np.r_[True, (h[1:] != h[:-1]) | (d[1:] != d[:-1])]
-            h, c = np.unique(h[once], return_counts=True)
-            part = (h % np.uint64(buckets)).astype(np.int64)
-            order = np.argsort(part, kind="stable")
-            h, c, part = (h[order] // np.uint64(buckets) % np.uint64(bits)).astype(np.uint32), c[order] > 1, part[order]
+            part, place, many, _ = _distinct(h.astype(np.uint64), doc[d], buckets)
             cut = np.flatnonzero(np.diff(part)) + 1
             yield pa.RecordBatch.from_arrays(
-                [pa.array(part[np.r_[0, cut]]), pa.array([x.tobytes() for x in np.split(h, cut)], pa.binary()), pa.array([np.packbits(x).tobytes() for x in np.split(c, cut)], pa.binary())], names=["bucket", "anchors", "many"]
+                [
+                    pa.array(part[np.r_[0, cut]]),
+                    pa.array(np.full(len(cut) + 1, run)),
+                    pa.array(np.full(len(cut) + 1, doc.min())),
+                    pa.array(np.full(len(cut) + 1, doc.max())),
+                    pa.array([x.tobytes() for x in np.split(place, cut)], pa.binary()),
+                    pa.array([np.packbits(x).tobytes() for x in np.split(many, cut)], pa.binary()),
+                ],
+                names=["bucket", "run", "lo", "hi", "anchors", "many"],
             )
 
     def meet(group: pa.Table) -> pa.Table:
-        b = group.column("bucket")[0].as_py()
-        hs = [np.frombuffer(x, np.uint32) for x in group.column("anchors").to_pylist()]
-        many = [np.unpackbits(np.frombuffer(x, np.uint8), count=len(h)).astype(np.int64) for x, h in zip(group.column("many").to_pylist(), hs, strict=True)]
-        h, m = np.concatenate(hs), np.concatenate(many)
-        order = np.argsort(h, kind="stable")
-        h, m = h[order], m[order]
-        head = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
-        count = np.add.reduceat(m + 1, head)
-        flags = np.zeros(bits, bool)
-        flags[h[head][count > 1]] = True
-        return pa.table({"bucket": [b], "bits": [np.packbits(flags).tobytes()]})
-
-    rows = docs.mapInArrow(emit, "bucket long, anchors binary, many binary").groupBy("bucket").applyInArrow(meet, "bucket long, bits binary").collect()
-    out = [b""] * buckets
-    for r in rows:
-        out[r["bucket"]] = bytes(r["bits"])
-    return out
+        # Runs of one and the same document (a long text) do not make an anchor shared.
+        group = group.combine_chunks()
+        places = [np.frombuffer(x, np.uint32) for x in group.column("anchors").to_pylist()]
+        size = np.array([len(x) for x in places])
+        many = np.concatenate([np.unpackbits(np.frombuffer(x, np.uint8), count=n) for x, n in zip(group.column("many").to_pylist(), size, strict=True)]).astype(bool)
+        lo, hi = (np.repeat(group.column(c).to_numpy(), size) for c in ("lo", "hi"))
+        place, back = np.unique(np.concatenate(places), return_inverse=True)
+        first, last = np.full(len(place), np.iinfo(np.int64).max), np.full(len(place), np.iinfo(np.int64).min)
+        np.minimum.at(first, back, lo)
+        np.maximum.at(last, back, hi)
+        times = np.bincount(back, minlength=len(place))
+        both = np.zeros(len(place), bool)
+        both[back[many]] = True
+        flags = np.split((both | (times > 1) & (last > first))[back], np.cumsum(size)[:-1])
+        some = np.array([i for i, x in enumerate(flags) if x.any()], np.int64)
+        return pa.table(
+            {"run": group.column("run").take(some), "bucket": group.column("bucket").take(some), "flags": pa.array([np.packbits(flags[i]).tobytes() for i in some], pa.binary())},
+            schema=pa.schema([("run", pa.int64()), ("bucket", pa.int64()), ("flags", pa.binary())]),
+        )
+
+    rows = runs.mapInArrow(emit, "bucket long, run long, lo long, hi long, anchors binary, many binary")
+    flags = stored(rows.groupBy("bucket").applyInArrow(meet, "run long, bucket long, flags binary"), "repeat-flags")
+    return flags.groupBy("run").agg(F.collect_list(F.struct("bucket", "flags")).alias("found"))  # bounded by the run's own anchors
 
 
 def _context_hashes(buf: np.ndarray, at: np.ndarray, size: np.ndarray) -> np.ndarray:
@@ -196,47 +243,38 @@ def _within(sizes: np.ndarray) -> np.ndarray:
 
 def spans(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
     """(doc_id, key, start, end): spans of bytes to remove; spans of a document may overlap."""
-    base = _docs(docs)
     volume = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    expect = volume * 2 // (length - gram + 2) + 1
-    buckets = int(expect // GROUP_ANCHORS) + 1
-    bits = min(MOST_BITS, 1 << int(2 * expect).bit_length()) // buckets // 64 * 64 + 64
-    shared = docs.sparkSession.sparkContext.broadcast(_shared(base, length, gram, buckets, bits))
+    buckets = int(volume * 2 // (length - gram + 2) // GROUP_ANCHORS) + 1
     groups = int(volume // GROUP_BYTES) + 1
+    runs = _runs(_docs(docs), length)
+    marked = runs.join(_shared(runs, length, gram, buckets).hint("shuffle_hash"), "run")
     release(docs.sparkSession)
 
     def emit(batches):
         anchors = Anchors(length, gram)
-        flags = [np.frombuffer(x, np.uint8) for x in shared.value]
-        size = [len(x) for x in flags]
-        base_at = np.cumsum([0, *size[:-1]])
-        table_ = np.concatenate(flags) if flags else np.zeros(0, np.uint8)
-        empty = np.array(size) == 0
-        for run in _pieces(batches, length):
-            raw, h, s, n, d = anchors.find([x[3] for x in run])
-            if not len(h):
-                continue
+        squeeze = zstandard.ZstdCompressor(level=1).compress
+        for batch, row, _, doc, key, offset, size, data in _unpacked(batches):
+            raw, h, s, n, d = anchors.find(data)
             h = h.astype(np.uint64)
-            b = (h % np.uint64(buckets)).astype(np.int64)
-            bit = (h // np.uint64(buckets) % np.uint64(bits)).astype(np.int64)
-            ok = np.flatnonzero(~empty[b])
-            ok = ok[(table_[base_at[b[ok]] + bit[ok] // 8] >> (7 - bit[ok] % 8)) & 1 == 1]
+            bucket, _, many, back = _distinct(h, doc[d], buckets)
+            open_ = np.zeros(len(many), bool)
+            for x in batch.column(batch.schema.get_field_index("found"))[row].as_py():
+                i, j = np.searchsorted(bucket, [x["bucket"], x["bucket"] + 1])
+                open_[i:j] = np.unpackbits(np.frombuffer(x["flags"], np.uint8), count=j - i)
+            ok = np.flatnonzero(open_[back])
             if not len(ok):
                 continue
             h, s, n, d = h[ok], s[ok], n[ok], d[ok]
             part = (mix64(h) % np.uint64(groups)).astype(np.int64)
             order = np.argsort(part, kind="stable")
             h, s, n, d, part = h[order], s[order], n[order], d[order], part[order]
-            begin = np.cumsum([0, *[len(x[3]) for x in run[:-1]]])
-            doc, key = np.array([x[0] for x in run], np.int64), np.array([x[1] for x in run], np.int64)
-            start = s - begin[d] + np.array([x[2] for x in run], np.int64)[d]
+            start = s - (np.cumsum(size) - size)[d] + offset[d]
             size_ = n + length - 1
             text = raw[np.repeat(s, size_) + _within(size_)]
             cut = np.flatnonzero(np.diff(part)) + 1
             edge = np.r_[0, np.cumsum(size_)]
             lo, hi = np.r_[0, cut], np.r_[cut, len(part)]
             cols = ([x[i:j].tobytes() for i, j in zip(lo, hi, strict=True)] for x in (h, doc[d], key[d], start, n.astype(np.int32)))
-            squeeze = zstandard.ZstdCompressor(level=1).compress
             ctx = [squeeze(text[edge[i] : edge[j]].tobytes()) for i, j in zip(lo, hi, strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(part[lo]), *(pa.array(c, pa.binary()) for c in cols), pa.array(ctx, pa.binary())], names=["part", "h", "doc", "key", "start", "n", "ctx"])
 
@@ -257,7 +295,7 @@ def spans(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
         top = np.flatnonzero(other | np.r_[True, s[1:] + shift[1:] > far[:-1]][: len(i)])
         return pa.table({"doc_id": d[top], "key": k[top], "start": s[top], "end": np.maximum.reduceat(e, top) if len(i) else e})
 
-    rows = base.mapInArrow(emit, "part long, h binary, doc binary, key binary, start binary, n binary, ctx binary")
+    rows = marked.mapInArrow(emit, "part long, h binary, doc binary, key binary, start binary, n binary, ctx binary")
     return rows.groupBy("part").applyInArrow(settle, "doc_id long, key long, start long, end long")
 
 
@@ -273,12 +311,14 @@ def merged(starts, ends) -> list[tuple[int, int]]:
 
 
 def _with_spans(docs: DataFrame, length: int, gram: int, *columns: str) -> DataFrame:
-    """``columns``, starts, ends and text of every document."""
+    """(row of ``columns``, starts, ends, text) of every document."""
     per = stored(spans(docs, length, gram), "repeat-spans")
     release(docs.sparkSession)
-    per = per.groupBy(F.col("doc_id").alias("__d"), F.col("key").alias("__k")).agg(F.collect_list(F.struct("start", "end")).alias("__x"))
-    per = per.select("__d", "__k", F.col("__x.start").alias("__s"), F.col("__x.end").alias("__e"))
-    return docs.withColumn("__key", F.xxhash64("text")).join(per, (F.col("doc_id").cast("long") == F.col("__d")) & (F.col("__key") == F.col("__k")), "left").select(*columns, "__s", "__e", "text")
+    per = per.groupBy("doc_id", "key").agg(F.collect_list(F.struct("start", "end")).alias("x"))
+    per = per.select(F.struct("doc_id", "key").alias("at"), F.col("x.start").alias("starts"), F.col("x.end").alias("ends"))
+    # The rest of the row travels as one struct, so that no column of it can clash with a working column.
+    rows = docs.select(F.struct(*[docs[f"`{c}`"] for c in columns]).alias("row"), F.struct(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("key")).alias("of"), "text")
+    return rows.join(per, F.col("of") == F.col("at"), "left").select("row", "starts", "ends", "text")
 
 
 def report(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
@@ -299,7 +339,7 @@ def report(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3], pa.string())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return _with_spans(docs, length, gram, "doc_id").mapInArrow(run, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return _with_spans(docs, length, gram, "doc_id").select("row.doc_id", "starts", "ends", "text").mapInArrow(run, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def remove(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
@@ -322,8 +362,8 @@ def remove(docs: DataFrame, length: int = 50, gram: int = 19) -> DataFrame:
 
         return pd.Series(out, dtype=object)
 
-    joined = _with_spans(docs, length, gram, *[c for c in cols if c != "text"])
-    return joined.withColumn("text", cut_text("__s", "__e", "text")).select(*cols)
+    joined = _with_spans(docs, length, gram, *cols)
+    return joined.select(*[cut_text("starts", "ends", "text").alias("text") if c == "text" else F.col("row")[c].alias(c) for c in cols])
 
 
 def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

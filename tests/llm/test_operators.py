@@ -61,7 +61,11 @@ def test_jaccard_against_all_pairs(spark, monkeypatch, crowd):
     assert jaccard.join(docs(spark, []), 5).count() == 0
 
 
-def test_repeats_against_all_windows(spark):
+@pytest.mark.parametrize(("piece", "anchors"), [(1 << 20, 4_000_000), (150, 20)])
+def test_repeats_against_all_windows(spark, monkeypatch, piece, anchors):
+    monkeypatch.setattr(repeats, "PIECE", piece)
+    monkeypatch.setattr(repeats, "GROUP_ANCHORS", anchors)
+    monkeypatch.setattr(repeats, "GROUP_BYTES", 200 * anchors)
     r = random.Random(5)
     passage = "".join(r.choice("abc é") for _ in range(90))
     ts = [None, "", "short", passage, "x" + passage[:70] + "y" * 60, passage + "tail", "y" * 200] + [t for t in texts(20) if t]
