@@ -47,10 +47,16 @@ def stored(df: DataFrame, name: str) -> DataFrame:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of plans that are no longer referenced."""
-    gc.collect()
-    time.sleep(1)  # dropped Python handles reach the JVM by a background thread
-    spark.sparkContext._jvm.System.gc()
+    """Ask Spark to drop the shuffle files of plans that are no longer referenced.
+
+    Spark drops them when the driver's JVM collects their handles. What a listener or a writer has just let go of
+    survives one collection, so there are two, each after a second for dropped Python handles to reach the JVM.
+    Disk use alone depends on it, no result does.
+    """
+    for _ in range(2):
+        gc.collect()
+        time.sleep(1)
+        spark.sparkContext._jvm.System.gc()
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
