@@ -30,10 +30,10 @@ def max_abs_error(approx: DataFrame, truth: DataFrame) -> DataFrame:
     return compare(approx, truth).groupBy("query_id").agg(F.max(F.abs(F.col("pa") - F.col("pb"))).alias("max_error"))
 
 
-def bound_violations(result: PushResult, truth: DataFrame, slack: float = 1e-9) -> DataFrame:
-    """Nodes whose exact value lies outside [p, p + eps d_w]; none on symmetric graphs."""
+def bound_violations(result: PushResult, truth: DataFrame, slack: float = 1e-9, p: DataFrame | None = None) -> DataFrame:
+    """Nodes whose exact value lies outside [p, p + eps d_w]; none on symmetric graphs. ``p``: the estimates if they are at hand."""
     deg = result.store.adjacency.where("chunk = 0").select("node", "wdeg")
-    c = compare(result.estimates(), truth).join(deg, "node")
+    c = compare(result.estimates() if p is None else p, truth).join(deg, "node")
     gap = F.col("pb") - F.col("pa")
     return c.where((gap < -slack) | (gap > F.lit(result.config.eps) * F.col("wdeg") + slack))
 
