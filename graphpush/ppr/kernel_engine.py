@@ -3,6 +3,8 @@ blocks of a sharded one, and shard-local rounds."""
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Observation
@@ -15,6 +17,8 @@ from .kernel import Csr, Scratch, arcs_of, frontier_push
 
 #: Arcs of a block (24 bytes each), and messages that a kernel holds at once.
 BLOCK_ARCS, MESSAGES = 4_000_000, 2_000_000
+#: Most arcs that a worker pushes over by itself in a round of shards.
+ROUND_ARCS = 2_000_000
 
 
 def collect_csr(edges: DataFrame, budget: int = 512 * 1024 * 1024) -> Csr:
@@ -26,6 +30,13 @@ def collect_csr(edges: DataFrame, budget: int = 512 * 1024 * 1024) -> Csr:
     return Csr(*(t.column(c).to_numpy() for c in ("src", "dst", "w")))
 
 
+def fits_whole(edges: DataFrame, cfg: PushConfig) -> bool:
+    """Whether the graph (24 bytes an arc) is within the budget and within a third of what the driver may collect, as it makes copies."""
+    said = re.fullmatch(r"(\d+)([kmgt]?)b?", edges.sparkSession.conf.get("spark.driver.maxResultSize", "1g").strip().lower())
+    most = int(said[1]) << 10 * " kmgt".index(said[2] or " ") if said else 1 << 30
+    return edges.count() * 24 <= min(cfg.kernel_budget_bytes, most // 3 or cfg.kernel_budget_bytes)  # 0: no limit
+
+
 def push_with_kernel(edges: DataFrame, queries: DataFrame, cfg: PushConfig = PushConfig(), csr: Csr | None = None, tasks: int | None = None) -> DataFrame:
     """(query_id, source, node, p): a query runs whole in one of ``tasks`` tasks over a broadcast graph of checked size."""
     spark = edges.sparkSession
@@ -172,18 +183,19 @@ def push_sharded(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushCo
 
 def push_kernel(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushConfig()) -> DataFrame:
     """Estimates by the kernel engine: the graph broadcast whole if its checked size is within the budget, else by shards."""
-    whole = store.edges is not None and cfg.threshold == "weighted" and store.edges.count() * 24 <= cfg.kernel_budget_bytes
+    whole = store.edges is not None and cfg.threshold == "weighted" and fits_whole(store.edges, cfg)
     return push_with_kernel(store.edges, queries, cfg) if whole else push_sharded(store, queries, cfg)
 
 
-def push_by_rounds(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushConfig(), max_rounds: int = 500) -> DataFrame:
+def push_by_rounds(store: GraphStore, queries: DataFrame, cfg: PushConfig = PushConfig(), max_rounds: int = 500, arcs: int | None = None) -> DataFrame:
     """(query_id, source, node, p): every shard pushes its own nodes until quiet, then residual at halo nodes moves to its owner.
 
     Shuffles follow the number of shard crossings of the mass; the shards, prepared once, stay in their buckets. A
-    shard's arrays have to fit one worker; the digits differ from the synchronous schedule within the same bound.
+    shard of more than ROUND_ARCS arcs is dealt to blocks that push like shards of their own, so that a worker holds a
+    block and not a shard; the digits differ from the synchronous schedule within the same bound.
     """
     alpha, eps = cfg.alpha, cfg.eps
-    blocks, _ = shard_blocks(store, 1 << 62)
+    blocks, n = shard_blocks(store, arcs or ROUND_ARCS)
     state = materialize(store.locate(queries).select("query_id", "shard_id", "local_id", F.lit(1.0).alias("r"), F.lit(0.0).alias("p")), "rounds")
 
     def local(block: pa.Table, rows: pa.Table) -> pa.Table:
@@ -222,7 +234,7 @@ def push_by_rounds(store: GraphStore, queries: DataFrame, cfg: PushConfig = Push
 
     for _ in range(max_rounds):
         seen = Observation()
-        dealt = state.withColumn("block", F.lit(0))
+        dealt = state.withColumn("block", F.pmod("local_id", F.lit(n)).cast("int"))
         moved = blocks.groupBy("shard_id", "block").cogroup(dealt.groupBy("shard_id", "block")).applyInArrow(local, "query_id long, shard_id int, local_id int, r double, p double, kind int")
         moved = moved.observe(seen, F.sum("kind").alias("pushed"))
         state = materialize(moved.groupBy("query_id", "shard_id", "local_id").agg(F.sum("r").alias("r"), F.sum("p").alias("p")), "rounds")
