@@ -105,8 +105,28 @@ def _greedy(n: int, src, dst, w, weight, k: int, balance: float) -> np.ndarray:
     return part
 
 
+#: Nodes that one task pairs around a hub.
+LEAVES = 500_000
+
+
+def _siblings(e: DataFrame, match: DataFrame, limit: float, deals: int) -> DataFrame:
+    """``match`` (node, up, weight, alone) with nodes left alone paired with another one of the same heaviest neighbour.
+
+    Around a hub the heavy-edge matching takes one leaf a level; its other leaves have no edge among them, but belong
+    together as much. Of a hub's leaves, in order of weight, each two neighbours make a pair as far as ``limit`` goes.
+    """
+    lone = match.where("alone").select(F.col("node").alias("src"), "weight")
+    hub = e.join(lone, "src").groupBy("src", "weight").agg(F.max_by("dst", F.struct("w", -F.col("dst"))).alias("hub"))
+    order = Window.partitionBy("hub", F.pmod(F.xxhash64("src"), F.lit(deals))).orderBy("weight", "src")
+    i = F.row_number().over(order)
+    back, ahead = F.struct(F.lag("src").over(order).alias("node"), F.lag("weight").over(order).alias("weight")), F.struct(F.lead("src").over(order).alias("node"), F.lead("weight").over(order).alias("weight"))
+    two = hub.select(F.col("src").alias("node"), "weight", F.when(i % 2 == 0, back).otherwise(ahead).alias("other"))
+    two = two.where("other.node IS NOT NULL").where(F.col("weight") + F.col("other.weight") <= limit)
+    return match.join(two.select("node", F.least("node", "other.node").alias("pair")), "node", "left").select("node", F.coalesce("pair", "up").alias("up"), "weight")
+
+
 def multilevel_min_cut(edges: DataFrame, k: int, balance: float = 1.05, coarse: int = 2000, levels: int = 12) -> DataFrame:
-    """Heavy-edge matching contracts the graph until ``coarse`` nodes are left; those are cut on the driver
+    """Heavy-edge matching, then pairs of leaves of one hub, contract the graph until ``coarse`` nodes are left; those are cut on the driver
     (a graph of that bounded size) and the cut is projected back, with a refinement pass on every level.
     """
     e = materialize(edges.where("src <> dst").groupBy("src", "dst").agg(F.sum("w").alias("w")), "level")
@@ -120,7 +140,8 @@ def multilevel_min_cut(edges: DataFrame, k: int, balance: float = 1.05, coarse:
         pick = sized.groupBy("src").agg(F.max_by("dst", F.struct("w", tie, -F.col("dst"))).alias("to"))
         p, q = pick.alias("p"), pick.alias("q")
         pairs = p.join(q, (F.col("p.to") == F.col("q.src")) & (F.col("q.to") == F.col("p.src"))).select(F.col("p.src").alias("node"), F.least("p.src", "p.to").alias("up"))
-        m = materialize(size.join(pairs, "node", "left").select("node", F.coalesce("up", "node").alias("up"), "weight"), "match")
+        m = materialize(size.join(pairs, "node", "left").select("node", F.coalesce("up", "node").alias("up"), "weight", F.col("up").isNull().alias("alone")), "match")
+        m = materialize(_siblings(e, m, limit, 1 + n // LEAVES), "match")
         graphs.append((e, size))
         maps.append(m.select("node", "up"))
         size = materialize(m.groupBy(F.col("up").alias("node")).agg(F.sum("weight").alias("weight")), "sizes")
