@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -10,7 +12,7 @@ from pyspark.sql import functions as F
 from ..graph.store import GraphStore
 from ..ppr import kernel_engine
 from ..ppr.config import PushConfig
-from ..session import materialize
+from ..session import materialize, shared_dir
 from .minibatch import pack_subgraphs
 
 
@@ -94,26 +96,41 @@ def fit_sage(batch: DataFrame, dim: int, classes: int, hidden: int = 16, steps:
     return adam.p, log
 
 
-def batches(store: GraphStore, size: int = 64, seed: int = 0) -> list[DataFrame]:
-    """Roots (query_id, source) of about ``size`` nodes a batch, which together are all core nodes with arcs, dealt by a hash."""
+#: Roots whose estimates and subgraphs are made in one go.
+WAVE_ROOTS = 20_000
+
+
+def dealt(store: GraphStore, size: int = 64, seed: int = 0) -> tuple[DataFrame, int]:
+    """(query_id, source, batch) of all core nodes with arcs, dealt to batches of about ``size`` by a hash; and the number of batches."""
     nodes = materialize(store.adjacency.where("chunk = 0 AND deg > 0").select(F.col("node").alias("query_id"), F.col("node").alias("source")), "core")
     n = max(1, -(-nodes.count() // size))
-    dealt = materialize(nodes.withColumn("batch", F.pmod(F.xxhash64("source", F.lit(seed)), F.lit(n)).cast("int")).repartition("batch").sortWithinPartitions("batch"), "batches")
-    return [dealt.where(F.col("batch") == i).select("query_id", "source") for i in range(n)]
+    return materialize(nodes.withColumn("batch", F.pmod(F.xxhash64("source", F.lit(seed)), F.lit(n)).cast("int")), "batches"), n
 
 
 def fit_epochs(store: GraphStore, features: DataFrame, dim: int, classes: int, cfg: PushConfig, size: int = 64, k: int = 20, hidden: int = 16, epochs: int = 1, rate: float = 0.02, seed: int = 0):
-    """(parameters, [(epoch, batch, roots, mean loss, accuracy)]): each batch gets its estimates on the fly, then its
-    subgraphs, then one synchronised gradient step; an epoch goes over all core nodes.
+    """(parameters, [(epoch, batch, roots, mean loss, accuracy)]): every batch one synchronised gradient step; an epoch
+    goes over all core nodes. Estimates and subgraphs do not depend on the parameters, so those of many batches (about
+    WAVE_ROOTS roots) are made together and written by batch, and a step reads its own batch alone.
     """
     adam, log = Adam(init(dim, hidden, classes, seed), rate), []
-    csr = kernel_engine.collect_csr(store.edges, cfg.kernel_budget_bytes) if store.edges.count() * 24 <= cfg.kernel_budget_bytes else None
+    spark = store.edges.sparkSession
+    whole = kernel_engine.fits_whole(store.edges, cfg)
+    csr = kernel_engine.collect_csr(store.edges, cfg.kernel_budget_bytes) if whole else None
     for epoch in range(epochs):
-        for i, roots in enumerate(batches(store, size, seed + epoch)):
-            p = kernel_engine.push_with_kernel(store.edges, roots, cfg, csr) if csr else kernel_engine.push_sharded(store, roots, cfg)
-            rows = materialize(pack_subgraphs(materialize(p, "batch-ppr"), store.edges, features, k), "batch")
-            loss, hits, g, n = gradients(rows, adam.p)
-            if n:
-                log.append((epoch, i, n, loss / n, hits / n))
-                adam.step(g, n)
+        roots, n = dealt(store, size, seed + epoch)
+        wave = max(1, WAVE_ROOTS // size)
+        for lo in range(0, n, wave):
+            mine = roots.where(F.col("batch").between(lo, lo + wave - 1))
+            p = kernel_engine.push_with_kernel(store.edges, mine, cfg, csr) if csr else kernel_engine.push_sharded(store, mine, cfg)
+            rows = pack_subgraphs(materialize(p, "batch-ppr"), store.edges, features, k)
+            rows = rows.join(mine.select("query_id", "batch"), "query_id").repartition("batch")
+            at = f"{shared_dir(spark)}/subgraphs-{uuid.uuid4().hex}"
+            rows.write.partitionBy("batch").parquet(at)
+            kind = rows.drop("batch").schema
+            there = [r[0] for r in mine.select("batch").distinct().orderBy("batch").collect()]
+            for i in there:
+                loss, hits, g, m = gradients(spark.read.schema(kind).parquet(f"{at}/batch={i}"), adam.p)
+                if m:
+                    log.append((epoch, i, m, loss / m, hits / m))
+                    adam.step(g, m)
     return adam.p, log
