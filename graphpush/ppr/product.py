@@ -85,19 +85,19 @@ class Arcs:
         known = (at < len(self)) & (self.nodes[np.minimum(at, len(self) - 1)] == source) if len(self) else np.zeros(len(source), bool)
         return (asked, at) if known.all() and len({q for q, _ in asked}) == len(asked) else None
 
-    def in_waves(self, asked: list[tuple[int, int]], at: np.ndarray, run: Callable[[np.ndarray], np.ndarray]) -> DataFrame:
+    def in_waves(self, asked: list[tuple[int, int]], at: np.ndarray, run: Callable[[np.ndarray], np.ndarray], signed: bool = False) -> DataFrame:
         """(query_id, source, node, p) of ``run`` (vectors of the sources' indicators to estimates), as many queries at a time as DENSE_BYTES allows."""
         spark, out = self.blocks.sparkSession, None
         size = max(1, DENSE_BYTES // (8 * max(1, len(self))))
         for lo in range(0, len(asked), size):
             start = np.zeros((len(at[lo : lo + size]), len(self)))
             start[np.arange(len(start)), at[lo : lo + size]] = 1.0
-            one = self.rows(asked[lo : lo + size], run(start))
+            one = self.rows(asked[lo : lo + size], run(start), signed)
             out = one if out is None else out.unionByName(one)
         return spark.createDataFrame([], "query_id long, source long, node long, p double") if out is None else out
 
-    def rows(self, asked: list[tuple[int, int]], p: np.ndarray) -> DataFrame:
-        """(query_id, source, node, p) where p > 0, written by the executors."""
+    def rows(self, asked: list[tuple[int, int]], p: np.ndarray, signed: bool = False) -> DataFrame:
+        """(query_id, source, node, p) where p > 0, or p <> 0 if ``signed``, written by the executors."""
         spark, parts = self.blocks.sparkSession, max(1, p.size // 200_000)
         sent = spark.sparkContext.broadcast((self.nodes, p))
 
@@ -107,7 +107,7 @@ class Arcs:
                 for part in b.column(0).to_pylist():
                     for (q, s), row in zip(asked, p, strict=True):
                         mine, ids = row[part::parts], nodes[part::parts]
-                        keep = mine > 0
+                        keep = mine != 0 if signed else mine > 0
                         m = int(keep.sum())
                         yield pa.RecordBatch.from_arrays([pa.array(np.full(m, q)), pa.array(np.full(m, s)), pa.array(ids[keep]), pa.array(mine[keep])], names=["query_id", "source", "node", "p"])
 

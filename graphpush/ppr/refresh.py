@@ -4,16 +4,21 @@ A finished run satisfies, for every node v, r(v) = [v is the source] - p(v)/alph
 + (1-alpha)/alpha * sum over u of p(u) P(u, v). New transition shares break this
 only at the targets of nodes whose out-arcs changed; adding the difference to the
 residual there restores it, and pushing goes on from those nodes alone, with a
-threshold on the absolute residual.
+threshold on the absolute residual. Frames do so for any graph (``refresh``);
+where vectors of all nodes fit, ``refresh_vectors`` has the residuals from the
+same equation by one product.
 """
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph.store import GraphStore
 from ..session import materialize
+from .config import PushConfig
+from .product import Arcs
 from .push import KEY, PushResult, _written, merge, pop, settle, spread
 
 
@@ -68,3 +73,32 @@ def refresh(result: PushResult, store: GraphStore) -> PushResult:
         done = done.unionByName(settle(hot, len(steps) - 1, cfg))
         state, now = _written(_signed(merge(rest, spread(hot, store, cfg), store, cfg), cfg.eps), store)
     return PushResult(store, result.queries, cfg, done, state.where("r <> 0"), steps)
+
+
+def refresh_vectors(p: np.ndarray, nodes: np.ndarray, start: np.ndarray, arcs: Arcs, cfg: PushConfig, steps: list[int]) -> np.ndarray:
+    """``refresh`` with dense vectors: the estimates ``p`` (queries, ``nodes`` in order) brought up to the graph of ``arcs``.
+
+    ``start``: the indicators of the sources by the numbers of ``arcs``; ``steps`` gets the rows pushed in each superstep added.
+    """
+    if cfg.threshold != "weighted" or cfg.dangling != "drop":
+        raise ValueError("refresh takes the weighted threshold and dangling='drop'")
+    at = np.searchsorted(arcs.nodes, nodes)
+    known = (at < len(arcs)) & (arcs.nodes[np.minimum(at, len(arcs) - 1)] == nodes)
+    lost = nodes[~known & (p != 0).any(axis=0)]
+    if len(lost):
+        raise ValueError(f"nodes with mass are not in the new graph: {lost[:20].tolist()}")
+    out = np.zeros_like(start)
+    out[:, at[known]] = p[:, known]
+    r = start - out / cfg.alpha + (1 - cfg.alpha) / cfg.alpha * arcs.times(out * arcs.share)
+    limit = cfg.eps * arcs.wdeg
+    for step in range(cfg.max_supersteps + 1):
+        hot = np.abs(r) > limit
+        pushed = int(hot.sum())
+        if not pushed:
+            return out
+        steps += [0] * (step + 1 - len(steps))
+        steps[step] += pushed
+        mass = np.where(hot, r, 0.0)
+        out += cfg.alpha * mass
+        r = np.where(hot, 0.0, r) + (1 - cfg.alpha) * arcs.times(mass * arcs.share)
+    raise RuntimeError(f"rows still pass the threshold after {cfg.max_supersteps} supersteps")

@@ -1,12 +1,15 @@
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
+from graphpush import queries
 from graphpush.graph import build as B
 from graphpush.graph.store import GraphStore
 from graphpush.ppr import kernel_engine, power, product
 from graphpush.ppr.config import PushConfig
 from graphpush.ppr.kernel import solve
 from graphpush.ppr.push import forward_push
+from graphpush.ppr.refresh import refresh_vectors
 
 SF = "/root/testdata/sf0.001"
 
@@ -53,3 +56,34 @@ def test_dense_vectors_push_as_the_frames_do(spark):
     assert steps == [s["hot_rows"] for s in want.steps]
     with pytest.raises(ValueError):
         arcs.push(np.zeros((1, len(arcs))), PushConfig(dangling="self"), [])
+
+
+def test_vectors_are_refreshed_to_the_new_graph(spark):
+    e, eps = B.part_supplier(spark, SF), 1e-4
+    q, cfg = B.default_queries(e, 2), PushConfig(eps=1e-4)
+    one = e.orderBy("src", "dst").first()
+    ends = F.col("src").isin(one.src, one.dst) & F.col("dst").isin(one.src, one.dst)
+    # A new node with a smaller id than all others shifts the numbers of the nodes.
+    more = spark.createDataFrame([(-4, one.dst, 2.0), (one.dst, -4, 2.0)], e.schema)
+    new = e.withColumn("w", F.when(ends, F.lit(25.0)).otherwise(F.col("w"))).unionByName(more)
+    done, arcs = queries.refreshed(e, new, q, cfg)
+    assert arcs is not None
+    g = kernel_engine.collect_csr(new)
+    exact = solve(g, np.searchsorted(g.nodes, [r.source for r in q.orderBy("query_id").collect()]), 0.462)
+    assert (np.abs(exact - vectors(done, g, 2)) <= eps * g.wdeg + 1e-9).all()
+    old, steps = product.Arcs.build(e), []
+    asked, at = old.places(q)
+    start = np.zeros((2, len(old)))
+    start[np.arange(2), at] = 1.0
+    p = old.push(start, cfg, [])
+    same = refresh_vectors(p, old.nodes, start, old, cfg, steps)
+    assert not steps and (same == p).all()
+    with pytest.raises(ValueError):
+        few = product.Arcs.build(B.toy(spark, "pair"))
+        refresh_vectors(p, old.nodes, np.zeros((2, len(few))), few, cfg, [])
+
+
+def test_estimates_below_zero_stay_in_the_refreshed_rows(spark):
+    arcs = product.Arcs.build(B.toy(spark, "pair"))
+    got = arcs.rows([(0, int(arcs.nodes[0]))], np.array([[0.5, -1e-6] + [0.0] * (len(arcs) - 2)]), signed=True)
+    assert sorted(r.p for r in got.collect()) == [-1e-6, 0.5]
