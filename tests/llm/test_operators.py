@@ -1,5 +1,6 @@
 import hashlib
 import random
+import zlib
 
 import numpy as np
 import pytest
@@ -260,6 +261,44 @@ def test_classifiers_on_small_rows(spark):
     assert m.predict(["the tree", "12 !", None])[0][1:] == ["und", "und"]
 
 
+def test_toxicity_learns_from_every_labelled_row(spark, monkeypatch):
+    """Each labelled row has a word of its own; the last sign of a long text counts, and the shards' order does not."""
+    n = 5200
+    words = "tree house river stone cloud".split()
+    texts = [f"{words[i % 5]} own{i} {words[i % 3]}" for i in range(n)]
+    ids = [i for i in range(3 * n) if zlib.crc32(str(i).encode()) % 3 != 1][:n]
+    texts[7] = "tree " * 9000 + "last own7"
+    d = spark.createDataFrame([(k, t, "en") for k, t in zip(ids, texts, strict=True)], "doc_id long, text string, lang string")
+    lab = spark.createDataFrame([(k, int(i % 7 == 0)) for i, k in enumerate(ids)], "doc_id long, toxic int")
+    monkeypatch.setattr(toxicity, "SHARD_ROWS", 1500)
+    seen = []
+    kept_scores, word_counts = toxicity._kept_scores, toxicity._word_counts
+
+    def scores(rows, model):
+        seen.append(rows.count())
+        return kept_scores(rows, model)
+
+    def counts(packed, model):
+        out = word_counts(packed, model)
+        seen.extend([packed.count(), out])
+        return out
+
+    monkeypatch.setattr(toxicity, "_kept_scores", scores)
+    monkeypatch.setattr(toxicity, "_word_counts", counts)
+    model = toxicity.train(d, lab)
+    kept, shards, by_lang = seen
+    assert shards == 3 and n / 8 < kept < n / 5
+    assert sum(int(c[1:].sum()) for c in by_lang.values()) >= 3 * (n - kept) - 3
+    start = toxicity.ConvModel()
+    start.start()
+    changed = (model.table != start.table).any(axis=1)
+    # Words of texts that no shard has are unchanged, those of nearly all others (a word may never be a maximum) are not.
+    own = toxicity.Words().rows([" ".join(f"own{i}" for i in range(n))])[0][:n]
+    assert changed[own].mean() > 0.5
+    again = toxicity.train(d.orderBy(F.desc("doc_id")).repartition(3), lab)
+    assert np.array_equal(model.table, again.table) and model.shift == again.shift
+
+
 def test_words_of_equal_polynomials_differ():
     """Two words of 1,024 characters on which polynomials modulo 2^64 agree whatever the base."""
     a = "".join("ab"[bin(i).count("1") % 2] for i in range(1024))
