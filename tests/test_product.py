@@ -87,3 +87,42 @@ def test_estimates_below_zero_stay_in_the_refreshed_rows(spark):
     arcs = product.Arcs.build(B.toy(spark, "pair"))
     got = arcs.rows([(0, int(arcs.nodes[0]))], np.array([[0.5, -1e-6] + [0.0] * (len(arcs) - 2)]), signed=True)
     assert sorted(r.p for r in got.collect()) == [-1e-6, 0.5]
+
+
+def test_sixteen_vectors_of_a_large_graph_are_one_wave(spark, monkeypatch):
+    arcs, waves = product.Arcs(np.arange(1_200_000), np.ones(1_200_000), spark.range(0), 1), []
+    monkeypatch.setattr(arcs, "rows", lambda asked, p, signed: waves.append(len(asked)) or spark.range(0))
+    arcs.in_waves([(i, i) for i in range(16)], np.arange(16), lambda start: start)
+    assert waves == [16]
+    monkeypatch.setattr(product, "DENSE_BYTES", 15 * 8 * len(arcs))
+    arcs.in_waves([(i, i) for i in range(16)], np.arange(16), lambda start: start)
+    assert waves == [16, 8, 8]  # even ones
+
+
+@pytest.mark.parametrize("far", [1, 10**9])
+def test_products_of_hubs_in_pieces_are_those_of_the_matrix(spark, monkeypatch, far):
+    # Node 0 has more in-arcs than are gathered at once; far ids have no table of numbers; weights of one half of the arcs repeat.
+    rng = np.random.default_rng(3)
+    pairs = sorted({(int(a), int(b)) for a, b in rng.integers(0, 40, (300, 2))} | {(i, 0) for i in range(40)})
+    rows = [(a * far, b * far, float(rng.random()) if b % 2 else 0.5) for a, b in pairs]
+    for name, value in (("GATHER", 7), ("BLOCK_ARCS", 30), ("PIECE_ARCS", 50)):
+        monkeypatch.setattr(product, name, value)
+    arcs = product.Arcs.build(spark.createDataFrame(rows, "src long, dst long, w double").repartition(3))
+    dense = np.zeros((len(arcs), len(arcs)))
+    for a, b, w in rows:
+        dense[tuple(np.searchsorted(arcs.nodes, (a, b)))] = w
+    x = rng.random((3, len(arcs)))
+    x[:, ::2] = 0
+    assert np.abs(arcs.times(x) - x @ dense).max() < 1e-12
+    one = np.zeros((len(arcs), 1))
+    one[5] = 1.0
+    assert {int(k) for to, _ in arcs.sums(one) for k in to} == set(np.flatnonzero(dense[5]))
+    assert all(not len(to) for to, _ in arcs.sums(np.zeros((len(arcs), 2))))
+    codes = [len(r.codes) > 0 for r in arcs.blocks.collect()]
+    assert any(codes) and not all(codes)
+
+
+def test_pairs_of_an_order_are_shuffled_once(spark):
+    plan = B.part_copurchase(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    # Both sides of the join by order (one exchange, used again), and the pairs; parallel arcs are not looked for.
+    assert plan.count("Exchange hashpartitioning(l_orderkey#") == 2 and plan.count("Exchange hashpartitioning(") == 3
